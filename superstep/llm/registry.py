@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import token_store, url_filters
+from . import token_store, url_filters, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,10 +22,16 @@ def op3_wavelet_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.store(_table(spark, sf_dir, "documents"))
 
 
+def op5_warc_capture_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = warc.archive(_table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "file", "offset", "length")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_url_filters": op1_url_filters,
         "op3_wavelet_tokens": op3_wavelet_tokens,
+        "op5_warc_capture_index": op5_warc_capture_index,
     }
 
 
