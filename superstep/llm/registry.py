@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import token_store, url_filters, warc
+from . import media, token_store, url_filters, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -27,11 +27,17 @@ def op5_warc_capture_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "file", "offset", "length")
 
 
+def op6_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = media.columns(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_url_filters": op1_url_filters,
         "op3_wavelet_tokens": op3_wavelet_tokens,
         "op5_warc_capture_index": op5_warc_capture_index,
+        "op6_media_columns": op6_media_columns,
     }
 
 
