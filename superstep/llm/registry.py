@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import media, token_store, url_filters, warc
+from . import line_dedup, media, quality_rules, token_store, url_filters, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,10 +19,21 @@ def op1_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filters.judge(pages).select("page_id", "host", "path", "rule", "verdict", "pattern")
 
 
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    judged = quality_rules.judge(_table(spark, sf_dir, "documents"))
+    return judged.withColumn("host_rate", F.round("host_rate", 6))
+
+
 def op3_wavelet_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.store(_table(spark, sf_dir, "documents"))
 
 
+def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    kept = line_dedup.apply(docs, line_dedup.drop_common(docs))
+    return kept.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
+
+
 def op5_warc_capture_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = warc.archive(_table(spark, sf_dir, "pages").select("page_id", "url", "html"))
     return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "file", "offset", "length")
@@ -35,11 +47,17 @@ def op6_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_url_filters": op1_url_filters,
+        "op2_quality_rules": op2_quality_rules,
         "op3_wavelet_tokens": op3_wavelet_tokens,
+        "op4_line_dedup": op4_line_dedup,
         "op5_warc_capture_index": op5_warc_capture_index,
         "op6_media_columns": op6_media_columns,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filters": url_filters.ORACLE_SQL}
+    return {
+        "op1_url_filters": url_filters.ORACLE_SQL,
+        "op2_quality_rules": quality_rules.ORACLE_SQL,
+        "op4_line_dedup": line_dedup.ORACLE_SQL,
+    }

@@ -33,7 +33,7 @@ def test_sequences_keep_order_and_captions(spark):
     assert [(i["kind"], i["text"], i["digest"], i["caption"]) for i in items] == [
         ("text", "one two", None, None), ("media", None, d, "A cap"), ("text", "tail", None, None), ("media", None, None, "alt"),
     ]
-    assert media.interleave(None) == [] and media.interleave("<figure><figure><p") == []
+    assert media.interleave(None) == [] and media.interleave("<figure><figure></p>") == []
     docs = spark.createDataFrame([(1, html), (2, None), (1, html)], "doc_id long, html string")
     payloads = spark.createDataFrame([(d, 7)], "payload_sha256 string, payload_bytes long")
     rows = media.resolve(media.parse(docs), payloads).collect()
