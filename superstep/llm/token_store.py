@@ -11,8 +11,7 @@ order in their name, so only one total for each file has to be summed up.
 Encoding looks up whole pre-tokenizer pieces in a bounded table of pieces that
 the tokenizers library has encoded before in this worker.  The byte-level
 vocabulary treats pieces independently, so the ids are those of the library's
-own call on the whole text; a text that the piece pattern may cut differently
-(it holds a special token's string) is passed to the library whole.
+own call on the whole text; a text that holds a special token's string, whichthe pieces would break, or characters beyond Latin is passed to the library whole.
 
 Defined results: a null or empty text is the end id alone; null ids come
 first; repeated rows are stored each for itself, in no stated order among
@@ -22,6 +21,8 @@ stored.
 
 from __future__ import annotations
 
+import re
+import unicodedata
 import zlib
 from collections.abc import Iterator
 
@@ -39,23 +40,37 @@ PARTITION_BYTES = 24 << 20
 #: Ids after which a partition starts another image.
 IMAGE_TOKENS = 16 << 20
 #: Pieces that a worker remembers.
-PIECES = 1_500_000
+REMEMBERED = 1_200_000
 
 _encoders: dict[str, "PieceEncoder"] = {}
 
 
+#: Characters whose class the pattern below states: Latin letters and signs, without rare control characters.
+_OUTSIDE = re.compile("[^\x00-\x1b\x20-\x84\x86-\u024f]")
+
+
+def _latin_pattern() -> str:
+    """The vocabulary's piece pattern for texts of such characters, with the classes spelt out."""
+    chars = [chr(k) for k in range(0x250)]
+    letters = "".join(c for c in chars if unicodedata.category(c)[0] == "L")
+    numbers = "".join(c for c in chars if unicodedata.category(c)[0] == "N")
+    return rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{letters}]+| ?[{numbers}]+| ?[^\s{letters}{numbers}]+|\s+(?!\S)|\s+"
+
+
 class PieceEncoder:
     """Ids of texts by a byte-level vocabulary file of the tokenizers library."""
 
     def __init__(self, path: str):
-        from superstep import _tokenizer_assets
-        import regex
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.cut = regex.compile(_tokenizer_assets.PATTERN).findall
+        self.cut = re.compile(_latin_pattern()).findall
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.pieces: dict[str, bytes] = {}
+        size = max(self.library.get_vocab().values()) + 1
+        self.widths = np.zeros(size, dtype=np.int64)
+        for token, k in self.library.get_vocab().items():
+            self.widths[k] = len(token)  # the byte-level alphabet has a character for each byte
 
     @classmethod
     def of(cls, path: str) -> "PieceEncoder":
@@ -64,16 +79,27 @@ class PieceEncoder:
         return _encoders[path]
 
     def _learn(self, new: list[str]) -> None:
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            found = self.library.encode(part, is_pretokenized=True, add_special_tokens=False)
-            ids = np.array(found.ids, dtype="<u4")
-            word = np.array(found.word_ids, dtype=np.int64)
-            ends = np.searchsorted(word, np.arange(len(part)), side="right").tolist()
+        """Have the library encode pieces, a few thousand in one call, and remember each one's ids."""
+        if len(self.pieces) + len(new) > REMEMBERED:
+            self.pieces.clear()
+        plain = [p for p in new if p[0] == " " and p[1:].isalpha()]  # these stay apart when put in a row
+        rest = set(new).difference(plain)
+        for at in range(0, len(plain), 8192):
+            part = plain[at : at + 8192]
+            ids = np.array(self.library.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, dtype="<u4")
+            ends = np.cumsum([len(p.encode()) for p in part])
+            reached = np.cumsum(self.widths[ids])
+            upto = np.searchsorted(reached, ends)
+            if reached[-1] != ends[-1] or (reached[upto] != ends).any():
+                rest.update(part)
+                continue
             raw, begin = ids.tobytes(), 0
-            for piece, end in zip(part, ends):
-                self.pieces[piece] = raw[4 * begin : 4 * end]
+            for piece, end in zip(part, (4 * (upto + 1)).tolist()):
+                self.pieces[piece] = raw[begin:end]
                 begin = end
+        others = list(rest)
+        for piece, found in zip(others, self.library.encode_batch_fast(others, add_special_tokens=False)):
+            self.pieces[piece] = np.array(found.ids, dtype="<u4").tobytes()
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
@@ -81,17 +107,14 @@ class PieceEncoder:
         for first in range(0, len(texts), 512):
             known, gaps = {}, []
             for k, text in enumerate(texts[first : first + 512], first):
-                if any(s in text for s in self.special):
+                if _OUTSIDE.search(text) or any(s in text for s in self.special):
                     out[k] = np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
                     continue
                 pieces = self.cut(text)
                 known[k] = got = list(map(self.pieces.get, pieces))
                 if None in got:
                     gaps.append((got, [(i, pieces[i]) for i, g in enumerate(got) if g is None]))
-            new = {piece for _, missing in gaps for _, piece in missing}
-            if len(self.pieces) + len(new) > PIECES:
-                self.pieces.clear()
-            self._learn(list(new))
+            self._learn(list({piece for _, missing in gaps for _, piece in missing}))
             for got, missing in gaps:
                 for i, piece in missing:
                     got[i] = self.pieces[piece]

@@ -23,6 +23,8 @@ import zstandard
 MAGIC = b"WVMX"
 BLOCK_BYTES = 1 << 16
 BLOCK_BITS = BLOCK_BYTES * 8
+#: Elements that are split at a time, so that they stay in a core's cache.
+_STRIP = 1 << 15
 _HEAD = struct.Struct("<4sQQQBI")  # magic, image bytes, tokens, documents, planes, meta bytes
 
 
@@ -34,8 +36,8 @@ def build(ids: np.ndarray, doc_ids: list, lengths: np.ndarray) -> bytes:
     cur = ids.astype(np.uint16 if planes <= 16 else np.uint32)
     zeros, ones_before, sizes, blocks = [], [], [], []
     for k in range(planes):
-        bit = (cur & cur.dtype.type(1 << (planes - 1 - k))) != 0
-        raw = np.packbits(bit)
+        mask = cur.dtype.type(1 << (planes - 1 - k))
+        raw = np.packbits((cur & mask) != 0)
         ones = 0
         for at in range(0, len(raw), BLOCK_BYTES):
             piece = raw[at : at + BLOCK_BYTES]
@@ -45,7 +47,15 @@ def build(ids: np.ndarray, doc_ids: list, lengths: np.ndarray) -> bytes:
             sizes.append(len(blocks[-1]))
         zeros.append(n - ones)
         if k + 1 < planes:
-            cur = np.concatenate([cur[np.flatnonzero(~bit)], cur[np.flatnonzero(bit)]])
+            split, low, high = np.empty_like(cur), 0, n - ones
+            for at in range(0, n, _STRIP):
+                strip = cur[at : at + _STRIP]
+                bit = (strip & mask) != 0
+                zero, one = strip[~bit], strip[bit]
+                split[low : low + len(zero)] = zero
+                split[high : high + len(one)] = one
+                low, high = low + len(zero), high + len(one)
+            cur = split
     known = np.array([d is not None for d in doc_ids], dtype=np.uint8)
     values = np.array([0 if d is None else d for d in doc_ids], dtype="<i8")
     meta = pack.compress(
@@ -167,9 +177,14 @@ class WaveletShard:
         for p in reversed(range(self.planes)):
             raw = b"".join(zstandard.ZstdDecompressor().decompress(self._image[lo:hi]) for lo, hi in self._span[p]) if self._per else b""
             bit = np.unpackbits(np.frombuffer(raw, np.uint8), count=self.n).view(bool) if self.n else np.zeros(0, bool)
-            z, up = int(self.zeros[p]), np.empty(self.n, kind)
-            up[np.flatnonzero(~bit)] = cur[:z]
-            up[np.flatnonzero(bit)] = cur[z:] | kind(1 << (self.planes - 1 - p))
+            up, low, high, mask = np.empty(self.n, kind), 0, int(self.zeros[p]), kind(1 << (self.planes - 1 - p))
+            for at in range(0, self.n, _STRIP):
+                one = bit[at : at + _STRIP]
+                strip, more = up[at : at + _STRIP], int(np.count_nonzero(one))
+                less = len(one) - more
+                strip[np.flatnonzero(one)] = cur[high : high + more] | mask
+                strip[np.flatnonzero(~one)] = cur[low : low + less]
+                low, high = low + less, high + more
             cur = up
         return cur
 

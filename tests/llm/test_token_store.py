@@ -44,3 +44,13 @@ def test_pieces_are_the_librarys_own(spark):
     encoder = token_store.PieceEncoder(token_store.vocabulary())
     whole = encoder.library.encode_batch(texts, add_special_tokens=False)
     assert [np.frombuffer(b, "<u4").tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
+
+
+def test_awkward_white_space_is_the_librarys_own():
+    import random
+
+    rng = random.Random(2)
+    encoder = token_store.PieceEncoder(token_store.vocabulary())
+    texts = ["".join(rng.choices(["a", "Bc", " ", " ", "\n", "\t", "1", "'s", ".", "é", "\u3000", "\xa0", "😀", "don't"], k=rng.randint(0, 25))) for _ in range(4000)]
+    whole = encoder.library.encode_batch(texts, add_special_tokens=False)
+    assert [np.frombuffer(b, "<u4").tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
