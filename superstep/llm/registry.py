@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import line_dedup, media, mixing, packing, quality_rules, token_store, url_filters, warc
+from . import language_id, line_dedup, media, mixing, packing, quality_rules, token_store, url_filters, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,6 +48,10 @@ def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.best_fit(_table(spark, sf_dir, "documents"))
 
 
+def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(_table(spark, sf_dir, "documents").select("doc_id", "text", "lang"))
+
+
 def op9_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "source", mixing.tokens_of(F.col("text")).alias("n_tokens"))
     return mixing.mix(docs, tokens="n_tokens")
@@ -62,6 +66,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_warc_capture_index": op5_warc_capture_index,
         "op6_media_columns": op6_media_columns,
         "op7_best_fit_packing": op7_best_fit_packing,
+        "op8_language_id": op8_language_id,
         "op9_temperature_mixing": op9_temperature_mixing,
     }
 
