@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, line_dedup, media, mixing, packing, quality_rules, token_store, url_filters, warc
+from . import jaccard_join, language_id, line_dedup, media, mixing, packing, quality_rules, token_store, url_filters, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -57,6 +57,10 @@ def op9_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(docs, tokens="n_tokens")
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.components(_table(spark, sf_dir, "documents"), k=3, similarity=90)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_url_filters": op1_url_filters,
@@ -68,6 +72,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op7_best_fit_packing": op7_best_fit_packing,
         "op8_language_id": op8_language_id,
         "op9_temperature_mixing": op9_temperature_mixing,
+        "op10_jaccard_join": op10_jaccard_join,
     }
 
 
@@ -76,4 +81,5 @@ def oracle_sql() -> dict[str, str]:
         "op1_url_filters": url_filters.ORACLE_SQL,
         "op2_quality_rules": quality_rules.ORACLE_SQL,
         "op4_line_dedup": line_dedup.ORACLE_SQL,
+        "op10_jaccard_join": jaccard_join.ORACLE_SQL,
     }
