@@ -61,6 +61,8 @@ REGION_WEIGHT = 6_000_000
 #: Window entries that one task gathers before it sends them on, and those of one bucket.
 ENTRIES = 4_000_000
 PIVOTS = 8
+#: Parts of one sketch chunk that one task merges.
+LANE = 256
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _ONCE = 8  # the level of a counter that is 1
@@ -112,7 +114,7 @@ def _sets_and_counts(k: int):
             chunk = slot >> _CHUNK_BITS
             chunks, begin = np.unique(chunk, return_index=True)
             blobs = [
-                pack.compress((slot[a:b] & ((1 << _CHUNK_BITS) - 1)).astype("<u4").tobytes() + count[a:b].tobytes())
+                pack.compress(_packed(slot[a:b] & ((1 << _CHUNK_BITS) - 1), count[a:b]))
                 for a, b in zip(begin, np.append(begin[1:], len(slot)))
             ]
             none = pa.nulls(len(chunks), pa.int64())
@@ -141,21 +143,25 @@ def _sets_and_counts(k: int):
     return run
 
 
+def _packed(slots: np.ndarray, counts: np.ndarray) -> bytes:
+    """Ascending slots as gaps, then counts; both compress to about a byte."""
+    return np.diff(slots, prepend=0).astype("<u4").tobytes() + np.minimum(counts, 0xFFFFFFFF).astype("<u4").tobytes()
+
+
 def _merge(rows: pd.DataFrame) -> np.ndarray:
     total = np.zeros(1 << _CHUNK_BITS, np.int64)
     unpack = zstandard.ZstdDecompressor()
     for blob in rows["counts"]:
         raw = np.frombuffer(unpack.decompress(blob), "<u4")
         half = len(raw) // 2
-        total[raw[:half]] += raw[half:]
+        total[np.cumsum(raw[:half], dtype=np.int64)] += raw[half:]
     return total
 
 
 def _partial(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
     total = _merge(rows)
     used = np.flatnonzero(total)
-    raw = used.astype("<u4").tobytes() + np.minimum(total[used], 0xFFFFFFFF).astype("<u4").tobytes()
-    return pd.DataFrame({"chunk": [key[0]], "counts": [zstandard.ZstdCompressor(level=1).compress(raw)]})
+    return pd.DataFrame({"chunk": [key[0]], "counts": [zstandard.ZstdCompressor(level=1).compress(_packed(used, total[used]))]})
 
 
 def _levels(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
@@ -167,7 +173,7 @@ def _sketch(counted: DataFrame) -> np.ndarray:
     """Level (about eight times the logarithm) of each counter; a fixed number of bytes."""
     parts = counted.where("chunk IS NOT NULL").select("chunk", "counts")
     tall = parts.groupBy("chunk").count().agg(F.max("count")).first()[0] or 0
-    lanes = max(1, int(tall**0.5))
+    lanes = -(-int(tall) // LANE) or 1
     salted = parts.withColumn("lane", F.pmod(F.xxhash64("counts"), F.lit(lanes)).cast("int"))
     merged = salted.groupBy("chunk", "lane").applyInPandas(_partial, "chunk int, counts binary") if lanes > 1 else parts
     rows = merged.groupBy("chunk").applyInPandas(_levels, "chunk int, levels binary").collect()
