@@ -63,6 +63,9 @@ ENTRIES = 4_000_000
 PIVOTS = 8
 #: Parts of one sketch chunk that one task merges.
 LANE = 256
+#: Bits of the filter on ids, a fixed size; a full filter costs shuffle, never results.
+FILTER_BITS = 27
+_FILTER_CHUNK = 20
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _ONCE = 8  # the level of a counter that is 1
@@ -381,6 +384,55 @@ def _join_regions(k: int, similarity: int):
     return run
 
 
+# ---- texts of members ---------------------------------------------------------
+
+
+def _places(ids: np.ndarray) -> np.ndarray:
+    """Two bit positions of each id."""
+    h = ids.astype(np.int64).view(np.uint64) * _MIX
+    h ^= h >> np.uint64(29)
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    return np.concatenate([h >> np.uint64(64 - FILTER_BITS), (h << np.uint64(32)) >> np.uint64(64 - FILTER_BITS)])
+
+
+def _filter_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held = [_places(b.column(0).to_numpy(zero_copy_only=False)) for b in batches if b.num_rows]
+    if held:
+        at = np.unique(np.concatenate(held))
+        chunk = at >> np.uint64(_FILTER_CHUNK)
+        names, begin = np.unique(chunk, return_index=True)
+        low = (at & np.uint64((1 << _FILTER_CHUNK) - 1)).astype("<u4")
+        blobs = [low[a:b].tobytes() for a, b in zip(begin, np.append(begin[1:], len(at)))]
+        yield pa.RecordBatch.from_arrays([pa.array(names.astype(np.int32)), pa.array(blobs, pa.binary())], ["chunk", "places"])
+
+
+def _filter_chunk(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+    bits = np.zeros(1 << _FILTER_CHUNK, np.uint8)
+    for blob in rows["places"]:
+        bits[np.frombuffer(blob, "<u4")] = 1
+    return pd.DataFrame({"chunk": [key[0]], "bits": [np.packbits(bits).tobytes()]})
+
+
+def _may_be_member(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """Rows of ``docs`` whose id may be among ``ids``: no such row is lost, few others stay."""
+    parts = ids.mapInArrow(_filter_parts, "chunk int, places binary").groupBy("chunk").applyInPandas(_filter_chunk, "chunk int, bits binary")
+    bits = bytearray(1 << (FILTER_BITS - 3))
+    size = 1 << (_FILTER_CHUNK - 3)
+    for r in parts.collect():  # at most 2 ** (FILTER_BITS - 3) bytes
+        bits[r.chunk * size : (r.chunk + 1) * size] = r.bits
+    sent = docs.sparkSession.sparkContext.broadcast(bytes(bits))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = np.frombuffer(sent.value, np.uint8)
+        for batch in batches:
+            known = batch.filter(batch.column("doc_id").is_valid())
+            at = _places(known.column("doc_id").to_numpy(zero_copy_only=False))
+            hit = (table[(at >> np.uint64(3)).astype(np.int64)] >> (7 - (at & np.uint64(7)).astype(np.uint8))) & 1
+            yield known.filter(pa.array(hit.reshape(2, -1).all(axis=0)))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 # ---- splitting heavy regions -------------------------------------------------
 
 _PART = "part string, fp long, n long, mult long, text string, size_class long, home long, block long, in_class long, in_cell long, in_a long, in_b long"
@@ -511,7 +563,8 @@ def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY,
     # texts of the members, then exact joins
     members = coarse.join(classes, F.col("vid") == F.col("fp")).select(F.col("cid").cast("string").alias("part"), "fp", "n", "mult", "least_id")
     members = scratch.materialize(members, "members")
-    texts = docs.join(members, docs.doc_id == members.least_id).select(
+    likely = _may_be_member(docs, members.select("least_id"))
+    texts = likely.join(members, likely.doc_id == members.least_id).select(
         "part", "fp", "n", "mult", "text", *[F.lit(-1).cast("long").alias(c) for c in ("size_class", "home", "block", "in_class", "in_cell", "in_a", "in_b")]
     )
     texts = scratch.materialize(texts, "members-text")
