@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import importlib
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -26,6 +27,8 @@ def register(name: str, oracle: str | None = None):
 
 def _load() -> None:
     """Import the modules that register queries."""
+    for module in ("graphs", "learning", "relational", "streams"):
+        importlib.import_module(f"superstep.suite.{module}")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
