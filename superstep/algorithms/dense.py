@@ -11,7 +11,7 @@ from ..iterate.driver import LoopResult, RoundLog, cut
 from ..iterate.workset import workset_iterate
 
 
-def _degrees(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+def degrees(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     d = edges.groupBy(F.col("src").alias("_v")).agg(F.count(F.lit(1)).alias("_d"))
     return vertices.join(d, F.col("vid") == F.col("_v"), "left").select("vid", F.coalesce("_d", F.lit(0)).cast("long").alias("deg"))
 
@@ -23,7 +23,7 @@ def k_core(vertices: DataFrame, edges: DataFrame, k: int, **options) -> LoopResu
     degrees, the working set the vertices removed in the last round, and deltas are lowered degrees
     and tombstones.
     """
-    start = _degrees(vertices, edges)
+    start = degrees(vertices, edges)
     gone = start.where(F.col("deg") < k).select("vid")
     alive = start.where(F.col("deg") >= k)
 
@@ -73,10 +73,16 @@ def triangles(edges: DataFrame) -> DataFrame:
     return wedges.join(closing, ["u", "v"], "left_semi").select(three[0].alias("a"), three[1].alias("b"), three[2].alias("c"))
 
 
+def _sides():
+    """The three edges of a triangle."""
+    side = lambda x, y: F.struct(F.col(x).alias("src"), F.col(y).alias("dst"))
+    return F.array(side("a", "b"), side("a", "c"), side("b", "c"))
+
+
 def supports(edges: DataFrame, tri: DataFrame | None = None) -> DataFrame:
     """(src, dst, sup), src < dst: triangles that each edge is in."""
     tri = triangles(edges) if tri is None else tri
-    sides = F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct("a", "c"), F.struct("b", "c")))
+    sides = F.explode(_sides())
     counted = tri.select(sides.alias("e")).groupBy(F.col("e.src").alias("_s"), F.col("e.dst").alias("_d")).agg(F.count(F.lit(1)).alias("_n"))
     return edges.where("src < dst").join(counted, (F.col("src") == F.col("_s")) & (F.col("dst") == F.col("_d")), "left").select("src", "dst", F.coalesce("_n", F.lit(0)).cast("long").alias("sup"))
 
@@ -89,7 +95,7 @@ def k_truss(edges: DataFrame, k: int, **options) -> LoopResult:
     """
     tri = cut(triangles(edges)).withColumn("t", F.struct("a", "b", "c"))
     start = supports(edges, tri)
-    sides = F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct("a", "c"), F.struct("b", "c")))
+    sides = F.explode(_sides())
     incidence = tri.select("t", sides.alias("e")).select(F.col("e.src").alias("src"), F.col("e.dst").alias("dst"), "t")
 
     def step(ctx: Context):
@@ -162,7 +168,7 @@ def label_propagation(vertices: DataFrame, edges: DataFrame, rounds: int = 5, **
 def clustering(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     """(vid, triangles, coefficient): closed share of each vertex's pairs of neighbours."""
     corner = triangles(edges).select(F.explode(F.array("a", "b", "c")).alias("_v")).groupBy("_v").agg(F.count(F.lit(1)).alias("_t"))
-    deg = _degrees(vertices, edges)
+    deg = degrees(vertices, edges)
     pairs = F.col("deg") * (F.col("deg") - 1) / 2
     t = F.coalesce("_t", F.lit(0)).cast("long")
     return deg.join(corner, F.col("vid") == F.col("_v"), "left").select("vid", t.alias("triangles"), F.when(pairs > 0, t / pairs).otherwise(0.0).alias("coefficient"))

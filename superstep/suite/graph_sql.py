@@ -79,7 +79,7 @@ r(vid, dist) USING KEY (vid) AS (
 
 def pagerank(name: str, rounds: int, *, dangling: str = "spread", weight: str = "1.0", d: float = 0.85, p: str | None = None, select: str = "SELECT vid, round(rank, 9) AS rank FROM r WHERE k = (SELECT max(k) FROM r)") -> str:
     p = p or "(SELECT vid, 1.0 / (SELECT count(*) FROM v) AS p FROM v)"
-    lost = "coalesce(sum(rank) FILTER (WHERE vid NOT IN (SELECT src FROM e)), 0)" if dangling == "spread" else "0"
+    lost = "coalesce(sum(rank) FILTER (WHERE vid NOT IN (SELECT src FROM e)), 0)" if dangling == "spread" else "max(0)"
     return f"""WITH RECURSIVE {graph(name)}, p AS MATERIALIZED {p},
 l AS MATERIALIZED (SELECT src, dst, {weight} / sum({weight}) OVER (PARTITION BY src) AS share FROM e),
 r(k, vid, rank, l1) AS (
@@ -101,7 +101,7 @@ m(k, vid) AS (
   SELECT n.k + 1, n.src FROM (
     SELECT (SELECT max(k) FROM m) AS k, e.src FROM e JOIN m a ON a.vid = e.src JOIN m b ON b.vid = e.dst GROUP BY e.src HAVING count(*) >= {k}) n
   WHERE n.k < {rounds}),
-f AS (SELECT vid FROM m WHERE k = (SELECT max(k) FROM m))
+f AS (SELECT vid FROM m WHERE k = {rounds})
 SELECT f.vid, count(*)::BIGINT AS deg FROM f JOIN e ON e.src = f.vid JOIN f g ON g.vid = e.dst GROUP BY f.vid"""
 
 
@@ -120,7 +120,7 @@ m(k, src, dst) AS (
       FROM t JOIN m x ON x.src = t.a AND x.dst = t.b JOIN m y ON y.src = t.a AND y.dst = t.c JOIN m z ON z.src = t.b AND z.dst = t.c)
     GROUP BY s HAVING count(*) >= {k - 2}) n
   WHERE n.k < {rounds}),
-f AS (SELECT src, dst FROM m WHERE k = (SELECT max(k) FROM m)),
+f AS (SELECT src, dst FROM m WHERE k = {rounds}),
 w AS (SELECT unnest([{{'src': t.a, 'dst': t.b}}, {{'src': t.a, 'dst': t.c}}, {{'src': t.b, 'dst': t.c}}]) AS s
       FROM t JOIN f x ON x.src = t.a AND x.dst = t.b JOIN f y ON y.src = t.a AND y.dst = t.c JOIN f z ON z.src = t.b AND z.dst = t.c)
 SELECT f.src, f.dst, count(*)::BIGINT AS sup FROM f JOIN w ON w.s.src = f.src AND w.s.dst = f.dst GROUP BY ALL"""

@@ -24,12 +24,12 @@ def _graph(spark, sf_dir, name):
 
 
 def _edges(name, weighted=False):
-    cols = "src, dst, round(w, 4) AS w" if weighted else "src, dst"
+    cols = "src, dst, floor(w * 1000)::BIGINT AS w" if weighted else "src, dst"
 
     @register(f"graph_{name}_edges", f"WITH {sql.graph(name)} SELECT {cols} FROM e")
     def query(spark, sf_dir):
         e = _graph(spark, sf_dir, name).edges
-        return e.select("src", "dst", F.round("w", 4).alias("w")) if weighted else e.select("src", "dst")
+        return e.select("src", "dst", F.floor(F.col("w") * 1000).alias("w")) if weighted else e.select("src", "dst")
 
 
 for _name in ("g1", "g2", "g3", "g4", "g5", "g6", "g7", "g9", "g11"):
@@ -300,13 +300,20 @@ def kcore3_g10(spark, sf_dir):
     return dense.k_core(g.vertices, g.edges, 3).df
 
 
-@register("kcore_vertex_g1", sql.core("g1", 2))
-def kcore_vertex_g1(spark, sf_dir):
-    """As a vertex program: values are remaining degrees; those that fall below k speak once, then leave."""
-    g = _graph(spark, sf_dir, "g1")
+@register("kcore2_layers_g7", sql.core("g7", 2))
+def kcore2_layers_g7(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g7")
     return dense.k_core(g.vertices, g.edges, 2, store="layers").df
 
 
+@register("kcore_vertex_g7", sql.core("g7", 2))
+def kcore_vertex_g7(spark, sf_dir):
+    """As a vertex program: values are remaining degrees; a vertex that falls below k speaks once and then ignores."""
+    g = _graph(spark, sf_dir, "g7")
+    start = dense.degrees(g.vertices, g.edges).withColumnRenamed("deg", "value")
+    return vx.run(g, vx.Threshold(2), start=start).df.where("value >= 2").select("vid", F.col("value").alias("deg"))
+
+
 @register(
     "core_numbers_g7",
     "WITH " + ", ".join(f"c{k} AS (FROM ({sql.core('g7', k)}))" for k in range(1, 7)) + """

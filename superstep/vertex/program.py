@@ -40,6 +40,10 @@ class VertexProgram:
         """The new value.  A vertex whose value stays the same falls silent."""
         raise NotImplementedError
 
+    def speaks(self, value: Column) -> Column:
+        """Whether an active vertex sends messages."""
+        return F.lit(True)
+
     def wakes(self, value: Column, message: Column) -> Column:
         """Whether the message changes the vertex."""
         return ~self.apply(value, message).eqNullSafe(value)
@@ -126,6 +130,12 @@ class Threshold(VertexProgram):
     def apply(self, value, message):
         return value - message
 
+    def speaks(self, value):
+        return value < self.k
+
+    def wakes(self, value, message):
+        return value >= self.k
+
 
 def arcs_of(edges: DataFrame, direction: str) -> DataFrame:
     """src, dst, w along which messages go."""
@@ -155,7 +165,7 @@ def run(
 
     def messages(speaking: DataFrame, ctx: Context) -> DataFrame:
         edges = ctx.static["arcs"]
-        sent = speaking.join(edges.hint("merge"), speaking.vid == edges.src)
+        sent = speaking.where(program.speaks(F.col("value"))).join(edges.hint("merge"), F.col("vid") == edges.src)
         said = sent.select(F.col("dst").alias("_to"), program.send(F.col("value"), F.col("w"), F.col("dst")).alias("_m"))
         return said.groupBy(F.col("_to").alias("vid")).agg(program.combine(F.col("_m")).alias("value"))
 
