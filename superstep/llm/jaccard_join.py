@@ -11,12 +11,14 @@ works on classes, and copies are never expanded into pairs.
    rarest shingle.
 2. *Windows.*  Two documents within distance e that miss each other in the first
    ``n - ceil((1 - e) n) + 1`` regions of either would differ by too many
-   shingles, so a document is replicated to just those boundary regions.  A
+   shingles, so a document is replicated to just those boundary regions; the
+   smaller of the two has its first common region in an even shorter window.  A
    shingle that the sketch has counted once is in no other document and needs
    no region.
-3. *Regions.*  Inside a region, documents sorted by size are chained to their
-   neighbour while sizes are within the distance; chains that meet form a
-   coarse region: all partners of a document are in its coarse region.
+3. *Regions.*  Inside a region, documents sorted by size are tied to the nearest
+   smaller one that has the region in its short window, while sizes are within
+   the distance; ties that meet form a coarse region: all partners of a document
+   are in its coarse region.
 4. *Exact recursive join.*  A coarse region of bounded weight is joined in one
    task by counting common shingles over its own inverted index.  A heavier one
    is split again: by size classes, then around document pivots into Voronoi
@@ -98,9 +100,15 @@ def needed(n, similarity: int):
 
 
 def window(n: int, similarity: int) -> int:
+    """First common shingles of a close pair are among so many of the larger set ..."""
     return n - needed(n, similarity) + 1
 
 
+def inner_window(n: int, similarity: int) -> int:
+    """... and among so many of the smaller one, whose partner has at least n shingles."""
+    return n - -(-2 * similarity * n // (100 + similarity)) + 1
+
+
 # ---- sets and sketch ------------------------------------------------------
 
 
@@ -190,33 +198,44 @@ def _sketch(counted: DataFrame) -> np.ndarray:
 # ---- windows and coarse regions -------------------------------------------
 
 
-def pivots_of(found: np.ndarray, levels: np.ndarray, similarity: int) -> np.ndarray:
-    """The regions a set is replicated to, as numbers whose order is that of the pivots."""
+def pivots_of(found: np.ndarray, levels: np.ndarray, similarity: int) -> tuple[np.ndarray, np.ndarray]:
+    """The regions a set is replicated to, in the order of the pivots, and whether each is in its inner window.
+
+    A region's number is the level and 40 bits of the shingle's hash: a collision only adds company.
+    """
     level = levels[(found >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]
     order = level.astype(np.uint64) << np.uint64(56) | found >> np.uint64(8)
     w = window(len(found), similarity)
-    first = np.partition(order, w - 1)[:w] if w < len(order) else order
-    return first[first >> np.uint64(56) > _ONCE]
+    first = np.sort(np.partition(order, w - 1)[:w] if w < len(order) else order)
+    inner = np.arange(len(first)) < inner_window(len(found), similarity)
+    several = first >> np.uint64(56) > _ONCE
+    return first[several] >> np.uint64(16), inner[several]
 
 
 def _windows(k: int, similarity: int, buckets: int, levels):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.frombuffer(levels.value, np.uint8)
-        regions, owners, sizes, count = [], [], [], 0
+        regions, inners, owners, sizes, count = [], [], [], [], 0
         seen: set[int] = set()
+        pack = zstandard.ZstdCompressor(level=1)
 
         def send() -> pa.RecordBatch:
             region = np.concatenate(regions)
             reps = np.array([len(r) for r in regions])
             owner = np.repeat(np.array(owners, np.int64), reps)
-            size = np.repeat(np.array(sizes, np.uint32), reps)
+            size = np.repeat(np.array(sizes, np.uint32), reps) << np.uint32(1) | np.concatenate(inners)
             bucket = ((region * _MIX) >> np.uint64(40)) % np.uint64(buckets)
             order = np.lexsort((region, bucket))
             region, owner, size, bucket = region[order], owner[order], size[order], bucket[order]
             names, begin = np.unique(bucket, return_index=True)
             spans = list(zip(begin, np.append(begin[1:], len(bucket))))
             return pa.RecordBatch.from_arrays(
-                [pa.array(names.astype(np.int32))] + [pa.array([c[a:b].tobytes() for a, b in spans], pa.binary()) for c in (region, owner, size)],
+                [
+                    pa.array(names.astype(np.int32)),
+                    pa.array([pack.compress(np.diff(region[a:b], prepend=np.uint64(0)).tobytes()) for a, b in spans], pa.binary()),
+                    pa.array([owner[a:b].tobytes() for a, b in spans], pa.binary()),
+                    pa.array([size[a:b].tobytes() for a, b in spans], pa.binary()),
+                ],
                 ["bucket", "regions", "owners", "sizes"],
             )
 
@@ -229,15 +248,16 @@ def _windows(k: int, similarity: int, buckets: int, levels):
                 if fp in seen:  # a copy within this task
                     continue
                 seen.add(fp)
-                first = pivots_of(s, sketch, similarity)
+                first, inner = pivots_of(s, sketch, similarity)
                 if len(first):
                     regions.append(first)
+                    inners.append(inner)
                     owners.append(fp)
                     sizes.append(len(s))
                     count += len(first)
             if count >= ENTRIES:
                 yield send()
-                regions, owners, sizes, count = [], [], [], 0
+                regions, inners, owners, sizes, count = [], [], [], [], 0
         if count:
             yield send()
 
@@ -272,18 +292,28 @@ class Forest:
 
 
 def _chains(similarity: int):
-    """Chain the members of each region; only a spanning forest of the chains leaves the task."""
+    """Chain the members of each region; only a spanning forest of the chains leaves the task.
+
+    A pair meets with its smaller set in the inner window.  Sorted by size, a member is tied to the
+    nearest inner one before it, if their sizes allow; all inner ones between two partners do.
+    """
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        region = np.frombuffer(b"".join(rows["regions"]), np.uint64)
+        unpack = zstandard.ZstdDecompressor()
+        region = np.concatenate([np.cumsum(np.frombuffer(unpack.decompress(r), np.uint64), dtype=np.uint64) for r in rows["regions"]])
         owner = np.frombuffer(b"".join(rows["owners"]), np.int64)
-        size = np.frombuffer(b"".join(rows["sizes"]), np.uint32).astype(np.int64)
-        order = np.lexsort((owner, size, region))
-        region, owner, size = region[order], owner[order], size[order]
-        near = (region[1:] == region[:-1]) & (owner[1:] != owner[:-1]) & (size[:-1] >= needed(size[1:], similarity))
-        at = np.flatnonzero(near)
+        packed = np.frombuffer(b"".join(rows["sizes"]), np.uint32)
+        size, inner = (packed >> 1).astype(np.int64), (packed & 1).astype(bool)
+        order = np.lexsort((owner, ~inner, size, region))
+        region, owner, size, inner = region[order], owner[order], size[order], inner[order]
+        before = np.maximum.accumulate(np.where(inner, np.arange(len(inner)), -1))
+        before = np.concatenate([[-1], before[:-1]])
+        at = np.flatnonzero(before >= 0)
+        to = before[at]
+        near = (region[at] == region[to]) & (owner[at] != owner[to]) & (size[to] >= needed(size[at], similarity))
+        at, to = at[near], to[near]
         forest = Forest()
-        for a, b in set(zip(owner[at].tolist(), owner[at + 1].tolist())):
+        for a, b in set(zip(owner[at].tolist(), owner[to].tolist())):
             forest.join(a, b)
         return pd.DataFrame(forest.edges(), columns=["src", "dst"], dtype="int64")
 
@@ -564,7 +594,7 @@ def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY,
     members = coarse.join(classes, F.col("vid") == F.col("fp")).select(F.col("cid").cast("string").alias("part"), "fp", "n", "mult", "least_id")
     members = scratch.materialize(members, "members")
     likely = _may_be_member(docs, members.select("least_id"))
-    texts = likely.join(members, likely.doc_id == members.least_id).select(
+    texts = likely.join(members.hint("merge"), likely.doc_id == members.least_id).select(
         "part", "fp", "n", "mult", "text", *[F.lit(-1).cast("long").alias(c) for c in ("size_class", "home", "block", "in_class", "in_cell", "in_a", "in_b")]
     )
     texts = scratch.materialize(texts, "members-text")

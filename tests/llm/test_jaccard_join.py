@@ -99,7 +99,9 @@ def test_windows_hold_every_close_pair():
             drop = int(len(a) * (100 - similarity) / 100)
             b = np.delete(a, rng.choice(len(a), drop, replace=False)) if drop else a
             if 100 * len(b) >= similarity * len(a):
-                assert set(j.pivots_of(a, levels, similarity).tolist()) & set(j.pivots_of(b, levels, similarity).tolist())
+                large, _ = j.pivots_of(a, levels, similarity)
+                small, inner = j.pivots_of(b, levels, similarity)
+                assert set(large.tolist()) & set(small[inner].tolist())
 
 
 def test_voronoi_cells_hold_every_close_pair():
