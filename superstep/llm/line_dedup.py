@@ -82,7 +82,8 @@ def _bitmaps(dropped: DataFrame) -> DataFrame:
 def drop_common(docs: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
     """Bitmaps (doc_id, text_hash, dropped) of all lines whose key ``min_docs`` documents have."""
     lines = _lines(docs)
-    common = _streamed(lines).where(F.col("docs") >= min_docs).select("key")
+    # a table of its own, so that the join below is free to split a very common key or to broadcast few
+    common = scratch.materialize(_streamed(lines).where(F.col("docs") >= min_docs).select("key"), "common")
     return _bitmaps(lines.join(common, "key", "left_semi"))
 
 
