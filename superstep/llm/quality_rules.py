@@ -117,7 +117,8 @@ def host_verdicts(measured: DataFrame, limit: float = HOST_LIMIT) -> DataFrame:
 def judge(docs: DataFrame, host: str = "source", limit: float = HOST_LIMIT) -> DataFrame:
     """doc_id, the counts, base_failed, kept, host_rate and host_ok of every document."""
     measured = scratch.materialize(measure(docs, host), "quality")
-    verdicts = host_verdicts(measured, limit).select("host", "host_rate", "host_ok")
+    # a table of its own: Spark sees its size before it shuffles, and may split a very large host
+    verdicts = scratch.materialize(host_verdicts(measured, limit).select("host", "host_rate", "host_ok"), "hosts")
     kept = ~base_failed() & F.coalesce("host_ok", F.lit(True))
     return measured.join(verdicts, "host", "left").select(
         "doc_id", *COUNTS, base_failed().alias("base_failed"), kept.alias("kept"), "host_rate", F.coalesce("host_ok", F.lit(True)).alias("host_ok")
