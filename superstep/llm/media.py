@@ -219,4 +219,5 @@ def columns(docs: DataFrame) -> DataFrame:
     sequences = parse(figure(stored.select("doc_id", "digest", "n_bytes")))
     items = sequences.select("doc_id", F.explode("items").alias("item")).where("item.kind = 'media'")
     refs = items.select("doc_id", "item.position", F.col("item.digest").alias("payload_sha256"), F.col("item.caption").cast("long").alias("n_bytes"))
-    return refs.join(facts(stored), ["payload_sha256", "n_bytes"], "left")
+    # a table of its own, so that the join may split a payload that very many documents carry
+    return refs.join(scratch.materialize(facts(stored), "facts"), ["payload_sha256", "n_bytes"], "left")
