@@ -37,6 +37,8 @@ from . import blobs, wavelet
 END_ID = 0
 #: Text bytes that one partition should get; its ids fill about one image.
 PARTITION_BYTES = 24 << 20
+#: Text bytes for each byte of a compressed input file, about.
+TEXT_BY_FILE = 2
 #: Ids after which a partition starts another image.
 IMAGE_TOKENS = 16 << 20
 #: Pieces that a worker remembers.
@@ -68,6 +70,7 @@ class PieceEncoder:
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.pieces: dict[str, bytes] = {}
         size = max(self.library.get_vocab().values()) + 1
+        self.kind = "<u2" if size <= 1 << 16 else "<u4"
         self.widths = np.zeros(size, dtype=np.int64)
         for token, k in self.library.get_vocab().items():
             self.widths[k] = len(token)  # the byte-level alphabet has a character for each byte
@@ -86,7 +89,7 @@ class PieceEncoder:
         rest = set(new).difference(plain)
         for at in range(0, len(plain), 8192):
             part = plain[at : at + 8192]
-            ids = np.array(self.library.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, dtype="<u4")
+            ids = np.array(self.library.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, dtype=self.kind)
             ends = np.cumsum([len(p.encode()) for p in part])
             reached = np.cumsum(self.widths[ids])
             upto = np.searchsorted(reached, ends)
@@ -94,30 +97,30 @@ class PieceEncoder:
                 rest.update(part)
                 continue
             raw, begin = ids.tobytes(), 0
-            for piece, end in zip(part, (4 * (upto + 1)).tolist()):
+            for piece, end in zip(part, (ids.itemsize * (upto + 1)).tolist()):
                 self.pieces[piece] = raw[begin:end]
                 begin = end
         others = list(rest)
         for piece, found in zip(others, self.library.encode_batch_fast(others, add_special_tokens=False)):
-            self.pieces[piece] = np.array(found.ids, dtype="<u4").tobytes()
+            self.pieces[piece] = np.array(found.ids, dtype=self.kind).tobytes()
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian unsigned 32-bit ids of each text."""
+        """Little-endian ids of each text, 16 bits each if the vocabulary fits (see ``kind``), else 32."""
         out: list[bytes | None] = [None] * len(texts)
         for first in range(0, len(texts), 512):
             known, gaps = {}, []
             for k, text in enumerate(texts[first : first + 512], first):
                 if _OUTSIDE.search(text) or any(s in text for s in self.special):
-                    out[k] = np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+                    out[k] = np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
                     continue
                 pieces = self.cut(text)
                 known[k] = got = list(map(self.pieces.get, pieces))
                 if None in got:
-                    gaps.append((got, [(i, pieces[i]) for i, g in enumerate(got) if g is None]))
-            self._learn(list({piece for _, missing in gaps for _, piece in missing}))
-            for got, missing in gaps:
-                for i, piece in missing:
-                    got[i] = self.pieces[piece]
+                    gaps.append((got, pieces, [i for i, g in enumerate(got) if g is None]))
+            self._learn(list({pieces[i] for _, pieces, missing in gaps for i in missing}))
+            for got, pieces, missing in gaps:
+                for i in missing:
+                    got[i] = self.pieces[pieces[i]]
             for k, got in known.items():
                 out[k] = b"".join(got)
         return out
@@ -130,14 +133,13 @@ def vocabulary(name: str = "byte_bpe_50k.json") -> str:
 
 
 def _encode_partition(vocab: str | None):
-    end = np.array([END_ID], "<u4").tobytes()
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = PieceEncoder.of(vocab or vocabulary())
+        end = np.array([END_ID], encoder.kind).tobytes()
         docs, lengths, parts, held = [], [], [], 0
 
         def image() -> pa.RecordBatch:
-            ids = np.frombuffer(b"".join(parts), "<u4")
+            ids = np.frombuffer(b"".join(parts), encoder.kind)
             return pa.RecordBatch.from_arrays([pa.array([wavelet.build(ids, docs, np.array(lengths))], pa.binary())], ["image"])
 
         for batch in batches:
@@ -145,7 +147,7 @@ def _encode_partition(vocab: str | None):
             for doc, raw in zip(batch.column("doc_id").to_pylist(), encoder.encode(texts)):
                 docs.append(doc)
                 parts += (raw, end)
-                lengths.append(len(raw) // 4 + 1)
+                lengths.append(len(raw) // len(end) + 1)
                 held += lengths[-1]
                 if held >= IMAGE_TOKENS:
                     yield image()
@@ -156,10 +158,15 @@ def _encode_partition(vocab: str | None):
     return run
 
 
+def _size(docs: DataFrame) -> int:
+    """Bytes of the inputs by Catalyst's statistics; only the number of partitions depends on it."""
+    leaves = docs._jdf.queryExecution().analyzed().collectLeaves()
+    return sum(int(leaves.apply(k).stats().sizeInBytes().toString()) for k in range(leaves.size()))
+
+
 def write(docs: DataFrame, path: str, vocab: str | None = None) -> None:
     """Write ``docs`` (doc_id, text) under ``path``; ``vocab`` is a vocabulary file, the public one by default."""
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    parts = max(1, -(-int(size) // PARTITION_BYTES))
+    parts = max(1, -(-TEXT_BY_FILE * _size(docs) // PARTITION_BYTES))
     ranged = docs.select("doc_id", "text").repartitionByRange(parts, F.col("doc_id").asc_nulls_first())
     ordered = ranged.sortWithinPartitions(F.col("doc_id").asc_nulls_first())
     blobs.write(ordered.mapInArrow(_encode_partition(vocab), "image binary"), "image", path)

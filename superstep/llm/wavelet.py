@@ -33,7 +33,7 @@ def build(ids: np.ndarray, doc_ids: list, lengths: np.ndarray) -> bytes:
     n = len(ids)
     planes = max(1, int(ids.max()).bit_length()) if n else 1
     pack = zstandard.ZstdCompressor(level=1)
-    cur = ids.astype(np.uint16 if planes <= 16 else np.uint32)
+    cur = ids.astype(np.uint16 if planes <= 16 else np.uint32, copy=False)
     zeros, ones_before, sizes, blocks = [], [], [], []
     for k in range(planes):
         mask = cur.dtype.type(1 << (planes - 1 - k))

@@ -43,7 +43,7 @@ def test_pieces_are_the_librarys_own(spark):
     texts = [r.text or "" for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("text").collect()]
     encoder = token_store.PieceEncoder(token_store.vocabulary())
     whole = encoder.library.encode_batch(texts, add_special_tokens=False)
-    assert [np.frombuffer(b, "<u4").tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
+    assert [np.frombuffer(b, encoder.kind).tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
 
 
 def test_awkward_white_space_is_the_librarys_own():
@@ -53,4 +53,4 @@ def test_awkward_white_space_is_the_librarys_own():
     encoder = token_store.PieceEncoder(token_store.vocabulary())
     texts = ["".join(rng.choices(["a", "Bc", " ", " ", "\n", "\t", "1", "'s", ".", "é", "\u3000", "\xa0", "😀", "don't"], k=rng.randint(0, 25))) for _ in range(4000)]
     whole = encoder.library.encode_batch(texts, add_special_tokens=False)
-    assert [np.frombuffer(b, "<u4").tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
+    assert [np.frombuffer(b, encoder.kind).tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
