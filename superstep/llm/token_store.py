@@ -159,14 +159,20 @@ def _encode_partition(vocab: str | None):
 
 
 def _size(docs: DataFrame) -> int:
-    """Bytes of the inputs by Catalyst's statistics; only the number of partitions depends on it."""
+    """About the bytes of the texts: from Catalyst's statistics of files, else measured.
+
+    Only the number of partitions depends on it.
+    """
     leaves = docs._jdf.queryExecution().analyzed().collectLeaves()
-    return sum(int(leaves.apply(k).stats().sizeInBytes().toString()) for k in range(leaves.size()))
+    known = sum(int(leaves.apply(k).stats().sizeInBytes().toString()) for k in range(leaves.size()))
+    if known < docs.sparkSession._jsparkSession.sessionState().conf().defaultSizeInBytes():
+        return TEXT_BY_FILE * known
+    return int(docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0)
 
 
 def write(docs: DataFrame, path: str, vocab: str | None = None) -> None:
     """Write ``docs`` (doc_id, text) under ``path``; ``vocab`` is a vocabulary file, the public one by default."""
-    parts = max(1, -(-TEXT_BY_FILE * _size(docs) // PARTITION_BYTES))
+    parts = max(1, -(-_size(docs) // PARTITION_BYTES))
     ranged = docs.select("doc_id", "text").repartitionByRange(parts, F.col("doc_id").asc_nulls_first())
     ordered = ranged.sortWithinPartitions(F.col("doc_id").asc_nulls_first())
     blobs.write(ordered.mapInArrow(_encode_partition(vocab), "image binary"), "image", path)
