@@ -164,7 +164,7 @@ def _size(docs: DataFrame) -> int:
     Only the number of partitions depends on it.
     """
     leaves = docs._jdf.queryExecution().analyzed().collectLeaves()
-    known = sum(int(leaves.apply(k).stats().sizeInBytes().toString()) for k in range(leaves.size()))
+    known = sum(int(leaves.apply(k).stats().sizeInBytes()) for k in range(leaves.size()))
     if known < docs.sparkSession._jsparkSession.sessionState().conf().defaultSizeInBytes():
         return TEXT_BY_FILE * known
     return int(docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0)
