@@ -10,6 +10,7 @@ from ..iterate.bulk import Context, bulk_iterate
 from ..iterate.convergence import Unchanged
 from ..iterate.driver import LoopResult
 from ..iterate.workset import propagate, workset_iterate
+from ..sources.edge_store import EdgeStore
 from .contract import contract
 
 
@@ -35,6 +36,15 @@ def workset(vertices: DataFrame, edges: DataFrame, **options) -> LoopResult:
     )
 
 
+def workset_pruned(vertices: DataFrame, edges: DataFrame, buckets: int = 16, **options) -> tuple[LoopResult, EdgeStore]:
+    """The same with edges on disk: each round opens only the buckets of its working set."""
+    store = EdgeStore.write(edges.select("src", "dst"), buckets)
+    done = propagate(
+        _initial(vertices), "vid", lambda frontier, ctx: _offers(frontier, store.touching(frontier)), lambda old, new: new["cid"] < old["cid"], **options
+    )
+    return done, store
+
+
 def workset_general(vertices: DataFrame, edges: DataFrame, store: str = "rewrite", **options) -> LoopResult:
     """The same through the general operator: delta and working set are one dataset, evaluated once."""
 

@@ -108,7 +108,8 @@ def propagate(
     key that the state lacks (``insert``).  ``update`` computes the values that
     are stored, by default the proposed ones.  ``strategy`` is ``merge``,
     ``broadcast`` (the working set is sent to all tasks when it is less than
-    ``dense_ratio`` of the state) or ``bulk`` (every entry proposes each round).
+    ``dense_ratio`` of the state), ``bulk`` (every entry proposes each round) or
+    ``auto`` (bulk while the working set is at least ``dense_ratio`` of the state).
     The result carries ``rnd``, the round of each entry's last change.
     """
     spark = state0.sparkSession
@@ -126,7 +127,8 @@ def propagate(
         driver.number = first_round
         while size and not stop.met(driver.log):
             number = driver.begin()
-            active = state if strategy == "bulk" else state.where(F.col("rnd") == number - 1)
+            dense = strategy == "bulk" or (strategy == "auto" and size >= dense_ratio * total)
+            active = state if dense else state.where(F.col("rnd") == number - 1)
             frontier = active.select(key, *values)
             if strategy == "broadcast" and size < dense_ratio * max(1, total):
                 frontier = F.broadcast(frontier)
@@ -144,12 +146,12 @@ def propagate(
             )
             if insert:  # a refused proposal for an unknown key is no entry
                 following = following.where(F.col("rnd").isNotNull())
-            old, state = state, cut(following)
+            old, before, state = state, total, cut(following)
             more = [m(number).alias(n) for n, m in (measures or {}).items()]
             row = state.agg(F.count(F.lit(1)).alias("_total"), F.sum((F.col("rnd") == number).cast("int")).alias("_changed"), *more).first()
             total, changed = row["_total"], row["_changed"] or 0
             release(old)
-            driver.end(frontier=changed, changes=changed, consumed=total if strategy == "bulk" else size, **{n: float(row[n] or 0) for n in (measures or {})})
+            driver.end(frontier=changed, changes=changed, consumed=before if dense else size, **{n: float(row[n] or 0) for n in (measures or {})})
             size = changed
             if checkpoint_to:
                 save(state, key, number, checkpoint_to)

@@ -61,6 +61,10 @@ _cc("cc_broadcast_g1", "g1", lambda g: cc.workset(g.vertices, g.edges, strategy=
 _cc("cc_program_g1", "g1", lambda g: components_program(g.vertices, g.edges).run().df)
 _cc("cc_unhoisted_g1", "g1", lambda g: cc.workset(g.vertices, g.edges, hoisted=False).df)
 
+_cc("cc_auto_g3", "g3", lambda g: cc.workset(g.vertices, g.edges, strategy="auto").df)
+_cc("cc_auto_g1", "g1", lambda g: cc.workset(g.vertices, g.edges, strategy="auto").df)
+_cc("cc_pruned_g1", "g1", lambda g: cc.workset_pruned(g.vertices, g.edges)[0].df)
+
 for _name in ("g1", "g7"):
 
     def _sizes(name=_name):
@@ -217,18 +221,24 @@ def sssp_stats_g7(spark, sf_dir):
     return paths.eccentricity(paths.shortest_paths(g.edges, build.default_source(g.edges)).df)
 
 
-@register(
-    "sssp_multi_g1",
-    f"""WITH RECURSIVE {sql.graph('g1')}, s0 AS MATERIALIZED (SELECT vid FROM v ORDER BY vid LIMIT 5),
+for _name, _count in (("g1", 5), ("g7", 3)):
+
+    def _multi(name=_name, count=_count):
+        @register(
+            f"sssp_multi_{name}",
+            f"""WITH RECURSIVE {sql.graph(name)}, s0 AS MATERIALIZED (SELECT DISTINCT src AS vid FROM e ORDER BY src LIMIT {count}),
 r(src, vid, dist) USING KEY (src, vid) AS (
   SELECT vid, vid, 0.0::DOUBLE FROM s0
   UNION SELECT r.src, e.dst, min(r.dist + 1) FROM r JOIN e ON e.src = r.vid LEFT JOIN recurring.r AS old ON old.src = r.src AND old.vid = e.dst
   WHERE old.vid IS NULL OR r.dist + 1 < old.dist GROUP BY r.src, e.dst)
 SELECT src, vid, dist FROM r""",
-)
-def sssp_multi_g1(spark, sf_dir):
-    g = _graph(spark, sf_dir, "g1")
-    return paths.multi_source(g.edges, g.vertices.orderBy("vid").limit(5)).df
+        )
+        def query(spark, sf_dir):
+            g = _graph(spark, sf_dir, name)
+            sources = g.edges.select(F.col("src").alias("vid")).distinct().orderBy("vid").limit(count)
+            return paths.multi_source(g.edges, sources).df
+
+    _multi()
 
 
 @register(
@@ -424,13 +434,18 @@ def cc_heatmap_g7(spark, sf_dir):
     return heat.frame(spark)
 
 
-@register(
-    "bulk_vs_workset_work_g1",
-    sql.rounds_of_components("g1", "SELECT k + 1 AS round, (SELECT count(*) FROM e)::BIGINT AS bulk, coalesce(sum(d) FILTER (WHERE ch), 0)::BIGINT AS workset FROM r LEFT JOIN (SELECT src, count(*) AS d FROM e GROUP BY src) g ON g.src = vid WHERE k < (SELECT max(k) FROM r) GROUP BY k"),
-)
-def bulk_vs_workset_work_g1(spark, sf_dir):
-    g = _graph(spark, sf_dir, "g1")
-    return compare.work_of_modes(spark, g.vertices, g.edges)
+for _name in ("g1", "g7"):
+
+    def _work(name=_name):
+        @register(
+            f"bulk_vs_workset_work_{name}",
+            sql.rounds_of_components(name, "SELECT k + 1 AS round, (SELECT count(*) FROM e)::BIGINT AS bulk, coalesce(sum(d) FILTER (WHERE ch), 0)::BIGINT AS workset FROM r LEFT JOIN (SELECT src, count(*) AS d FROM e GROUP BY src) g ON g.src = vid WHERE k < (SELECT max(k) FROM r) GROUP BY k"),
+        )
+        def query(spark, sf_dir):
+            g = _graph(spark, sf_dir, name)
+            return compare.work_of_modes(spark, g.vertices, g.edges)
+
+    _work()
 
 
 # ---- plans and status -------------------------------------------------------------

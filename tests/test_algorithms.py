@@ -52,6 +52,15 @@ def test_work_of_workset_never_exceeds_bulk(spark):
     assert all(c <= len(ids) for c in done.log.series("consumed")) and done.log.series("consumed")[1:] == done.log.series("changes")[:-1]
 
 
+def test_dense_switch_and_pruned_edges_agree(spark):
+    v, e = nodes(spark, range(32)), arcs(spark, both([(k, k + 1) for k in range(31)]))
+    plain = cc.workset(v, e).log.series("changes")
+    auto = cc.workset(v, e, strategy="auto", dense_ratio=0.5)
+    assert auto.log.series("changes") == plain and auto.log.series("consumed")[0] == 32 and auto.log.series("consumed")[-1] == 1
+    done, store = cc.workset_pruned(v, e, buckets=8)
+    assert done.log.series("changes") == plain and store.opened[0] == 8 and store.opened[-1] == 1
+
+
 def test_pagerank_variants(spark):
     ids, pairs = random_graph(3, 30, 60)
     pairs = [p for p in pairs if p[0] % 7]  # some vertices dangle
