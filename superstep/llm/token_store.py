@@ -9,9 +9,12 @@ global id sequence, the number of ids and a checksum; files carry their
 order in their name, so only one total for each file has to be summed up.
 
 Encoding looks up whole pre-tokenizer pieces in a bounded table of pieces that
-the tokenizers library has encoded before in this worker.  The byte-level
-vocabulary treats pieces independently, so the ids are those of the library's
-own call on the whole text; a text that holds a special token's string, whichthe pieces would break, or characters beyond Latin is passed to the library whole.
+the tokenizers library has encoded before in this worker (see ``piece_table``).
+The byte-level vocabulary treats pieces independently, so the ids are those of
+the library's own call on the whole text.  Texts with apostrophes or Latin
+signs are cut by the vocabulary's own pattern; a text with a special token's
+string, which the pieces would break, or with characters beyond Latin is passed
+to the library whole.
 
 Defined results: a null or empty text is the end id alone; null ids come
 first; repeated rows are stored each for itself, in no stated order among
@@ -33,6 +36,7 @@ from pyspark.sql import functions as F
 
 from .. import scratch
 from . import blobs, wavelet
+from .piece_table import IRREGULAR, PieceTable
 
 END_ID = 0
 #: Text bytes that one partition should get; its ids fill about one image.
@@ -51,6 +55,10 @@ _encoders: dict[str, "PieceEncoder"] = {}
 _OUTSIDE = re.compile("[^\x00-\x1b\x20-\x84\x86-\u024f]")
 
 
+#: Pieces that can stand in a row parted by line feeds.
+_ROW = re.compile(rb"[^\x00-\x1f\x7f]+")
+
+
 def _latin_pattern() -> str:
     """The vocabulary's piece pattern for texts of such characters, with the classes spelt out."""
     chars = [chr(k) for k in range(0x250)]
@@ -63,7 +71,7 @@ class PieceEncoder:
     """Ids of texts by a byte-level vocabulary file of the tokenizers library."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.library = Tokenizer.from_file(path)
         self.cut = re.compile(_latin_pattern()).findall
@@ -74,6 +82,12 @@ class PieceEncoder:
         self.widths = np.zeros(size, dtype=np.int64)
         for token, k in self.library.get_vocab().items():
             self.widths[k] = len(token)  # the byte-level alphabet has a character for each byte
+        self.rows = Tokenizer.from_file(path)
+        self.rows.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        printed = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        others = [b for b in range(256) if b not in printed]
+        self.alphabet = {b: chr(b) for b in printed} | {b: chr(256 + n) for n, b in enumerate(others)} | {10: "\n"}
+        self.table = PieceTable(self._new_pieces, self.kind)
 
     @classmethod
     def of(cls, path: str) -> "PieceEncoder":
@@ -81,50 +95,77 @@ class PieceEncoder:
             _encoders[path] = cls(path)
         return _encoders[path]
 
-    def _learn(self, new: list[str]) -> None:
-        """Have the library encode pieces, a few thousand in one call, and remember each one's ids."""
-        if len(self.pieces) + len(new) > REMEMBERED:
-            self.pieces.clear()
-        plain = [p for p in new if p[0] == " " and p[1:].isalpha()]  # these stay apart when put in a row
-        rest = set(new).difference(plain)
-        for at in range(0, len(plain), 8192):
-            part = plain[at : at + 8192]
-            ids = np.array(self.library.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, dtype=self.kind)
-            ends = np.cumsum([len(p.encode()) for p in part])
+    def _encode_pieces(self, pieces: list[bytes]) -> list[np.ndarray]:
+        """Ids of pieces that hold no white space but spaces: in rows, thousands in one call of the library."""
+        out: list[np.ndarray] = []
+        for first in range(0, len(pieces), 8192):
+            part = pieces[first : first + 8192]
+            row = b"\n".join(part)
+            # the vocabulary's alphabet has a character for each byte; a line feed stays and parts the pieces
+            text = row.replace(b" ", b"\x80").decode("latin-1").replace("\x80", "\u0120") if row.isascii() else row.decode("latin-1").translate(self.alphabet)
+            ids = np.array(self.rows.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype=self.kind)
+            ends = np.cumsum([len(p) for p in part])
             reached = np.cumsum(self.widths[ids])
             upto = np.searchsorted(reached, ends)
             if reached[-1] != ends[-1] or (reached[upto] != ends).any():
-                rest.update(part)
-                continue
-            raw, begin = ids.tobytes(), 0
-            for piece, end in zip(part, (ids.itemsize * (upto + 1)).tolist()):
-                self.pieces[piece] = raw[begin:end]
-                begin = end
-        others = list(rest)
-        for piece, found in zip(others, self.library.encode_batch_fast(others, add_special_tokens=False)):
-            self.pieces[piece] = np.array(found.ids, dtype=self.kind).tobytes()
+                raise RuntimeError("the vocabulary does not treat pieces independently")
+            out += np.split(ids, upto[:-1] + 1)
+        return out
+
+    def _new_pieces(self, pieces: list[bytes]) -> list[np.ndarray]:
+        odd = [k for k, p in enumerate(pieces) if not _ROW.fullmatch(p)]
+        if not odd:
+            return self._encode_pieces(pieces)
+        skip = set(odd)
+        rest = [k for k in range(len(pieces)) if k not in skip]
+        out: list[np.ndarray | None] = [None] * len(pieces)
+        for k, ids in zip(rest, self._encode_pieces([pieces[k] for k in rest])):
+            out[k] = ids
+        for k, found in zip(odd, self.library.encode_batch_fast([pieces[k].decode() for k in odd], add_special_tokens=False)):
+            out[k] = np.array(found.ids, dtype=self.kind)
+        return out
+
+    def _by_dictionary(self, texts: list[str]) -> list[bytes]:
+        """Texts with Latin characters that the table's cutting does not cover."""
+        cut = [self.cut(t) for t in texts]
+        wanted = set().union(*cut)
+        new = wanted.difference(self.pieces)
+        if len(self.pieces) + len(new) > REMEMBERED:
+            self.pieces.clear()
+            new = wanted
+        new = list(new)
+        for piece, ids in zip(new, self._new_pieces([p.encode() for p in new])):
+            self.pieces[piece] = ids.tobytes()
+        get = self.pieces.__getitem__
+        return [b"".join(map(get, pieces)) for pieces in cut]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian ids of each text, 16 bits each if the vocabulary fits (see ``kind``), else 32."""
         out: list[bytes | None] = [None] * len(texts)
         for first in range(0, len(texts), 512):
-            known, gaps = {}, []
+            regular, latin = [], []
             for k, text in enumerate(texts[first : first + 512], first):
-                if _OUTSIDE.search(text) or any(s in text for s in self.special):
-                    out[k] = np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
-                    continue
-                pieces = self.cut(text)
-                known[k] = got = list(map(self.pieces.get, pieces))
-                if None in got:
-                    gaps.append((got, pieces, [i for i, g in enumerate(got) if g is None]))
-            self._learn(list({pieces[i] for _, pieces, missing in gaps for i in missing}))
-            for got, pieces, missing in gaps:
-                for i in missing:
-                    got[i] = self.pieces[pieces[i]]
-            for k, got in known.items():
-                out[k] = b"".join(got)
+                if any(s in text for s in self.special):
+                    out[k] = self._whole(text)
+                elif not text:
+                    out[k] = b""
+                elif not IRREGULAR.search(text):
+                    regular.append(k)
+                elif not _OUTSIDE.search(text):
+                    latin.append(k)
+                else:
+                    out[k] = self._whole(text)
+            if regular:
+                for k, ids in zip(regular, self.table.encode([texts[k].encode() for k in regular])):
+                    out[k] = ids.tobytes()
+            if latin:
+                for k, ids in zip(latin, self._by_dictionary([texts[k] for k in latin])):
+                    out[k] = ids
         return out
 
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
+
 
 def vocabulary(name: str = "byte_bpe_50k.json") -> str:
     from superstep import _tokenizer_assets

@@ -51,6 +51,6 @@ def test_awkward_white_space_is_the_librarys_own():
 
     rng = random.Random(2)
     encoder = token_store.PieceEncoder(token_store.vocabulary())
-    texts = ["".join(rng.choices(["a", "Bc", " ", " ", "\n", "\t", "1", "'s", ".", "é", "\u3000", "\xa0", "😀", "don't"], k=rng.randint(0, 25))) for _ in range(4000)]
+    texts = ["".join(rng.choices(rng.choice([["a", "Bc", " ", " ", "\n", "\t", "1", ".", "é", "$&"], ["a", " ", "'s", "don't", "²", "×", "é", "\n"], ["a", " ", "\u3000", "\xa0", "😀", "\x1d", "\x00"]]), k=rng.randint(0, 25))) for _ in range(9000)]
     whole = encoder.library.encode_batch(texts, add_special_tokens=False)
     assert [np.frombuffer(b, encoder.kind).tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
