@@ -19,6 +19,10 @@ from ..iterate.convergence import Condition, Rounds, any_of
 from ..iterate.driver import LoopDriver, RoundLog, cut, place, release, scope
 
 
+#: Users that one call recommends for; their factors are broadcast.
+USERS = 100_000
+
+
 @dataclass
 class Factors:
     rows: DataFrame  # id, f
@@ -183,10 +187,12 @@ def predict(pairs: DataFrame, factors: Factors, rank: int) -> DataFrame:
 def recommend(ratings: DataFrame, factors: Factors, rank: int, top: int, users: DataFrame) -> DataFrame:
     """(u, i, predicted, place): the best unrated items of the stated ``users`` (u).
 
-    Every user meets every item, in blocks that the broadcast of the smaller side makes: state few users.
+    Every stated user meets every item; the users' side is broadcast, so its size is checked.
     """
     from pyspark.sql import Window
 
+    if users.limit(USERS + 1).count() > USERS:
+        raise ValueError(f"more than {USERS} users: ask for them in blocks")
     u = factors.rows.join(users.select(F.col("u").alias("id")), "id", "left_semi").select(F.col("id").alias("u"), F.col("f").alias("p"))
     i = factors.cols.select(F.col("id").alias("i"), F.col("f").alias("q"))
     scored = i.join(F.broadcast(u)).select("u", "i", _dot(F.col("p"), F.col("q"), rank).alias("predicted"))

@@ -11,6 +11,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .. import scratch
 from ..catalog import OFF, table
 
 
@@ -167,11 +168,25 @@ def links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pages.select("page_id", F.regexp_extract("url", r"://([^/?#]*)", 1).alias("host"), found.alias("path"))
 
 
+def dense_ids(df: DataFrame, *order: str, parts: int | None = None) -> DataFrame:
+    """``df`` (distinct rows) with ``dense``, 0, 1, 2 ... in an order, without sorting all in one task.
+
+    Rows are range-partitioned; each is numbered in its range and shifted by the sizes of the ranges before.
+    """
+    n = parts or max(1, df.sparkSession.sparkContext.defaultParallelism)
+    ranged = scratch.materialize(df.repartitionByRange(n, *order).withColumn("_range", F.spark_partition_id()), "ranges")
+    sizes = ranged.groupBy("_range").agg(F.count(F.lit(1)).alias("_n"))
+    # one row a range
+    before = sizes.select(F.col("_range").alias("_r"), F.coalesce(F.sum("_n").over(Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
+    inside = ranged.withColumn("_k", F.row_number().over(Window.partitionBy("_range").orderBy(*order)) - 1)
+    return inside.join(F.broadcast(before), F.col("_range") == F.col("_r")).select(*df.columns, (F.col("_before") + F.col("_k")).cast("long").alias("dense"))
+
+
 def names_g9(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dense ids of the hosts and paths: ``vid`` by name, sources first."""
     pairs = links(spark, sf_dir)
     names = pairs.select(F.lit(0).alias("side"), F.col("host").alias("name")).union(pairs.select(F.lit(1).alias("side"), F.col("path"))).distinct()
-    return names.select("side", "name", F.dense_rank().over(Window.orderBy("side", "name")).cast("long").alias("vid"))
+    return dense_ids(names, "side", "name").select("side", "name", (F.col("dense") + 1).alias("vid"))
 
 
 def g9(spark: SparkSession, sf_dir: str) -> Graph:

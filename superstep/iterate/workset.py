@@ -22,6 +22,9 @@ from .driver import LoopDriver, LoopResult, RoundLog, cut, place, release, same_
 from .state import SolutionSet, check_unique
 from .static import hoist
 
+#: A working set of more rows is never broadcast.
+BROADCAST_ROWS = 500_000
+
 Static = dict[str, tuple[DataFrame, tuple[str, ...]]]
 
 
@@ -108,7 +111,7 @@ def propagate(
     key that the state lacks (``insert``).  ``update`` computes the values that
     are stored, by default the proposed ones.  ``strategy`` is ``merge``,
     ``broadcast`` (the working set is sent to all tasks when it is less than
-    ``dense_ratio`` of the state), ``bulk`` (every entry proposes each round) or
+    ``dense_ratio`` of the state and of ``BROADCAST_ROWS``), ``bulk`` (every entry proposes each round) or
     ``auto`` (bulk while the working set is at least ``dense_ratio`` of the state).
     The result carries ``rnd``, the round of each entry's last change.
     """
@@ -130,7 +133,7 @@ def propagate(
             dense = strategy == "bulk" or (strategy == "auto" and size >= dense_ratio * total)
             active = state if dense else state.where(F.col("rnd") == number - 1)
             frontier = active.select(key, *values)
-            if strategy == "broadcast" and size < dense_ratio * max(1, total):
+            if strategy == "broadcast" and size < dense_ratio * max(1, total) and size <= BROADCAST_ROWS:
                 frontier = F.broadcast(frontier)
             new = propose(frontier, Context(number, fixed, {"frontier": size}, state.select(key, *values)))
             same_schema(state0.select(key, *values), new.select(key, *[v for v in values if v in new.columns]), "a proposal")

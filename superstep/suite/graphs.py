@@ -506,15 +506,7 @@ def graph_isolated(spark, sf_dir):
 
 @register("graph_relabel_dense", f"WITH {sql.graph('g1')} SELECT vid, (row_number() OVER (ORDER BY vid) - 1)::BIGINT AS dense FROM v")
 def graph_relabel_dense(spark, sf_dir):
-    """Dense numbers in the order of ids: numbers inside each range of ids, plus the sizes of the ranges before."""
-    from pyspark.sql import Window
-
-    v = _graph(spark, sf_dir, "g1").vertices
-    ranged = v.withColumn("part", F.floor(F.col("vid") / 4096))
-    sizes = ranged.groupBy("part").agg(F.count(F.lit(1)).alias("n"))
-    before = sizes.select(F.col("part").alias("_p"), F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
-    inside = ranged.withColumn("_k", F.row_number().over(Window.partitionBy("part").orderBy("vid")) - 1)
-    return inside.join(before, F.col("part") == F.col("_p")).select("vid", (F.col("_before") + F.col("_k")).cast("long").alias("dense"))
+    return build.dense_ids(_graph(spark, sf_dir, "g1").vertices, "vid")
 
 
 @register("graph_project_bipartite", f"WITH {sql.graph('g1')} SELECT DISTINCT x.src AS a, y.src AS b FROM e x JOIN e y ON x.dst = y.dst WHERE x.src < y.src AND x.dst >= 1000000000")
@@ -532,3 +524,49 @@ def graph_components_join_back(spark, sf_dir):
     part = table(spark, sf_dir, "part").select("p_partkey", "p_brand")
     found = cc.workset(g.vertices, g.edges).df.join(part, F.col("vid") == F.col("p_partkey"))
     return found.groupBy("p_brand").agg(F.countDistinct("cid").alias("components"), F.count(F.lit(1)).alias("parts"))
+
+
+# ---- programs shown, variants timed --------------------------------------------------------
+
+
+@register("explain_program")
+def explain_program(spark, sf_dir):
+    """program, line, text: the dataflow of each loop program as the plan view prints it."""
+    g1, g8 = _graph(spark, sf_dir, "g1"), _graph(spark, sf_dir, "g8")
+    shown = {"components": components_program(g1.vertices, g1.edges).plan(), "pagerank": pagerank_program(g8.vertices, pr.links(g8.edges), 150).plan()}
+    rows = [(name, k, line) for name, plan in shown.items() for k, line in enumerate(plan.text().split("\n"))]
+    return spark.createDataFrame(rows, "program string, line int, text string")
+
+
+def _rounds(spark, variants):
+    """variant, round, consumed entries, changes, ms; the variants run in turn on one session."""
+    rows = []
+    for name, run in variants.items():
+        log = run().log
+        rows += [(name, r.number, int(r.metrics.get("consumed", -1)), int(r.metrics.get("changes", -1)), 1000 * r.seconds) for r in log.rounds]
+    return spark.createDataFrame(rows, "variant string, round int, consumed long, changes long, ms double")
+
+
+@register("bench_cc_modes")
+def bench_cc_modes(spark, sf_dir):
+    """Incremental against bulk, on the sparse and the dense graph."""
+    g1, g3 = _graph(spark, sf_dir, "g1"), _graph(spark, sf_dir, "g3")
+    return _rounds(spark, {f"{m} {n}": (lambda f=f, g=g: f(g.vertices, g.edges)) for n, g in (("g1", g1), ("g3", g3)) for m, f in (("workset", cc.workset), ("bulk", cc.bulk))})
+
+
+@register("bench_cc_vertex_overhead")
+def bench_cc_vertex_overhead(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g1")
+    return _rounds(spark, {"dataflow": lambda: cc.workset(g.vertices, g.edges), "vertex": lambda: vx.run(g, vx.MinLabel())})
+
+
+@register("bench_hoist")
+def bench_hoist(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g1")
+    return _rounds(spark, {"hoisted": lambda: cc.workset(g.vertices, g.edges), "recomputed": lambda: cc.workset(g.vertices, g.edges, hoisted=False)})
+
+
+@register("bench_state_store")
+def bench_state_store(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g1")
+    return _rounds(spark, {s: (lambda s=s: cc.workset_general(g.vertices, g.edges, store=s)) for s in ("rewrite", "layers", "bucketed")})
