@@ -6,8 +6,7 @@ re-plan those partitions, so it is off inside rounds and restored after them.
 
 A cut is a reliable checkpoint in the folder that the session names: it keeps
 partitioning and order (unlike a Parquet round trip), survives lost executors
-(unlike block-manager checkpoints), and ends the growth of the plan.  The rows
-are cached just for the moment of the cut, so that they are computed once.
+(unlike block-manager checkpoints), and ends the growth of the plan.
 """
 
 from __future__ import annotations
@@ -18,7 +17,6 @@ from collections.abc import Iterator
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 
 from .. import scratch
@@ -48,11 +46,7 @@ def _ensure_folder(spark: SparkSession) -> None:
 def cut(df: DataFrame) -> DataFrame:
     """Compute ``df`` now and return it without its history."""
     _ensure_folder(df.sparkSession)
-    held = df.persist(StorageLevel.MEMORY_AND_DISK)
-    try:
-        return held.checkpoint(eager=True)
-    finally:
-        held.unpersist()
+    return df.checkpoint(eager=True)  # one job: an eager checkpoint computes its rows while it writes them
 
 
 def release(df: DataFrame | None) -> None:

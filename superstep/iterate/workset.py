@@ -3,9 +3,11 @@
 ``workset_iterate`` is the general form: a step gets state and working set and
 returns the delta and the next working set, which may differ in schema.
 ``propagate`` is the special case in which the delta is the next working set.
-There one job a round yields new state, working set and change count: every
-entry carries the round of its last change, the working set is the entries of
-the last round, and the candidates are merged by a co-partitioned join.
+There one job a round yields new state and working set: every entry carries a
+flag that says whether it changed in the last round, the working set is the
+flagged entries, and the candidates are merged by a co-partitioned join.  The
+plan holds nothing that differs from round to round, so its generated code is
+compiled once.
 """
 
 from __future__ import annotations
@@ -102,7 +104,7 @@ def propagate(
     checkpoint_to: str | None = None,
     first_round: int = 0,
     check: bool = True,
-    measures: dict[str, Callable[[int], Column]] | None = None,
+    measures: dict[str, Column] | None = None,
 ) -> LoopResult:
     """Iterate proposals to neighbours until none is accepted.
 
@@ -113,25 +115,26 @@ def propagate(
     ``broadcast`` (the working set is sent to all tasks when it is less than
     ``dense_ratio`` of the state and of ``BROADCAST_ROWS``), ``bulk`` (every entry proposes each round) or
     ``auto`` (bulk while the working set is at least ``dense_ratio`` of the state).
-    The result carries ``rnd``, the round of each entry's last change.
+    An initial state may have a boolean ``hot`` that names its first working set
+    (all entries without it); the result has ``hot`` too.
     """
     spark = state0.sparkSession
     if check:
         check_unique(state0, [key], "the state")
-    values = [c for c in state0.columns if c not in (key, "rnd")]
+    values = [c for c in state0.columns if c not in (key, "hot")]
     driver = LoopDriver(spark, log)
     stop = any_of(Empty(), until or Empty(), Rounds(max_rounds))
     with scope(spark, partitions):
         fixed = {n: hoist(d, partitions, *k, enabled=hoisted) for n, (d, k) in (static or {}).items()}
-        stamped = state0 if "rnd" in state0.columns else state0.withColumn("rnd", F.lit(0))
-        state = cut(place(stamped, partitions, key))
-        total, size = state.agg(F.count(F.lit(1)), F.sum((F.col("rnd") == first_round).cast("int"))).first()
+        flagged = state0 if "hot" in state0.columns else state0.withColumn("hot", F.lit(True))
+        state = cut(place(flagged.select(key, *values, "hot"), partitions, key))
+        total, size = state.agg(F.count(F.lit(1)), F.sum(F.col("hot").cast("int"))).first()
         size = size or 0
         driver.number = first_round
         while size and not stop.met(driver.log):
             number = driver.begin()
             dense = strategy == "bulk" or (strategy == "auto" and size >= dense_ratio * total)
-            active = state if dense else state.where(F.col("rnd") == number - 1)
+            active = state if dense else state.where("hot")
             frontier = active.select(key, *values)
             if strategy == "broadcast" and size < dense_ratio * max(1, total) and size <= BROADCAST_ROWS:
                 frontier = F.broadcast(frontier)
@@ -142,16 +145,16 @@ def propagate(
             a, b = {v: F.col(v) for v in values}, {v: F.col(f"_new_{v}") for v in values}
             yes = F.col("_key").isNotNull() & F.coalesce(accept(a, b), F.lit(False))
             stored = b if update is None else update(a, b)
+            if insert:  # a refused proposal for an unknown key is no entry
+                joined = joined.where(F.col(key).isNotNull() | yes)
             following = joined.select(
                 F.coalesce(key, "_key").alias(key) if insert else F.col(key),
                 *[F.when(yes, stored[v]).otherwise(F.col(v)).alias(v) for v in values],
-                F.when(yes, F.lit(number)).otherwise(F.col("rnd")).alias("rnd"),
+                yes.alias("hot"),
             )
-            if insert:  # a refused proposal for an unknown key is no entry
-                following = following.where(F.col("rnd").isNotNull())
             old, before, state = state, total, cut(following)
-            more = [m(number).alias(n) for n, m in (measures or {}).items()]
-            row = state.agg(F.count(F.lit(1)).alias("_total"), F.sum((F.col("rnd") == number).cast("int")).alias("_changed"), *more).first()
+            more = [m.alias(n) for n, m in (measures or {}).items()]
+            row = state.agg(F.count(F.lit(1)).alias("_total"), F.sum(F.col("hot").cast("int")).alias("_changed"), *more).first()
             total, changed = row["_total"], row["_changed"] or 0
             release(old)
             driver.end(frontier=changed, changes=changed, consumed=before if dense else size, **{n: float(row[n] or 0) for n in (measures or {})})

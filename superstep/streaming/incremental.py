@@ -28,12 +28,12 @@ class Components:
         edges = new if self.edges is None else self.edges.unionByName(new).distinct()
         self.edges = scratch.materialize(edges, "stream-edges")
         if self.labels is None:
-            known = ends.select("vid", F.col("vid").alias("cid"), F.lit(0).alias("rnd"))
+            known = ends.select("vid", F.col("vid").alias("cid"), F.lit(True).alias("hot"))
         else:
             touched = ends.select(F.col("vid").alias("_v"))
             joined = self.labels.join(touched, F.col("vid") == F.col("_v"), "full_outer")
             known = joined.select(
-                F.coalesce("vid", "_v").alias("vid"), F.coalesce("cid", "_v").alias("cid"), F.when(F.col("_v").isNotNull(), 0).otherwise(-1).alias("rnd")
+                F.coalesce("vid", "_v").alias("vid"), F.coalesce("cid", "_v").alias("cid"), F.col("_v").isNotNull().alias("hot")
             )
 
         def propose(frontier, ctx):
