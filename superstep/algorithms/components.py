@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,6 +16,23 @@ from ..sources.edge_store import EdgeStore
 from .contract import contract
 
 
+#: Rounds of a label loop before the labels that are left are contracted: a chain takes one round for each hop.
+ROUNDS = 200
+
+
+def _finished(done: LoopResult, edges: DataFrame, options: dict) -> LoopResult:
+    """``done``, or where the loop was cut at ``contract_after`` its labels contracted along the edges that still join two of them."""
+    if done.stopped_by != "max_rounds" or "max_rounds" in options or "until" in options:
+        return done
+    labels = done.df.select("vid", "cid")
+    ties = edges.join(labels.select(F.col("vid").alias("src"), F.col("cid").alias("_a")), "src").join(labels.select(F.col("vid").alias("dst"), F.col("cid").alias("_b")), "dst")
+    least = contract(ties.select(F.col("_a").alias("src"), F.col("_b").alias("dst"))).select(F.col("vid").alias("_c"), F.col("cid").alias("_low"))
+    more = [F.lit(False).alias(c) for c in done.df.columns if c == "hot"]
+    done.df = labels.join(least, F.col("cid") == F.col("_c"), "left").select("vid", F.coalesce("_low", "cid").alias("cid"), *more)
+    done.stopped_by = "contracted"
+    return done
+
+
 def _initial(vertices: DataFrame) -> DataFrame:
     return vertices.select("vid", F.col("vid").alias("cid"))
 
@@ -24,16 +43,20 @@ def _offers(labels: DataFrame, edges: DataFrame) -> DataFrame:
     return sent.groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("cid"))
 
 
-def workset(vertices: DataFrame, edges: DataFrame, **options) -> LoopResult:
-    """Only vertices whose label fell in the last round offer it on."""
-    return propagate(
+def workset(vertices: DataFrame, edges: DataFrame, *, contract_after: int | None = ROUNDS, **options) -> LoopResult:
+    """Only vertices whose label fell in the last round offer it on.
+
+    Labels that are not final after ``contract_after`` rounds are contracted; with None every round is run, for its measures.
+    """
+    done = propagate(
         _initial(vertices),
         "vid",
         lambda frontier, ctx: _offers(frontier, ctx.static["edges"]),
         lambda old, new: new["cid"] < old["cid"],
         static={"edges": (edges.select("src", "dst"), ("src",))},
-        **options,
+        **{"max_rounds": contract_after} | options,
     )
+    return _finished(done, edges, options)
 
 
 def workset_pruned(vertices: DataFrame, edges: DataFrame, buckets: int = 16, **options) -> tuple[LoopResult, EdgeStore]:
@@ -45,7 +68,7 @@ def workset_pruned(vertices: DataFrame, edges: DataFrame, buckets: int = 16, **o
     return done, store
 
 
-def workset_general(vertices: DataFrame, edges: DataFrame, store: str = "rewrite", **options) -> LoopResult:
+def workset_general(vertices: DataFrame, edges: DataFrame, store: str = "rewrite", *, contract_after: int | None = ROUNDS, **options) -> LoopResult:
     """The same through the general operator: delta and working set are one dataset, evaluated once."""
 
     def step(ctx: Context) -> DataFrame:
@@ -54,25 +77,27 @@ def workset_general(vertices: DataFrame, edges: DataFrame, store: str = "rewrite
         return known.join(offers, "vid").where("offer < cid").select("vid", F.col("offer").alias("cid"))
 
     start = _initial(vertices)
-    return workset_iterate(start, start, ["vid"], step, store=store, static={"edges": (edges.select("src", "dst"), ("src",))}, **options)
+    done = workset_iterate(start, start, ["vid"], step, store=store, static={"edges": (edges.select("src", "dst"), ("src",))}, **{"max_rounds": contract_after} | options)
+    return _finished(done, edges, options)
 
 
-def bulk(vertices: DataFrame, edges: DataFrame, **options) -> LoopResult:
+def bulk(vertices: DataFrame, edges: DataFrame, *, contract_after: int | None = ROUNDS, **options) -> LoopResult:
     """Every vertex offers its label every round."""
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
         offers = _offers(now, ctx.static["edges"]).select(F.col("vid").alias("_v"), F.col("cid").alias("_offer"))
         return now.join(offers.hint("merge"), now.vid == F.col("_v"), "left").select("vid", F.least("cid", "_offer").alias("cid"), F.col("cid").alias("_was"))
 
-    return bulk_iterate(
+    done = bulk_iterate(
         _initial(vertices),
         step,
         until=Unchanged(),
         key=("vid",),
         static={"edges": (edges.select("src", "dst"), ("src",))},
         measures={"changes": F.sum((F.col("cid") != F.col("_was")).cast("int"))},
-        **options,
+        **{"max_rounds": contract_after} | options,
     )
+    return _finished(done, edges, options)
 
 
 def contracted(vertices: DataFrame, edges: DataFrame) -> DataFrame:
@@ -81,13 +106,13 @@ def contracted(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     return vertices.join(found, "vid", "left").select("vid", F.coalesce("cid", "vid").alias("cid"))
 
 
-def naive(vertices: DataFrame, edges: DataFrame, max_rounds: int = 200) -> tuple[DataFrame, int]:
+def naive(vertices: DataFrame, edges: DataFrame) -> tuple[DataFrame, int]:
     """Baseline: the loop is outside the system.  Each round is a separate job that reads everything and writes everything."""
     spark = vertices.sparkSession
     folder = scratch.fresh(spark, "naive")
     _initial(vertices).write.parquet(f"{folder}/state-0")
     edges.select("src", "dst").write.parquet(f"{folder}/edges")
-    for number in range(1, max_rounds + 1):
+    for number in itertools.count(1):
         labels, arcs = spark.read.parquet(f"{folder}/state-{number - 1}"), spark.read.parquet(f"{folder}/edges")
         offers = labels.join(arcs, labels.vid == arcs.src).groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("offer"))
         labels.join(offers, "vid", "left").select("vid", F.least("cid", "offer").alias("cid"), F.col("cid").alias("was")).write.parquet(f"{folder}/state-{number}")

@@ -116,7 +116,7 @@ def k_truss(edges: DataFrame, k: int, **options) -> LoopResult:
     )
 
 
-def densest_subgraph(vertices: DataFrame, edges: DataFrame, eps: float = 0.1, max_rounds: int = 200, **options) -> tuple[DataFrame, float, RoundLog]:
+def densest_subgraph(vertices: DataFrame, edges: DataFrame, eps: float = 0.1, max_rounds: int | None = None, **options) -> tuple[DataFrame, float, RoundLog]:
     """(vid) of a subgraph at least 1 / (2 (1 + eps)) as dense as the densest, its density, and the rounds.
 
     Each round drops everyone whose degree is at most 2 (1 + eps) times the density (edges by vertices).

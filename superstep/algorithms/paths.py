@@ -15,6 +15,13 @@ class NegativeCycle(RuntimeError):
     """Distances still fell after as many rounds as there are vertices."""
 
 
+def _limit(edges: DataFrame, sources: DataFrame, weight: str | None, max_rounds: int | None) -> int | None:
+    """None without negative weights, where every loop ends; else the rounds after which only a negative cycle goes on."""
+    if max_rounds is not None or weight is None or edges.where(F.col(weight) < 0).isEmpty():
+        return max_rounds
+    return edges.select("dst").unionByName(sources.select(F.col("vid").alias("dst"))).distinct().count() + 1
+
+
 def _arcs(edges: DataFrame, weight: str | None) -> DataFrame:
     return edges.select("src", "dst", (F.col(weight) if weight else F.lit(1.0)).cast("double").alias("w"))
 
@@ -27,7 +34,7 @@ def shortest_paths(
     parents: bool = False,
     max_hops: int | None = None,
     max_cost: float | None = None,
-    max_rounds: int = 500,
+    max_rounds: int | None = None,
     until: Condition | None = None,
     **options,
 ) -> LoopResult:
@@ -56,15 +63,15 @@ def shortest_paths(
             better = better | ((new["dist"] == old["dist"]) & (new["parent"] < old["parent"]))
         return better
 
-    rounds = max_hops if max_hops is not None else max_rounds
+    rounds = max_hops if max_hops is not None else _limit(edges, sources, weight, max_rounds)
     result = propagate(start, "vid", propose, accept, insert=True, static={"edges": (_arcs(edges, weight), ("src",))}, max_rounds=rounds, until=until, **options)
     if max_hops is None and until is None and result.stopped_by == "max_rounds":
-        raise NegativeCycle(f"no end after {max_rounds} rounds")
+        raise NegativeCycle(f"no end after {rounds} rounds")
     result.df = result.df.select("vid", "dist", *extra)
     return result
 
 
-def shortest_paths_bulk(vertices: DataFrame, edges: DataFrame, sources: DataFrame, weight: str | None = None, *, max_rounds: int = 500, **options) -> LoopResult:
+def shortest_paths_bulk(vertices: DataFrame, edges: DataFrame, sources: DataFrame, weight: str | None = None, *, max_rounds: int | None = None, **options) -> LoopResult:
     """All arcs are relaxed every round."""
     inf = float("inf")
     seeds = sources.select(F.col("vid").alias("_s")).distinct()
@@ -76,14 +83,16 @@ def shortest_paths_bulk(vertices: DataFrame, edges: DataFrame, sources: DataFram
         return now.join(got.hint("merge"), F.col("vid") == F.col("_to"), "left").select("vid", F.least("dist", "_d").alias("dist"), F.col("dist").alias("_was"))
 
     result = bulk_iterate(
-        start, step, until=Unchanged(), max_rounds=max_rounds, key=("vid",), static={"edges": (_arcs(edges, weight), ("src",))},
+        start, step, until=Unchanged(), max_rounds=(rounds := _limit(edges, sources, weight, max_rounds)), key=("vid",), static={"edges": (_arcs(edges, weight), ("src",))},
         measures={"changes": F.sum((F.col("dist") != F.col("_was")).cast("int"))}, **options,
     )
+    if result.stopped_by == "max_rounds":
+        raise NegativeCycle(f"no end after {rounds} rounds")
     result.df = result.df.where(F.col("dist") < inf)
     return result
 
 
-def multi_source(edges: DataFrame, sources: DataFrame, weight: str | None = None, *, max_rounds: int = 500, **options) -> LoopResult:
+def multi_source(edges: DataFrame, sources: DataFrame, weight: str | None = None, *, max_rounds: int | None = None, **options) -> LoopResult:
     """(src, vid, dist) from each source: the loop's key is the pair, carried as one struct."""
     start = sources.select(F.struct(F.col("vid").alias("s"), F.col("vid").alias("v")).alias("at"), F.lit(0.0).alias("dist")).distinct()
 
@@ -93,7 +102,9 @@ def multi_source(edges: DataFrame, sources: DataFrame, weight: str | None = None
         key = F.struct(F.col("at.s").alias("s"), F.col("dst").alias("v"))
         return sent.groupBy(key.alias("at")).agg(F.min(F.col("dist") + F.col("w")).alias("dist"))
 
-    result = propagate(start, "at", propose, lambda old, new: old["dist"].isNull() | (new["dist"] < old["dist"]), insert=True, static={"edges": (_arcs(edges, weight), ("src",))}, max_rounds=max_rounds, **options)
+    result = propagate(start, "at", propose, lambda old, new: old["dist"].isNull() | (new["dist"] < old["dist"]), insert=True, static={"edges": (_arcs(edges, weight), ("src",))}, max_rounds=(rounds := _limit(edges, sources, weight, max_rounds)), **options)
+    if "until" not in options and result.stopped_by == "max_rounds":
+        raise NegativeCycle(f"no end after {rounds} rounds")
     result.df = result.df.select(F.col("at.s").alias("src"), F.col("at.v").alias("vid"), "dist")
     return result
 

@@ -26,7 +26,7 @@ def work_of_modes(spark: SparkSession, vertices: DataFrame, edges: DataFrame, **
     """round, edges touched by the bulk loop, edges touched by the workset loop."""
     deg = edges.groupBy(F.col("src").alias("_v")).agg(F.count(F.lit(1)).alias("_d"))
     total = edges.count()
-    done = components.workset(vertices, edges, **options)
+    done = components.workset(vertices, edges, contract_after=None, **options)
     # entries that changed in round k are the working set of round k + 1; the log has their number, the
     # degrees of the first round's set are all edges, later ones are measured below
     touched = {1: total}
@@ -35,7 +35,7 @@ def work_of_modes(spark: SparkSession, vertices: DataFrame, edges: DataFrame, **
     def watch(number: int, delta: DataFrame) -> None:
         by_round[number + 1] = delta.join(deg, F.col("vid") == F.col("_v")).agg(F.sum("_d")).first()[0] or 0
 
-    components.workset_general(vertices, edges, on_round=watch, **options)
+    components.workset_general(vertices, edges, contract_after=None, on_round=watch, **options)
     touched |= by_round
     rows = [(r.number, int(total), int(touched.get(r.number, 0))) for r in done.log.rounds]
     return spark.createDataFrame(rows, "round int, bulk long, workset long")

@@ -28,7 +28,7 @@ def bulk_iterate(
     step: Callable[[DataFrame, Context], DataFrame],
     *,
     until: Condition,
-    max_rounds: int = 100,
+    max_rounds: int | None = None,
     key: tuple[str, ...] = (),
     static: dict[str, tuple[DataFrame, tuple[str, ...]]] | None = None,
     measures: dict[str, Column] | None = None,
@@ -37,7 +37,7 @@ def bulk_iterate(
     log: RoundLog | None = None,
     on_round: Callable[[int, DataFrame], None] | None = None,
 ) -> LoopResult:
-    """Iterate ``step`` until a condition holds.
+    """Iterate ``step`` until a condition holds; only a ``max_rounds`` that the caller gives ends it earlier.
 
     A step may return helper columns besides the state's; ``measures`` are
     aggregates over the step's whole output, and only the state's columns go on.

@@ -59,10 +59,12 @@ class Threshold(Condition):
 
 @dataclass
 class Rounds(Condition):
-    n: int
+    """So many rounds were closed; without a number never."""
+
+    n: int | None
 
     def met(self, log):
-        return len(log.rounds) >= self.n
+        return self.n is not None and len(log.rounds) >= self.n
 
     def __str__(self):
         return f"Rounds({self.n})"

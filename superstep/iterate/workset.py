@@ -39,14 +39,14 @@ def workset_iterate(
     merge: str = "replace",
     store: str = "rewrite",
     until: Condition | None = None,
-    max_rounds: int = 200,
+    max_rounds: int | None = None,
     static: Static | None = None,
     partitions: int = 4,
     hoisted: bool = True,
     log: RoundLog | None = None,
     on_round: Callable[[int, DataFrame], None] | None = None,
 ) -> LoopResult:
-    """Iterate until the working set is empty (or ``until``).
+    """Iterate until the working set is empty (or ``until``); only a ``max_rounds`` that the caller gives ends it earlier.
 
     The step reads ``ctx.state``, ``ctx.frontier`` and ``ctx.static``; all are
     those of the round before, so no round sees its own writes.  If it returns
@@ -94,7 +94,7 @@ def propagate(
     update: Callable[[dict[str, Column], dict[str, Column]], dict[str, Column]] | None = None,
     insert: bool = False,
     until: Condition | None = None,
-    max_rounds: int = 200,
+    max_rounds: int | None = None,
     static: Static | None = None,
     partitions: int = 4,
     hoisted: bool = True,
@@ -106,7 +106,7 @@ def propagate(
     check: bool = True,
     measures: dict[str, Column] | None = None,
 ) -> LoopResult:
-    """Iterate proposals to neighbours until none is accepted.
+    """Iterate proposals to neighbours until none is accepted; only a ``max_rounds`` that the caller gives ends it earlier.
 
     ``propose(frontier, ctx)`` returns one row for each target: the key and the
     proposed values.  ``accept(old, new)`` decides; old values are null for a

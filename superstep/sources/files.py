@@ -45,5 +45,5 @@ def write_rounds(graph: Graph) -> DataFrame:
     def keep(number: int, delta: DataFrame) -> None:
         delta.write.mode("overwrite").parquet(f"{path}/round={number}")
 
-    components.workset_general(graph.vertices, graph.edges, on_round=keep)
+    components.workset_general(graph.vertices, graph.edges, contract_after=None, on_round=keep)
     return spark.read.parquet(path).groupBy(F.col("round").cast("int").alias("round")).agg(F.count(F.lit(1)).alias("changes"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -81,7 +83,7 @@ def _lowest(key: tuple, parts, state):
         yield pd.DataFrame({"vid": pd.Series(dtype="int64"), "cid": pd.Series(dtype="int64")})
 
 
-def components_by_state_store(spark: SparkSession, sf_dir: str, max_rounds: int = 60) -> DataFrame:
+def components_by_state_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rounds as runs of one streaming query over a feedback folder: state survives in its checkpoint.
 
     A round's working set is a file of offers; the state store holds the lowest label by vertex and puts out
@@ -96,7 +98,7 @@ def components_by_state_store(spark: SparkSession, sf_dir: str, max_rounds: int
     spark.conf.set("spark.sql.shuffle.partitions", "4")
     try:
         graph.vertices.select("vid", F.col("vid").alias("cid")).coalesce(1).write.parquet(f"{path}/round=0")
-        for number in range(max_rounds):
+        for number in itertools.count():
             stream = spark.readStream.schema("vid long, cid long, round int").parquet(path).select("vid", "cid")
             fell = stream.groupBy("vid").applyInPandasWithState(_lowest, "vid long, cid long", "cid long", "update", GroupStateTimeout.NoTimeout)
 

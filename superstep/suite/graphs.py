@@ -412,7 +412,7 @@ for _name in ("g1", "g7"):
         @register(f"cc_round_trace_{name}", sql.rounds_of_components(name, _TRACE))
         def query(spark, sf_dir):
             g = _graph(spark, sf_dir, name)
-            return metrics.trace(cc.workset(g.vertices, g.edges), "changes", "frontier")
+            return metrics.trace(cc.workset(g.vertices, g.edges, contract_after=None), "changes", "frontier")
 
     _trace()
 
@@ -421,7 +421,7 @@ for _name in ("g1", "g7"):
 def cc_heatmap_g1(spark, sf_dir):
     g = _graph(spark, sf_dir, "g1")
     heat = metrics.Heatmap("vid", 32)
-    cc.workset_general(g.vertices, g.edges, on_round=heat.observe)
+    cc.workset_general(g.vertices, g.edges, contract_after=None, on_round=heat.observe)
     return heat.frame(spark)
 
 
@@ -430,7 +430,7 @@ def cc_heatmap_g7(spark, sf_dir):
     """From the round stamps: an entry counts in the rounds in which it changed, so stamps are kept by the general loop."""
     g = _graph(spark, sf_dir, "g7")
     heat = metrics.Heatmap("vid", 32)
-    cc.workset_general(g.vertices, g.edges, store="layers", on_round=heat.observe)
+    cc.workset_general(g.vertices, g.edges, store="layers", contract_after=None, on_round=heat.observe)
     return heat.frame(spark)
 
 
@@ -476,7 +476,7 @@ def plan_text_pagerank(spark, sf_dir):
 @register("monitor_rounds_g1")
 def monitor_rounds_g1(spark, sf_dir):
     g = _graph(spark, sf_dir, "g1")
-    return cc.workset(g.vertices, g.edges).log.frame(spark)
+    return cc.workset(g.vertices, g.edges, contract_after=None).log.frame(spark)
 
 
 # ---- builders' helpers ---------------------------------------------------------------

@@ -23,7 +23,7 @@ class PandasVertexProgram:
         raise NotImplementedError
 
 
-def run(graph: Graph, program: PandasVertexProgram, start: DataFrame, *, direction: str = "out", max_rounds: int = 100, **options) -> LoopResult:
+def run(graph: Graph, program: PandasVertexProgram, start: DataFrame, *, direction: str = "out", max_rounds: int | None = None, **options) -> LoopResult:
     """(vid, value); ``start`` gives the first values, all of which speak in the first round."""
     arcs = arcs_of(graph.edges, direction)
 

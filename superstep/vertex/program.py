@@ -155,7 +155,7 @@ def run(
     *,
     start: DataFrame | None = None,
     direction: str = "out",
-    max_rounds: int = 200,
+    max_rounds: int | None = None,
     until: Condition | None = None,
     **options,
 ) -> LoopResult:

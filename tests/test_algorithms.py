@@ -167,3 +167,12 @@ def test_rank_one_is_found(spark):
     assert predicted == pytest.approx({(u, i): y for u, i, y in rows})
     worked = factorize.factorize_workset(ratings, lr=0.05, eps=1e-3, max_rounds=4)
     assert worked.log.series("changes")[0] == 6
+
+
+def test_negative_cycles_are_found_without_a_limit(spark):
+    e, v, s = arcs(spark, [(0, 1, 1.0), (1, 2, -3.0), (2, 1, 1.0)]), nodes(spark, range(3)), nodes(spark, [0])
+    for loop in (lambda: paths.shortest_paths(e, s, "w"), lambda: paths.shortest_paths_bulk(v, e, s, "w"), lambda: paths.multi_source(e, s, "w")):
+        with pytest.raises(paths.NegativeCycle):
+            loop()
+    tree = arcs(spark, [(0, 1, 1.0), (1, 2, -3.0)])
+    assert {r.vid: r.dist for r in paths.shortest_paths(tree, s, "w").df.collect()} == {0: 0, 1: 1, 2: -2}

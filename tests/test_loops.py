@@ -1,15 +1,19 @@
 """Contracts of the loops and of the state."""
 
+import inspect
+
 import pytest
 from pyspark.sql import functions as F
 
 from superstep.algorithms import components as cc
+from superstep.algorithms import paths
 from superstep.iterate import driver
 from superstep.iterate.bulk import bulk_iterate
 from superstep.iterate.convergence import Deadline, Empty, Rounds, Threshold, Unchanged, all_of, any_of
 from superstep.iterate.driver import LoopSchemaError, Round, RoundLog
 from superstep.iterate.state import DuplicateKey, SolutionSet
 from superstep.iterate.workset import propagate, resume, workset_iterate
+from superstep.vertex import program as vx
 
 
 def kv(spark, rows):
@@ -181,3 +185,17 @@ def test_cut_is_reliable(spark):
     df = driver.cut(spark.range(10).toDF("k"))
     assert df._jdf.queryExecution().analyzed().rdd().getCheckpointFile().isDefined()
     driver.release(df)
+
+
+def test_fixpoint_loops_have_no_limit_of_their_own():
+    loops = (workset_iterate, propagate, bulk_iterate, paths.shortest_paths, paths.shortest_paths_bulk, paths.multi_source, vx.run)
+    assert [f.__name__ for f in loops if inspect.signature(f).parameters["max_rounds"].default is not None] == []
+    assert not Rounds(None).met(RoundLog(rounds=[Round(1, 0.0)] * 1000))
+
+
+def test_a_path_longer_than_the_loop_is_one_component(spark):
+    v, e = undirected(spark, [(k, k + 1) for k in range(9)] + [(20, 21)], [*range(10), 20, 21, 30])
+    for done in (cc.workset(v, e, contract_after=3), cc.workset_general(v, e, contract_after=3), cc.bulk(v, e, contract_after=3)):
+        assert {r.vid: r.cid for r in done.df.collect()} == {**dict.fromkeys(range(10), 0), 20: 20, 21: 20, 30: 30}
+        assert done.rounds == 3 and done.stopped_by == "contracted"
+    assert cc.workset(v, e, contract_after=None).rounds == 10
