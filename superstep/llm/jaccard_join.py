@@ -391,7 +391,7 @@ def _join_regions(k: int, similarity: int):
             if rows[x]["in_class"] >= 0:
                 own &= np.maximum(col["size_class"][x], col["size_class"][ys]) == col["in_class"][x]
             if rows[x]["in_cell"] >= 0:
-                own &= np.where(ys > x, col["home"][x], col["home"][ys]) == col["in_cell"][x]
+                own &= np.maximum(col["home"][x], col["home"][ys]) == col["in_cell"][x]  # the far cell, the last, if either is far
             if rows[x]["in_a"] >= 0:
                 low, high = np.minimum(col["block"][x], col["block"][ys]), np.maximum(col["block"][x], col["block"][ys])
                 own &= (low == col["in_a"][x]) & (high == col["in_b"][x])
@@ -515,7 +515,11 @@ def _voronoi(heavy: DataFrame, k: int, similarity: int) -> DataFrame:
 
 
 def cells_of(mine: np.ndarray, centres: list[np.ndarray], similarity: int) -> tuple[list[int], int]:
-    """Cells of a set (the last is the land far from all centres) and its home."""
+    """Cells of a set (the last is the land far from all centres) and its home.
+
+    Two close sets meet in the later of their homes: both are in either's home, unless one set is
+    far; then the other is far from all centres but for the distance, so it is in the last cell too.
+    """
     far, reach = len(centres), (100 - similarity) / 100
     if not centres:
         return [far], far

@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from superstep.llm import jaccard_join as j
@@ -119,3 +120,39 @@ def test_voronoi_cells_hold_every_close_pair():
             common = len(np.intersect1d(sets[x], sets[y]))
             if 100 * common >= 80 * (len(sets[x]) + len(sets[y]) - common):
                 assert homes[x] in cells[x] & cells[y] and homes[y] in cells[x] & cells[y]
+
+
+def drift(length=20, count=120):
+    """Each text is a window one word further on: neighbours are close, the ends share nothing."""
+    return [(3 * i + 1, " ".join(f"d{k}" for k in range(i, i + length))) for i in range(count)]
+
+
+def test_voronoi_counts_partners_of_far_documents_once():
+    sets = [j.shingles(t, 1) for _, t in drift()]
+    centres = sets[40:42]
+    found = [j.cells_of(s, centres, 70) for s in sets]
+    mixed = 0
+    for x in range(len(sets)):
+        for y in range(x):
+            common = len(np.intersect1d(sets[x], sets[y]))
+            if 100 * common >= 70 * (len(sets[x]) + len(sets[y]) - common):
+                assert max(found[x][1], found[y][1]) in set(found[x][0]) & set(found[y][0])
+                mixed += (found[x][1] == len(centres)) != (found[y][1] == len(centres))
+    assert mixed
+
+
+def test_links_of_far_documents_are_counted():
+    rows = drift()
+    sets = [j.shingles(t, 1) for _, t in rows]
+    centres, parts = sets[40:42], {}
+    for (_, text), s in zip(rows, sets):
+        cells, home = j.cells_of(s, centres, 70)
+        for cell in cells:
+            row = dict.fromkeys(("size_class", "block", "in_class", "in_a", "in_b"), -1)
+            parts.setdefault(cell, []).append(row | {"part": str(cell), "fp": j.fingerprint(s), "n": len(s), "mult": 1, "text": text, "home": home, "in_cell": cell})
+    links = dict.fromkeys(map(j.fingerprint, sets), 0)
+    for cell in sorted(parts):
+        for batch in j._join_regions(1, 70)([pa.RecordBatch.from_pylist(parts[cell])]):
+            for r in batch.to_pylist():
+                links[r["fp"]] += r["links"]
+    assert [links[j.fingerprint(s)] for s in sets] == [n for *_, n in sorted(brute(rows, 1, 70))]
