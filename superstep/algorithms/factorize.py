@@ -9,6 +9,7 @@ against the new rows.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -19,7 +20,7 @@ from ..iterate.convergence import Condition, Rounds, any_of
 from ..iterate.driver import LoopDriver, RoundLog, cut, place, release, scope
 
 
-#: Users that one call recommends for; their factors are broadcast.
+#: Users of one block of a recommendation; a block's factors are broadcast.
 USERS = 100_000
 
 
@@ -187,15 +188,15 @@ def predict(pairs: DataFrame, factors: Factors, rank: int) -> DataFrame:
 def recommend(ratings: DataFrame, factors: Factors, rank: int, top: int, users: DataFrame) -> DataFrame:
     """(u, i, predicted, place): the best unrated items of the stated ``users`` (u).
 
-    Every stated user meets every item; the users' side is broadcast, so its size is checked.
+    Every stated user meets every item, in blocks of about ``USERS`` users whose factors are broadcast.
     """
     from pyspark.sql import Window
 
-    if users.limit(USERS + 1).count() > USERS:
-        raise ValueError(f"more than {USERS} users: ask for them in blocks")
     u = factors.rows.join(users.select(F.col("u").alias("id")), "id", "left_semi").select(F.col("id").alias("u"), F.col("f").alias("p"))
     i = factors.cols.select(F.col("id").alias("i"), F.col("f").alias("q"))
-    scored = i.join(F.broadcast(u)).select("u", "i", _dot(F.col("p"), F.col("q"), rank).alias("predicted"))
+    blocks = max(1, -(-u.count() // USERS))
+    block = F.pmod(F.xxhash64("u"), F.lit(blocks))
+    scored = reduce(DataFrame.unionByName, [i.join(F.broadcast(u.where(block == k))).select("u", "i", _dot(F.col("p"), F.col("q"), rank).alias("predicted")) for k in range(blocks)])
     unseen = scored.join(ratings.select("u", "i"), ["u", "i"], "left_anti")
     w = Window.partitionBy("u").orderBy(F.desc("predicted"), "i")
     return unseen.withColumn("place", F.row_number().over(w)).where(F.col("place") <= top)

@@ -176,6 +176,19 @@ def mf_topn_r2(spark, sf_dir):
     return factorize.recommend(r2, done, 1, 3, users).select("u", "i", F.col("place").cast("int").alias("place"))
 
 
+@register(
+    "mf_topn_all_r2",
+    sql.factor_gd(1, 0.5, 3, """SELECT u, i, place FROM (
+  SELECT a.id AS u, b.id AS i, row_number() OVER (PARTITION BY a.id ORDER BY round(a.f[1] * b.f[1], 9) DESC, b.id)::INT AS place
+  FROM r a JOIN r b ON a.k = 3 AND b.k = 3 AND a.side = 0 AND b.side = 1 WHERE NOT EXISTS (SELECT 1 FROM x WHERE x.u = a.id AND x.i = b.id)) WHERE place <= 3"""),
+)
+def mf_topn_all_r2(spark, sf_dir):
+    """The best three of every user."""
+    r2 = build.r2(spark, sf_dir)
+    done = factorize.factorize(r2, 1, lr=0.5, until=Rounds(3))
+    return factorize.recommend(r2, done, 1, 3, done.rows.select(F.col("id").alias("u"))).select("u", "i", F.col("place").cast("int").alias("place"))
+
+
 @register("baseline_ml_als_r2", "SELECT true AS close")
 def baseline_ml_als_r2(spark, sf_dir):
     """Both fits of rank 2 reach about the same error."""

@@ -176,3 +176,13 @@ def test_negative_cycles_are_found_without_a_limit(spark):
             loop()
     tree = arcs(spark, [(0, 1, 1.0), (1, 2, -3.0)])
     assert {r.vid: r.dist for r in paths.shortest_paths(tree, s, "w").df.collect()} == {0: 0, 1: 1, 2: -2}
+
+
+def test_recommendations_go_block_by_block(spark, monkeypatch):
+    monkeypatch.setattr(factorize, "USERS", 2)
+    ratings = spark.createDataFrame([(u, u % 3, 1.0) for u in range(5)], "u long, i long, y double")
+    rows = spark.createDataFrame([(u, [u + 1.0]) for u in range(5)], "id long, f array<double>")
+    cols = spark.createDataFrame([(i, [i + 1.0]) for i in range(3)], "id long, f array<double>")
+    got = factorize.recommend(ratings, factorize.Factors(rows, cols, None), 1, 2, ratings.select("u")).collect()
+    want = {(u, i, p) for u in range(5) for p, i in enumerate([i for i in (2, 1, 0) if i != u % 3], 1)}
+    assert {(r.u, r.i, r.place) for r in got} == want and len(got) == len(want)
