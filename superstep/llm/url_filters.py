@@ -80,7 +80,10 @@ SITE_RULES = (
 
 #: General patterns, over the lower-cased URL.
 PATTERN_RULES = (
-    PatternRule("block", "session-id", r"[?&;](?:php)?sess(?:ion)?id=", ("sessionid",)),
+    # one rule for each spelling, since each has another token; php-session is the fourth
+    PatternRule("block", "session-id", r"[?&;]sessionid=", ("sessionid",)),
+    PatternRule("block", "session-id", r"[?&;]sessid=", ("sessid",)),
+    PatternRule("block", "session-id", r"[?&;]phpsessionid=", ("phpsessionid",)),
     PatternRule("block", "php-session", r"[?&;]phpsessid=", ("phpsessid",)),
     PatternRule("block", "click-tracker", r"[?&]utm_source=[^&#]*&utm_medium=", ("utm", "source", "medium")),
     PatternRule("block", "login-page", r"/(?:wp-)?login(?:\.php)?(?:[/?#]|$)", ("login",)),

@@ -42,3 +42,14 @@ def test_rarest_token_is_chosen(spark):
 def test_no_python_in_the_plan(spark):
     plan = u.judge(spark.createDataFrame([(1, "http://a.org/")], "page_id long, url string"))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
+
+
+def test_every_spelling_of_a_session_is_fetched(spark):
+    """Against the expression alone, without the literals."""
+    spellings = ("sessid", "sessionid", "phpsessid", "PHPSessionID")
+    urls = [f"http://x.net/a{mark}{s}=1" for s in spellings for mark in "?&;"] + ["http://x.net/a?mysessid=1", "http://x.net/sessid/1", "http://x.net/a?sessid"]
+    pages = spark.createDataFrame([(x,) for x in urls], "url string")
+    got = {r.url: r for r in u.judge(pages).collect()}
+    blocked = {x for x in urls if re.search(r"[?&;](?:php)?sess(?:ion)?id=", x.lower())}
+    assert len(blocked) == 12 and {x for x in urls if got[x].verdict == "block"} == blocked
+    assert all(got[x].pattern == ("php-session" if "phpsessid=" in x else "session-id") for x in blocked)
