@@ -5,7 +5,8 @@ each result as Parquet to the shared folder and rereads it as the next stage's
 documents.  All stages but the last return the columns of ``documents``.
 
 1. language ID: documents without a recognisable language go.  A document in
-   two languages is kept, whatever its score.
+   two languages is kept, whatever its score; where no row is labelled, every
+   document with a letter is.
 2. line dedup: lines that at least ten documents share lose all their copies.
 3. near duplicates: one document of each group of Jaccard-linked ones stays.
 4. mixing: sources are read to temperature weights.  No document is dropped;
@@ -31,7 +32,7 @@ def _documents(docs: DataFrame) -> DataFrame:
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = language_id.fit(docs)
     if not model.languages:
-        return _documents(docs.limit(0))
+        return _documents(docs.where(language_id.has_letter(F.col("text"))))
     return _documents(language_id.predict(_documents(docs), model).where(F.col("lang_pred") != language_id.UNKNOWN))
 
 

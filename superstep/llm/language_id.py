@@ -11,8 +11,9 @@ sum of marginals over all its words, and the score is its share.
 
 Training uses the labels of whole documents as the labels of their words, on a
 bounded sample: about ``SAMPLE_PER_LANGUAGE`` documents of each language,
-of up to ``SAMPLE_CHARS`` characters, chosen by a hash of the id and taken
-whole; prediction reads every text whole.  The fit runs on the driver on that sample, and the model (a fixed
+chosen by a hash of the id, each read up to ``SAMPLE_CHARS`` characters;
+prediction reads every text whole.  Every labelled language is a label, whatever
+their number or the length of its documents.  The fit runs on the driver on that sample, and the model (a fixed
 number of weights) is broadcast.
 
 Lines are sequences; a line of more than ``CHAIN`` words is cut into chains of
@@ -40,9 +41,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 SAMPLE_PER_LANGUAGE = 300
-#: Longer documents are not drawn into the sample (they are predicted like all others).
+#: What training reads of a longer document.
 SAMPLE_CHARS = 100_000
-MAX_LANGUAGES = 64
 CHAIN = 64
 #: Hashed feature space.
 BITS = 16
@@ -120,9 +120,8 @@ def forward_backward(scores: np.ndarray, lengths: np.ndarray, transitions: np.nd
     for k in range(steps - 2, -1, -1):
         more = live[:, k + 1]
         tail = psi[:, k + 1] * b
-        joint = alpha[:, k][:, :, None] * t[None] * tail[:, None, :]
-        mass = joint.sum(axis=(1, 2), keepdims=True)
-        expected += (joint / mass)[more].sum(axis=0)
+        mass = ((alpha[:, k] @ t) * tail).sum(axis=1, keepdims=True)
+        expected += t * ((alpha[:, k] / mass)[more].T @ tail[more])
         new = tail @ t.T
         new /= new.sum(axis=1, keepdims=True)
         b = np.where(more[:, None], new, 1.0).astype(psi.dtype)
@@ -261,8 +260,9 @@ class Labeller:
         owner, lengths = np.array(owner), np.array(lengths)
         begins = np.cumsum(lengths) - lengths
         order = np.argsort(lengths, kind="stable")
-        for at in range(0, len(order), 4096):
-            some = order[at : at + 4096]
+        size = max(1, 4096 * 64 // max(64, len(self.model.languages)))  # bounded memory with many languages
+        for at in range(0, len(order), size):
+            some = order[at : at + size]
             n = lengths[some]
             longest = int(n.max())
             step = np.arange(longest)
@@ -297,17 +297,20 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))
 
 
+def has_letter(text: Column) -> Column:
+    """Whether prediction finds a word; Java's names for the characters of ``_WORD``."""
+    return F.coalesce(text.rlike(r"[\p{L}\p{Nl}\p{No}]"), F.lit(False))
+
+
 def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> Model:
     """Train on the bounded sample of labelled rows (doc_id, text, lang) that are not held out."""
-    labelled = docs.select("doc_id", "text", "lang").where(F.col("lang").isNotNull() & (F.length("text") <= SAMPLE_CHARS) & ~held_out(F.col("doc_id")))
-    sizes = labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).collect()  # one row a language
+    labelled = docs.select("doc_id", "text", "lang").where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
+    sizes = labelled.groupBy("lang").count().collect()  # one row a language
     if not sizes:
         return Model([], np.zeros(((1 << BITS), 0), np.float32), np.zeros((0, 0), np.float32), {})
-    chosen = F.lit(False)
     draw = F.pmod(F.xxhash64("doc_id", F.lit(101)), F.lit(1 << 30))
-    for r in sizes:
-        chosen = chosen | ((F.col("lang") == r["lang"]) & (draw < int(min(1.0, per_language / r["count"]) * (1 << 30))))
-    sample = labelled.where(chosen).select("doc_id", "text", "lang").limit(3 * per_language * len(sizes))
+    below = docs.sparkSession.createDataFrame([(r["lang"], int(min(1.0, per_language / r["count"]) * (1 << 30))) for r in sizes], "lang string, below long")
+    sample = labelled.join(F.broadcast(below), "lang").where(draw < F.col("below")).select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text"), "lang").limit(3 * per_language * len(sizes))
     rows = sorted(((r.doc_id is not None, r.doc_id, r.text, r.lang) for r in sample.collect()), key=str)
     return train([(t, lang) for _, _, t, lang in rows])
 

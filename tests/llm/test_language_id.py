@@ -64,3 +64,14 @@ def test_odd_rows(spark):
     assert l.identify(docs.limit(0)).collect() == []
     unlabelled = docs.selectExpr("doc_id", "text", "cast(null as string) as lang")
     assert {r.lang_pred for r in l.identify(unlabelled).collect()} == {"und"}
+
+
+def test_long_documents_and_many_languages_are_labels(spark):
+    """Each language has its own letters; one has only documents longer than training reads, and there are more than 64."""
+    names = [f"l{k:02}" for k in range(66)] + ["zz"]
+    ids = [i for i in range(1000) if zlib.crc32(str(i).encode()) % 4 != 2]
+    words = {n: chr(0x4E00 + 7 * k) * 3 for k, n in enumerate(names)}
+    rows = [(ids[k], f"{words[n]} " * (l.SAMPLE_CHARS if n == "zz" else 40), n) for k, n in enumerate(names)]
+    model = l.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert model.languages == names
+    assert l.Labeller(model).predict([words["zz"], words["l65"]])[0] == ["zz", "l65"]

@@ -61,3 +61,9 @@ def test_empty_and_odd_tables(spark, sf_dir):
     for _, stage in c.STAGES:
         odd = stage(spark, odd, sf_dir)
     assert {r.doc_id for r in odd.collect()} == {1, None}
+
+
+def test_without_labels_documents_with_a_letter_stay(spark, sf_dir):
+    rows = [(1, "the of and", None, "a", 10), (2, "123 $$ _", None, "a", 8), (3, None, None, "a", 0), (4, "\u00e9", None, "a", 1), (5, "", None, "a", 0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    assert {r.doc_id for r in c.keep_languages(spark, docs, sf_dir).collect()} == {1, 4}
