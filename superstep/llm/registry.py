@@ -31,7 +31,7 @@ def op3_wavelet_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
     kept = line_dedup.apply(docs, line_dedup.drop_common(docs))
-    return kept.select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
+    return kept.select("doc_id", "n_lines", "n_dropped", "n_first", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
 def op5_warc_capture_index(spark: SparkSession, sf_dir: str) -> DataFrame:

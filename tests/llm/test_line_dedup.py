@@ -59,10 +59,29 @@ def test_keep_first(spark):
     assert kept == {1: "a\nb", 2: "c", 3: "d\n\n"}
 
 
+def test_bitmaps_too_large_to_send_are_joined_by_a_shuffle(spark):
+    rows = [(k, "\n".join(["own %d %d" % (k, j) if j % 3 else "Shared" for j in range(90)])) for k in range(9)] + [(None, "Shared"), (None, "Shared"), (50, None)]
+    docs = frame(spark, rows)
+    found = d.apply(docs, d.drop_common(docs, 3), broadcast_bytes=0)
+    assert sorted(((r.doc_id, r.n_lines, r.n_dropped, r.kept_text) for r in found.collect()), key=str) == brute(rows, 3)
+
+
+def test_firsts_are_counted_where_they_are_dropped(spark):
+    docs = frame(spark, [(2, "a\nb\na"), (1, "x\nA"), (3, "a\nB\nx")])
+    found = d.apply(docs, d.drop_common(docs, 2)).collect()
+    assert {r.doc_id: (r.n_dropped, r.n_first) for r in found} == {1: (2, 2), 2: (3, 1), 3: (3, 0)}
+
+
+def test_text_is_not_shuffled_for_small_bitmaps(spark):
+    docs = frame(spark, [(1, "a\nb")])
+    plan = d.apply(docs, d.drop_common(docs))._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
 def test_no_python_and_no_text_in_the_line_shuffle(spark):
     docs = frame(spark, [(1, "a\nb")])
     bitmaps = d.drop_common(docs)
-    assert set(bitmaps.columns) == {"doc_id", "text_hash", "dropped"}
+    assert set(bitmaps.columns) == {"doc_id", "text_hash", "dropped", "firsts"}
     plan = d.apply(docs, bitmaps)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
     assert F is not None
