@@ -2,7 +2,7 @@
 
 Two kinds of rule.  A *site rule* names a host and a path prefix; it fits the
 host, every subdomain, and every path that starts with the prefix, and the
-longest fitting rule decides.  A *pattern rule* is a regular expression with
+longest fitting rule decides (of equally long ones the first in the list).  A *pattern rule* is a regular expression with
 literal tokens that any match must contain; pattern rules decide where no site
 rule fits, blocks before allows, and ``DEFAULT_VERDICT`` holds elsewhere.
 
@@ -16,8 +16,9 @@ Everything is a DataFrame expression.  The exploded tokens of one URL stay in
 one task until the partial aggregate has folded them into one row, so the
 shuffle carries one narrow row for each URL.
 
-Defined results: a null URL, or one without ``://``, has empty host and path
-and the default verdict; repeated rows are judged each for itself; an empty
+Defined results: a null URL, or one without ``://``, has empty host and path,
+no site rule fits it, and a null one has the default verdict; a URL of any
+length is judged whole, line feeds included; repeated rows are judged each for itself; an empty
 table gives an empty result; other columns of the input pass through unless
 their name is one of the result's, in which case the result's wins.
 """
@@ -37,6 +38,13 @@ BROADCAST_RULES = 200_000
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
+#: Columns of the rule table, besides the token.
+_RULE = {
+    "rule_no": "int", "kind": "string", "rule_name": "string", "rule_verdict": "string",
+    "rule_host": "string", "rule_path": "string", "expression": "string", "weight": "int",
+}
+
+
 @dataclass(frozen=True)
 class SiteRule:
     verdict: str
@@ -53,10 +61,6 @@ class SiteRule:
         whole += re.split(TOKEN_CUT, self.path.lower())[:-1]
         return sorted({t for t in whole if t})
 
-    def expression(self) -> str:
-        """Over the lower-cased host, a line feed, and the path."""
-        return rf"(?s)^(?:.*\.)?{re.escape(self.host)}\n{re.escape(self.path)}"
-
 
 @dataclass(frozen=True)
 class PatternRule:
@@ -86,9 +90,9 @@ PATTERN_RULES = (
     PatternRule("block", "session-id", r"[?&;]phpsessionid=", ("phpsessionid",)),
     PatternRule("block", "php-session", r"[?&;]phpsessid=", ("phpsessid",)),
     PatternRule("block", "click-tracker", r"[?&]utm_source=[^&#]*&utm_medium=", ("utm", "source", "medium")),
-    PatternRule("block", "login-page", r"/(?:wp-)?login(?:\.php)?(?:[/?#]|$)", ("login",)),
+    PatternRule("block", "login-page", r"/(?:wp-)?login(?:\.php)?(?:[/?#]|\z)", ("login",)),
     PatternRule("block", "deep-paging", r"[?&]page=\d{4,}", ("page",)),
-    PatternRule("block", "archive-file", r"^[^?#]*\.(?:zip)(?:[?#]|$)", ("zip",)),
+    PatternRule("block", "archive-file", r"^[^?#]*\.(?:zip)(?:[?#]|\z)", ("zip",)),
     PatternRule("allow", "article-path", r"/article/\d+", ("article",)),
 )
 
@@ -110,16 +114,14 @@ def _rule_table(spark, site_rules, pattern_rules) -> DataFrame:
     """One row for each (rule, token)."""
     rows = []
     for order, r in enumerate(site_rules):
-        rows += [(order, "site", r.name, r.verdict, r.expression(), len(r.name), t) for t in r.tokens()]
+        rows += [(order, "site", r.name, r.verdict, r.host.lower(), r.path, None, len(r.name), t) for t in r.tokens()]
     for order, r in enumerate(pattern_rules, len(site_rules)):
         weight = -1 if r.verdict == "block" else -2  # below every site rule, blocks first
-        rows += [(order, "pattern", r.name, r.verdict, r.pattern, weight, t) for t in r.tokens()]
+        rows += [(order, "pattern", r.name, r.verdict, None, None, r.pattern, weight, t) for t in r.tokens()]
     found = {r[0] for r in rows}
     if len(found) < len(site_rules) + len(pattern_rules):
         raise ValueError("each rule needs a literal token")
-    return spark.createDataFrame(
-        rows, "rule_no int, kind string, rule_name string, rule_verdict string, expression string, weight int, token string"
-    )
+    return spark.createDataFrame(rows, ", ".join(f"{c} {t}" for c, t in _RULE.items()) + ", token string")
 
 
 def url_tokens(url: Column) -> Column:
@@ -137,9 +139,9 @@ def index_rules(urls: DataFrame, site_rules=SITE_RULES, pattern_rules=PATTERN_RU
     )
     return (
         rules.join(seen, "token", "left")
-        .groupBy("rule_no", "kind", "rule_name", "rule_verdict", "expression", "weight")
+        .groupBy(*_RULE)
         .agg(F.min(F.struct(F.coalesce("seen", F.lit(0)).alias("seen"), "token")).alias("least"))
-        .select("rule_no", "kind", "rule_name", "rule_verdict", "expression", "weight", F.col("least.token").alias("token"))
+        .select(*_RULE, F.col("least.token").alias("token"))
     )
 
 
@@ -158,12 +160,11 @@ def judge(pages: DataFrame, site_rules=SITE_RULES, pattern_rules=PATTERN_RULES)
         lower_ascii(F.col("url")).alias("_lower"),
     )
     fetched = cut.withColumn("token", F.explode_outer(url_tokens(F.col("_lower")))).join(index, "token", "left")
+    host = F.col("host")
+    on_site = (host != "") & ((host == F.col("rule_host")) | host.endswith(F.concat(F.lit("."), "rule_host"))) & F.col("path").startswith(F.col("rule_path"))
     fits = F.when(
-        F.col("expression").isNotNull() & ((F.col("kind") == "pattern") | (F.col("host") != "")),
-        F.when(
-            F.expr("CASE WHEN kind = 'site' THEN concat_ws('\n', host, path) ELSE _lower END RLIKE expression"),
-            F.struct("weight", (-F.col("rule_no")).alias("earlier"), "kind", "rule_name", "rule_verdict"),
-        ),
+        F.when(F.col("kind") == "site", on_site).when(F.col("kind") == "pattern", F.expr("_lower RLIKE expression")),
+        F.struct("weight", (-F.col("rule_no")).alias("earlier"), "kind", "rule_name", "rule_verdict"),
     )
     best = fetched.groupBy("_row").agg(
         *[F.first(f"_in_{k}").alias(f"_in_{k}") for k in range(len(carried))],
@@ -187,10 +188,7 @@ def _oracle() -> str:
         f"SELECT '{r.verdict}' AS v, '{r.host}' AS h, '{r.path}' AS p" for r in SITE_RULES
     )
     blocks = [r for r in PATTERN_RULES if r.verdict == "block"] + [r for r in PATTERN_RULES if r.verdict != "block"]
-    need = lambda r: f"regexp_matches(l, '{r.pattern}')" + "".join(
-        f" AND list_contains(regexp_split_to_array(l, '[^a-z0-9]+'), '{t}')" for t in r.literals
-    )
-    name = " ".join(f"WHEN {need(r)} THEN '{r.name}'" for r in blocks)
+    name = " ".join(f"WHEN regexp_matches(l, '{r.pattern}') THEN '{r.name}'" for r in blocks)
     verdict = " ".join(f"WHEN '{r.name}' THEN '{r.verdict}'" for r in blocks)
     upper, lower = f"'{_UPPER}'", f"'{_LOWER}'"
     return f"""
@@ -203,7 +201,7 @@ rules AS ({site}),
 fit AS (
   SELECT page_id, host, path, l,
          (SELECT max_by(struct_pack(r := h || p, v := v), length(h || p)) FROM rules
-          WHERE (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p)) AS b
+          WHERE host <> '' AND (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p)) AS b
   FROM u),
 pat AS (SELECT *, CASE {name} END AS pattern_name FROM fit)
 SELECT page_id, host, path, b.r AS rule,
