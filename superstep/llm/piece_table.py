@@ -5,7 +5,9 @@ of the byte-level vocabulary are runs of letters, digits or other signs, each
 with the one space before it, and runs of white space.  Where runs begin is
 worked out on byte arrays; a piece is named by a polynomial hash of its bytes
 from prefix sums; and an open-addressing table of arrays maps names to token
-ids, which are gathered for the whole batch at once.
+ids, which are gathered for the whole batch at once.  A name proves nothing:
+the table keeps the bytes of every piece, all pieces of a batch are compared
+with them, and a piece whose name belongs to another is encoded for itself.
 """
 
 from __future__ import annotations
@@ -29,8 +31,9 @@ _KIND[[9, 10, 11, 12, 13, 32]] = _SPACE
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _UNBASE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _TABLE_BITS = 22
-#: Pieces that the table holds before it starts anew.
+#: Pieces, and bytes of them, that the table holds before it starts anew.
 MOST = 1_500_000
+MOST_BYTES = 64 << 20
 
 
 def begins(raw: np.ndarray, first: np.ndarray) -> np.ndarray:
@@ -63,6 +66,9 @@ class PieceTable:
         self.at = np.zeros(1 << 16, np.int64)
         self.long = np.zeros(1 << 16, np.int64)
         self.ids = np.zeros(1 << 18, self.kind)
+        self.pool, self.pooled = np.zeros(1 << 20, np.uint8), 0
+        self.bytes_at = np.zeros(1 << 16, np.int64)
+        self.bytes_long = np.zeros(1 << 16, np.int64)
 
     def _powers(self, n: int) -> None:
         if len(self._power) < n:
@@ -120,7 +126,17 @@ class PieceTable:
         n, size = len(got), np.array([len(g) for g in got], np.int64)
         total = int(size.sum())
         while self.count + n > len(self.at):
-            self.at, self.long = (np.concatenate([a, np.zeros_like(a)]) for a in (self.at, self.long))
+            for name in ("at", "long", "bytes_at", "bytes_long"):
+                a = getattr(self, name)
+                setattr(self, name, np.concatenate([a, np.zeros_like(a)]))
+        own = np.array([len(p) for p in pieces], np.int64)
+        whole = int(own.sum())
+        while self.pooled + whole > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
+        self.pool[self.pooled : self.pooled + whole] = np.frombuffer(b"".join(pieces), np.uint8)
+        self.bytes_at[self.count : self.count + n] = self.pooled + np.cumsum(own) - own
+        self.bytes_long[self.count : self.count + n] = own
+        self.pooled += whole
         while self.filled + total > len(self.ids):
             self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
         self.ids[self.filled : self.filled + total] = np.concatenate(got)
@@ -130,6 +146,18 @@ class PieceTable:
         self.count += n
         self.filled += total
 
+    def _strangers(self, raw: np.ndarray, start: np.ndarray, end: np.ndarray, number: np.ndarray) -> np.ndarray:
+        """Positions of pieces that are not, byte for byte, the piece of their number."""
+        size = end - start
+        shift = (self.bytes_at[number] - start).astype(np.int32 if len(self.pool) + len(raw) < 1 << 31 else np.int64)
+        at = np.arange(len(raw), dtype=shift.dtype)
+        at += np.repeat(shift, size)
+        differs = self.pool.take(at, mode="clip") != raw
+        strange = size != self.bytes_long[number]
+        if differs.any():
+            strange |= np.logical_or.reduceat(differs, start)
+        return np.flatnonzero(strange)
+
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
         """Ids of regular, non-empty texts."""
         joined = b"".join(texts)
@@ -140,7 +168,7 @@ class PieceTable:
         start = np.flatnonzero(begins(raw, first))
         end = np.append(start[1:], len(raw))
         h = self.names(raw, start, end)
-        if self.count > MOST:
+        if self.count > MOST or self.pooled > MOST_BYTES:
             self._clear()
         number = self.find(h)
         new = np.flatnonzero(number < 0)
@@ -150,8 +178,16 @@ class PieceTable:
             at = new[one]
             self._learn(names, [joined[a:b] for a, b in zip(start[at].tolist(), end[at].tolist())])
             number[new] = base + which
+        strange = self._strangers(raw, start, end, number)
         size = self.long[number]
         upto = np.cumsum(size)
         ids = self.ids[np.arange(upto[-1]) + np.repeat(self.at[number] - (upto - size), size)]
-        cut = upto[np.searchsorted(start, ends) - 1]
-        return np.split(ids, cut[:-1])
+        last = np.searchsorted(start, ends) - 1  # the last piece of each text
+        out = np.split(ids, upto[last][:-1])
+        if len(strange):
+            own = self.encode_pieces([joined[start[k] : end[k]] for k in strange.tolist()])
+            replaced = dict(zip(strange.tolist(), own))
+            for text in np.unique(np.searchsorted(last, strange)).tolist():
+                here = range(int(last[text - 1]) + 1 if text else 0, int(last[text]) + 1)
+                out[text] = np.concatenate([replaced[k] if k in replaced else ids[upto[k] - size[k] : upto[k]] for k in here])
+        return out

@@ -9,7 +9,8 @@ global id sequence, the number of ids and a checksum; files carry their
 order in their name, so only one total for each file has to be summed up.
 
 Encoding looks up whole pre-tokenizer pieces in a bounded table of pieces that
-the tokenizers library has encoded before in this worker (see ``piece_table``).
+the tokenizers library has encoded before in this worker, each compared with
+the table's bytes (see ``piece_table``).
 The byte-level vocabulary treats pieces independently, so the ids are those of
 the library's own call on the whole text.  Texts with apostrophes or Latin
 signs are cut by the vocabulary's own pattern; a text with a special token's
@@ -47,6 +48,9 @@ TEXT_BY_FILE = 2
 IMAGE_TOKENS = 16 << 20
 #: Pieces that a worker remembers.
 REMEMBERED = 1_200_000
+#: Texts, and characters of them, that are cut and looked up at once; a longer text is alone.
+AT_ONCE = 512
+CHARS_AT_ONCE = 2 << 20
 
 _encoders: dict[str, "PieceEncoder"] = {}
 
@@ -67,6 +71,17 @@ def _latin_pattern() -> str:
     return rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{letters}]+| ?[{numbers}]+| ?[^\s{letters}{numbers}]+|\s+(?!\S)|\s+"
 
 
+def _groups(sizes: list[int]) -> Iterator[tuple[int, int]]:
+    first, held = 0, 0
+    for k, n in enumerate(sizes):
+        if k > first and (k - first == AT_ONCE or held + n > CHARS_AT_ONCE):
+            yield first, k
+            first, held = k, 0
+        held += n
+    if sizes:
+        yield first, len(sizes)
+
+
 class PieceEncoder:
     """Ids of texts by a byte-level vocabulary file of the tokenizers library."""
 
@@ -142,9 +157,9 @@ class PieceEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian ids of each text, 16 bits each if the vocabulary fits (see ``kind``), else 32."""
         out: list[bytes | None] = [None] * len(texts)
-        for first in range(0, len(texts), 512):
+        for first, last in _groups([len(t) for t in texts]):
             regular, latin = [], []
-            for k, text in enumerate(texts[first : first + 512], first):
+            for k, text in enumerate(texts[first:last], first):
                 if any(s in text for s in self.special):
                     out[k] = self._whole(text)
                 elif not text:

@@ -54,3 +54,30 @@ def test_awkward_white_space_is_the_librarys_own():
     texts = ["".join(rng.choices(rng.choice([["a", "Bc", " ", " ", "\n", "\t", "1", ".", "é", "$&"], ["a", " ", "'s", "don't", "²", "×", "é", "\n"], ["a", " ", "\u3000", "\xa0", "😀", "\x1d", "\x00"]]), k=rng.randint(0, 25))) for _ in range(9000)]
     whole = encoder.library.encode_batch(texts, add_special_tokens=False)
     assert [np.frombuffer(b, encoder.kind).tolist() for b in encoder.encode(texts)] == [e.ids for e in whole]
+
+
+def _thue_morse(levels, a=b"a", b=b"b"):
+    for _ in range(levels):
+        a, b = a + b, b + a
+    return a, b
+
+
+def test_pieces_with_one_name_are_told_apart():
+    """No polynomial modulo 2 ** 64 tells this word from its complement."""
+    for levels in (10, 11, 12):
+        one, other = (t.decode() for t in _thue_morse(levels))
+        encoder = token_store.PieceEncoder(token_store.vocabulary())
+        texts = [one, other, f"x {one} {other} y", f"{other} and {one}1{other}\n", "plain words", other + "c"]
+        for group in (texts, texts[::-1], [other], [one], texts):
+            whole = encoder.library.encode_batch(group, add_special_tokens=False)
+            assert [np.frombuffer(b, encoder.kind).tolist() for b in encoder.encode(group)] == [e.ids for e in whole]
+
+
+def test_the_table_starts_anew(monkeypatch):
+    from superstep.llm import piece_table
+
+    monkeypatch.setattr(piece_table, "MOST_BYTES", 2000)
+    encoder = token_store.PieceEncoder(token_store.vocabulary())
+    texts = [" ".join(f"word{chr(97 + k % 26)}{chr(97 + j % 26)}" * (1 + j % 3) for j in range(200)) for k in range(40)]
+    for t in texts:
+        assert np.frombuffer(encoder.encode([t])[0], encoder.kind).tolist() == encoder.library.encode(t, add_special_tokens=False).ids
