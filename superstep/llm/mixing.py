@@ -8,21 +8,27 @@ the target is crossed.  The target is an entropy of the weights, or a limit on
 how many times the smallest source may be repeated against the largest.
 
 ``plan`` realises the weights under a token budget.  Documents fall into
-``BLOCKS`` blocks of their source by a hash of their id; each pass over a
-source visits the blocks in an order of its own (a hash of seed, pass and
-block), whole passes first, then blocks until the budget is spent.  Of the
-block that crosses the budget, the documents whose hash is below the remaining
-share are taken.  The plan has one row for each source and block, whatever the
-number of documents, and ``apply`` joins it to the documents on both, so that a
-source with a third of all rows is spread over its blocks.
+``BLOCKS`` blocks of their source by a hash of their id.  Every pass over a
+source visits the blocks in an order of its own (a hash of seed, source, pass
+and block): whole passes first, then one more until the budget is spent.  Of
+the block that crosses the budget, the documents whose hash is below the
+remaining share are taken.  The plan has one row for each source and block,
+whatever the number of documents, with the block's place in each pass.
+``apply`` brings it to the documents: as a broadcast where it has at most
+``BROADCAST_PLACES`` places, so that no text is shuffled; beyond that by a
+shuffle on source and block, so that a source with a third of all rows is
+spread over its blocks.
 
 The default budget is the largest under which no document is dropped: the
 source that needs the fewest repetitions is read exactly once.
 
-All of it is DataFrame functions.  Defined results: a null text has no tokens
+All of it is DataFrame functions; hashes are digits of MD5, so that plain SQL
+can tell the same blocks and orders.  Defined results: a null text has no tokens
 and goes with its block; a null source is a source of its own; sources without
-tokens are read once; repeated rows share their fate; an empty table gives an
-empty result; other columns pass through, save those named in ``RESULT``.
+tokens are read once; repeated rows share their fate; a text of any length is
+one document of its block; ties of order go to the lower block; an empty table
+gives an empty result; other columns pass through whatever their name, save
+those named in ``RESULT``.
 """
 
 from __future__ import annotations
@@ -37,10 +43,13 @@ from .. import scratch
 
 BLOCKS = 256
 GRID = 64
+_HAIR = 1e-9
 ROUNDS = 7
 SEED = 17
 #: Times that the most repeated source may be read for each time of the least repeated one.
 MAX_REPETITION = 1.5
+#: Places of a plan that is sent to every executor.
+BROADCAST_PLACES = 1_000_000
 RESULT = ("copy", "block", "place")
 
 
@@ -57,14 +66,20 @@ def _tokens(docs: DataFrame, tokens: str | None) -> Column:
     return F.coalesce(F.col(tokens), F.lit(0)).cast("long") if tokens else tokens_of(F.col("text"))
 
 
+def _digits(*parts: Column, first: int = 1) -> Column:
+    """Seven hexadecimal digits, as a number, of the MD5 of the parts (``-`` for a null)."""
+    key = F.concat_ws(":", *[F.coalesce(p.cast("string"), F.lit("-")) for p in parts])
+    return F.conv(F.substring(F.md5(key.cast("binary")), first, 7), 16, 10).cast("long")
+
+
 def _block(tokens: Column) -> Column:
     """By id and length: rows without an id are spread too."""
-    return F.pmod(F.xxhash64(F.col("doc_id"), tokens, F.lit(SEED)), F.lit(BLOCKS)).cast("int")
+    return (_digits(F.lit(SEED), F.col("doc_id"), tokens) % BLOCKS).cast("int")
 
 
 def _share_of_document(tokens: Column) -> Column:
     """A number in [0, 1) that is independent of the block."""
-    return F.pmod(F.xxhash64(F.col("doc_id"), tokens, F.lit(SEED + 1)), F.lit(1 << 30)) / float(1 << 30)
+    return _digits(F.lit(SEED), F.col("doc_id"), tokens, first=8) / float(1 << 28)
 
 
 def block_totals(docs: DataFrame, tokens: str | None = None) -> DataFrame:
@@ -120,8 +135,8 @@ def solve(sources: DataFrame, entropy: float | None = None, max_repetition: floa
 
 def weigh(sources: DataFrame, power: float) -> DataFrame:
     """``sources`` with ``weight``."""
-    total = sources.agg(F.sum(F.pow("share", F.lit(power))).alias("_sum"))  # one row
-    return sources.join(F.broadcast(total)).withColumn("weight", F.pow("share", F.lit(power)) / F.col("_sum")).drop("_sum")
+    total = sources.agg(F.sum(F.pow("share", F.lit(power)))).first()[0]
+    return sources.withColumn("weight", F.pow("share", F.lit(power)) / F.lit(total or 1.0))
 
 
 def plan(
@@ -133,56 +148,68 @@ def plan(
 ) -> DataFrame:
     """For each source and block: ``passes`` whole passes, and the ``share`` of its documents in one pass more.
 
-    ``place`` is the block's position in the permutation of that last pass.
+    ``places`` holds the block's position in the permutation of each of these passes, ``place`` the last of them.
     """
     blocks = scratch.materialize(block_totals(docs, tokens), "blocks")
-    totals = blocks.groupBy("_source").agg(F.sum("tokens").alias("source_tokens"))
-    everything = totals.agg(F.sum("source_tokens").alias("_all"))  # one row
-    shares = totals.where(F.col("source_tokens") > 0).join(F.broadcast(everything)).withColumn("share", F.col("source_tokens") / F.col("_all"))
-    shares = scratch.materialize(shares.drop("_all"), "shares")
-    power = solve(shares, entropy, max_repetition)
-    weighed = weigh(shares, power)
+    everything = float(blocks.agg(F.sum("tokens")).first()[0] or 0)
+    totals = blocks.groupBy("_source").agg(F.sum("tokens").alias("source_tokens")).where(F.col("source_tokens") > 0)
+    shares = scratch.materialize(totals.withColumn("share", F.col("source_tokens") / F.lit(everything)), "shares")
+    weighed = weigh(shares, solve(shares, entropy, max_repetition))
     if budget is None:
-        least = weighed.agg(F.max(F.col("source_tokens") / F.col("weight")).alias("_budget"))  # one row
-    else:
-        least = docs.sparkSession.createDataFrame([(float(budget),)], "_budget double")
-    repeated = weighed.join(F.broadcast(least)).select("_source", "weight", "source_tokens", (F.col("_budget") * F.col("weight") / F.col("source_tokens")).alias("repetition"))
-    # a hair above a whole number is rounding
-    repeated = repeated.withColumn("passes", F.floor(F.col("repetition") + 1e-9).cast("int"))
-    rest = F.greatest(F.lit(0.0), F.col("repetition") - F.col("passes")) * F.col("source_tokens")
-    order = F.xxhash64(F.lit(SEED), F.col("passes"), F.col("block"))
-    window = Window.partitionBy("_source").orderBy("_order", "block")  # at most BLOCKS rows
+        budget = weighed.agg(F.max(F.col("source_tokens") / F.col("weight"))).first()[0] or 0.0
+    repetition = F.lit(float(budget)) * F.col("weight") / F.col("source_tokens")
+    repeated = weighed.withColumn("repetition", repetition)
+    # a hair above or below a whole number is rounding
+    repeated = repeated.withColumn("passes", F.floor(F.col("repetition") + _HAIR).cast("int"))
+    beyond = F.col("repetition") - F.col("passes")
+    repeated = repeated.withColumn("_rest", F.when(beyond > _HAIR, beyond * F.col("source_tokens")).otherwise(F.lit(0.0)))
+    passed = (
+        blocks.join(repeated.select("_source", "weight", "repetition", "passes", "_rest"), "_source", "left")
+        .na.fill({"passes": 1, "_rest": 0.0})
+        .withColumn("pass", F.explode(F.sequence(F.lit(1), F.col("passes") + 1)))
+    )
+    ranked = F.md5(F.concat_ws(":", F.lit(str(SEED)), "_source", F.col("pass").cast("string"), F.col("block").cast("string")).cast("binary"))
+    window = Window.partitionBy("_source", "pass").orderBy("_order", "block")  # at most BLOCKS rows
     before = F.coalesce(F.sum("tokens").over(window.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return (
-        blocks.join(repeated, "_source", "left")
-        .na.fill({"passes": 1})
-        .withColumn("_rest", F.coalesce(rest, F.lit(0.0)))
-        .withColumn("_order", order)
-        .withColumn("place", F.row_number().over(window))
-        .withColumn("_before", before)
-        .select(
-            "_source",
-            "block",
-            "place",
-            "passes",
-            F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.greatest(F.lit(0.0), (F.col("_rest") - F.col("_before")) / F.col("tokens"))))
-            .otherwise(F.lit(0.0))
-            .alias("share"),
-            "weight",
-            "repetition",
-        )
+    placed = passed.withColumn("_order", ranked).withColumn("place", F.row_number().over(window)).withColumn("_before", before)
+    left = F.least(F.lit(1.0), F.greatest(F.lit(0.0), (F.col("_rest") - F.col("_before")) / F.col("tokens")))
+    last = F.col("pass") > F.col("passes")
+    return placed.groupBy("_source", "block").agg(
+        F.transform(F.sort_array(F.collect_list(F.struct("pass", "place"))), lambda x: x["place"]).alias("places"),
+        F.max(F.when(last, F.col("place"))).alias("place"),
+        F.max("passes").alias("passes"),
+        F.max(F.when(last & (F.col("tokens") > 0), left).otherwise(F.lit(0.0))).alias("share"),
+        F.max("weight").alias("weight"),
+        F.max("repetition").alias("repetition"),
     )
 
 
 def apply(docs: DataFrame, planned: DataFrame, tokens: str | None = None) -> DataFrame:
-    """``docs``, each row as often as the plan reads it, with ``copy``, ``block`` and ``place``."""
+    """``docs``, each row as often as the plan reads it, with ``copy``, ``block`` and ``place``.
+
+    ``copy`` is the pass that reads the row, and ``place`` the position of its block in that pass.
+    """
     carried = [c for c in docs.columns if c not in RESULT]
     size = _tokens(docs, tokens)
-    keyed = docs.select(*carried, _source().alias("_source"), _block(size).alias("block"), _share_of_document(size).alias("_u"))
-    rows = keyed.join(planned.select("_source", "block", "place", "passes", "share"), ["_source", "block"])
-    copies = F.col("passes") + (F.col("_u") < F.col("share")).cast("int")
-    repeated = rows.withColumn("_copies", copies).where("_copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return repeated.select(*carried, "copy", "block", "place")
+    keyed = docs.select(
+        *[F.col(f"`{c}`").alias(f"_in_{k}") for k, c in enumerate(carried)],
+        _source().alias("_of_source"),
+        _block(size).alias("_of_block"),
+        _share_of_document(size).alias("_u"),
+    )
+    planned = scratch.materialize(planned, "plan")
+    steps = planned.select(F.col("_source").alias("_plan_source"), F.col("block").alias("_plan_block"), "places", "passes", "share")
+    if (planned.agg(F.sum(F.size("places"))).first()[0] or 0) <= BROADCAST_PLACES:
+        steps = F.broadcast(steps)
+    rows = keyed.join(steps, (F.col("_of_source") == F.col("_plan_source")) & (F.col("_of_block") == F.col("_plan_block")))
+    taken = F.when(F.col("_u") < F.col("share"), F.col("places")).otherwise(F.slice("places", F.lit(1), F.col("passes")))
+    read = rows.select(*[f"_in_{k}" for k in range(len(carried))], "_of_block", F.posexplode(taken).alias("_pass", "_place"))
+    return read.select(
+        *[F.col(f"_in_{k}").alias(c) for k, c in enumerate(carried)],
+        (F.col("_pass") + 1).alias("copy"),
+        F.col("_of_block").alias("block"),
+        F.col("_place").alias("place"),
+    )
 
 
 def mix(
@@ -198,3 +225,31 @@ def mix(
 def most_entropy(n: int) -> float:
     """The entropy of n sources alike, the largest that can be asked for."""
     return math.log(n) if n > 0 else 0.0
+
+
+#: The plan and the copies with the default settings; the power has a closed form for a limit on repetition.
+ORACLE_SQL = f"""
+WITH t AS (
+  SELECT doc_id, source, CASE WHEN text IS NULL THEN 0 ELSE strlen(text) + 1 END::BIGINT AS n_tokens,
+         coalesce('s:' || source, 'null') AS s FROM documents),
+h AS (SELECT *, md5('{SEED}:' || coalesce(doc_id::VARCHAR, '-') || ':' || n_tokens::VARCHAR) AS m FROM t),
+d AS (
+  SELECT *, (('0x' || m[1:7])::BIGINT % {BLOCKS})::INT AS block, ('0x' || m[8:14])::BIGINT / {float(1 << 28)!r} AS u FROM h),
+b AS (SELECT s, block, sum(n_tokens)::BIGINT AS tokens FROM d GROUP BY ALL),
+w AS (
+  SELECT s, sum(tokens)::DOUBLE AS size FROM b GROUP BY s HAVING sum(tokens) > 0),
+e AS (
+  SELECT sum(size) AS total, CASE WHEN max(size) / min(size) <= {MAX_REPETITION} THEN 0.0
+         ELSE 1 - ln({MAX_REPETITION}) / ln(max(size) / min(size)) END AS power FROM w),
+g AS (SELECT s, size, pow(size / total, power) AS v FROM w, e),
+r AS (SELECT s, size, v / size * (SELECT max(size / v) FROM g) AS repetition FROM g),
+q AS (SELECT *, floor(repetition + {_HAIR})::INT AS passes FROM r),
+p AS (
+  SELECT b.*, coalesce(passes, 1) AS passes, CASE WHEN repetition - passes > {_HAIR} THEN (repetition - passes) * size ELSE 0 END AS rest
+  FROM b LEFT JOIN q USING (s)),
+o AS (
+  SELECT *, row_number() OVER v AS place, coalesce(sum(tokens) OVER (v ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before
+  FROM (SELECT p.*, unnest(generate_series(1, passes + 1)) AS pass FROM p)
+  WINDOW v AS (PARTITION BY s, pass ORDER BY md5('{SEED}:' || s || ':' || pass::VARCHAR || ':' || block::VARCHAR), block))
+SELECT doc_id, source, n_tokens, pass::INT AS copy, block, place::INT AS place FROM d JOIN o USING (s, block)
+WHERE pass <= passes OR u < CASE WHEN tokens > 0 THEN least(1, greatest(0, (rest - before) / tokens)) ELSE 0 END"""

@@ -81,5 +81,6 @@ def oracle_sql() -> dict[str, str]:
         "op1_url_filters": url_filters.ORACLE_SQL,
         "op2_quality_rules": quality_rules.ORACLE_SQL,
         "op4_line_dedup": line_dedup.ORACLE_SQL,
+        "op9_temperature_mixing": mixing.ORACLE_SQL,
         "op10_jaccard_join": jaccard_join.ORACLE_SQL,
     }

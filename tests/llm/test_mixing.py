@@ -76,6 +76,44 @@ def test_nulls_repeats_and_empty_tables(spark):
     assert m.mix(spark.createDataFrame([(1, None, "a")], "doc_id long, text string, source string")).count() == 1
 
 
+def test_each_pass_has_an_order_of_its_own(spark):
+    docs = frame(spark, {"big": (3000, 20), "small": (400, 20)})
+    planned = m.plan(docs, max_repetition=10.0)
+    places = {r.block: r.places for r in planned.where("_source = 's:small'").collect()}
+    assert {len(p) for p in places.values()} == {8}  # seven whole passes and the one behind them
+    for k in range(8):
+        assert sorted(p[k] for p in places.values()) == list(range(1, len(places) + 1))
+    rows = m.apply(docs, planned).where("source = 'small'").collect()
+    assert all(r.place == places[r.block][r.copy - 1] for r in rows)
+    assert len({tuple(sorted(places, key=lambda b: places[b][k])) for k in range(7)}) == 7
+
+
+def test_columns_named_like_the_plans_pass_through(spark):
+    names = ["share", "passes", "places", "weight", "repetition", "_source", "_block", "_u", "tokens", "pass", "_in_0", "_of_block"]
+    docs = frame(spark, {"a": (30, 5), "b": (10, 5)}).selectExpr("*", *[f"doc_id as `{n}`" for n in names])
+    rows = m.mix(docs).collect()
+    assert {r.doc_id for r in rows} == set(range(40)) and all(r[n] == r.doc_id for r in rows for n in names)
+
+
+def test_the_sql_agrees(spark, sf_dir):
+    import duckdb
+    import pandas as pd
+
+    rows = [(k, "x" * (k % 17), ["a", "a", "a", "a", "b", None, "c"][k % 7]) for k in range(900)] + [(None, "none", "b"), (7, None, "a"), (1000, None, "empty")]
+    documents = pd.DataFrame(rows, columns=["doc_id", "text", "source"]).astype({"doc_id": "Int64"})
+    want = duckdb.sql(m.ORACLE_SQL).fetchall()
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumn("n_tokens", m.tokens_of(F.col("text"))).drop("text")
+    got = m.mix(docs, tokens="n_tokens").select("doc_id", "source", "n_tokens", "copy", "block", "place").collect()
+    assert sorted(map(tuple, got), key=str) == sorted(want, key=str) and len(documents) < len(want)
+
+
+def test_a_plan_too_large_to_send_is_joined_by_a_shuffle(spark, monkeypatch):
+    docs = frame(spark, {"a": (300, 5), "b": (100, 5)})
+    sent = sorted(map(tuple, m.mix(docs).collect()))
+    monkeypatch.setattr(m, "BROADCAST_PLACES", 0)
+    assert sorted(map(tuple, m.mix(docs).collect())) == sent
+
+
 def test_no_python(spark):
     plan = m.mix(frame(spark, {"a": (4, 5)}))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and F is not None
