@@ -20,10 +20,12 @@ works on classes, and copies are never expanded into pairs.
    the distance; ties that meet form a coarse region: all partners of a document
    are in its coarse region.
 4. *Exact recursive join.*  A coarse region of bounded weight is joined in one
-   task by counting common shingles over its own inverted index.  A heavier one
-   is split again: by size classes, then around document pivots into Voronoi
-   cells with windows of twice the distance (documents far from every pivot form
-   a cell of their own), then into pairs of blocks, which always are small.
+   task by counting common shingles over its own inverted index, of shingles
+   that most sets have by the sets that lack them; links are counted as they are
+   found and never held.  A heavier region is split again: by size classes, then
+   around document pivots into Voronoi cells with windows of twice the distance
+   (documents far from every pivot form a cell of their own), then into pairs of
+   blocks, which always are small.
 
 The sketch only orders pivots, so its size changes the work, never the result.
 Shingles, classes and regions are told apart by 64-bit hashes.
@@ -47,7 +49,7 @@ import pandas as pd
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .. import scratch
@@ -58,11 +60,14 @@ SIMILARITY = 80
 #: The sketch has 2 ** SKETCH_BITS counters, one byte each when broadcast.
 SKETCH_BITS = 25
 _CHUNK_BITS = 17
-#: Shingles of a region that one task joins.
+#: Shingles, and sets, of a region that one task joins.
 REGION_WEIGHT = 6_000_000
+REGION_SETS = 30_000
 #: Window entries that one task gathers before it sends them on, and those of one bucket.
 ENTRIES = 4_000_000
 PIVOTS = 8
+#: Rows of ids and hashes that are sent to every executor.
+BROADCAST_ROWS = 1_000_000
 #: Parts of one sketch chunk that one task merges.
 LANE = 256
 #: Bits of the filter on ids, a fixed size; a full filter costs shuffle, never results.
@@ -129,9 +134,9 @@ def _sets_and_counts(k: int):
                 for a, b in zip(begin, np.append(begin[1:], len(slot)))
             ]
             none = pa.nulls(len(chunks), pa.int64())
-            return pa.RecordBatch.from_arrays([none, none, none, pa.array(chunks, pa.int32()), pa.array(blobs, pa.binary())], names)
+            return pa.RecordBatch.from_arrays([none, none, none, none, pa.array(chunks, pa.int32()), pa.array(blobs, pa.binary())], names)
 
-        names = ["doc_id", "n", "fp", "chunk", "counts"]
+        names = ["doc_id", "text_hash", "n", "fp", "chunk", "counts"]
         for batch in batches:
             ns, fps = [], []
             for text in batch.column("text"):
@@ -143,7 +148,7 @@ def _sets_and_counts(k: int):
                     size += len(s)
             rows = len(ns)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array(ns, pa.int64()), pa.array(fps, pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())], names
+                [batch.column("doc_id"), batch.column("text_hash"), pa.array(ns, pa.int64()), pa.array(fps, pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())], names
             )
             if size >= 2 * ENTRIES:
                 yield counts()
@@ -324,52 +329,103 @@ def _chains(similarity: int):
 
 
 def join_sets(sets: list[np.ndarray], similarity: int):
-    """For each set in turn, the positions of the others within the distance.
+    """Each position with the positions of those partners that come later in the order of size; every pair once.
 
-    Shingles of one set only are left out first, and sets that then have too
-    few shingles to reach any partner; common shingles are counted over the
-    inverted index of what is left.
+    Common shingles are counted over an inverted index.  Shingles of one set only are left out first,
+    and sets that then have too few to reach any partner.  A shingle that most sets have is indexed
+    by the sets that lack it: common ones among those are all but what either lacks, plus what both
+    lack.  A dense group of near copies, whose sets lack little, so costs little more than its size.
     """
+    if len(sets) == 2:
+        common = len(np.intersect1d(sets[0], sets[1], assume_unique=True))
+        if 100 * common >= similarity * (len(sets[0]) + len(sets[1]) - common):
+            yield 0, np.array([1])
+        return
     n = np.array([len(s) for s in sets], np.int64)
+    by_size = np.argsort(n, kind="stable")
+    n = n[by_size]
     owner = np.repeat(np.arange(len(sets)), n)
-    flat = np.concatenate(sets) if len(sets) else np.zeros(0, np.uint64)
+    flat = np.concatenate([sets[i] for i in by_size]) if len(sets) else np.zeros(0, np.uint64)
     order = np.argsort(flat, kind="stable")
     flat, owner = flat[order], owner[order]
     begin = np.flatnonzero(np.concatenate([[True], flat[1:] != flat[:-1]])) if len(flat) else np.zeros(0, np.int64)
     count = np.diff(np.append(begin, len(flat)))
     shared = np.repeat(count > 1, count)
-    postings, token = owner[shared], np.repeat(np.arange(len(count)), count)[shared]
-    left = np.bincount(postings, minlength=len(sets))
-    alive = left >= needed(n, similarity)
-    keep = alive[postings]
-    postings, token = postings[keep], token[keep]
-    first = np.searchsorted(token, token, side="left")
+    left = np.bincount(owner[shared], minlength=len(sets))
+    alive = np.flatnonzero(left >= needed(n, similarity))
+    if len(alive) < 2:
+        return
+    place = np.full(len(sets), -1)
+    place[alive] = np.arange(len(alive))
+    name, n = by_size[alive], n[alive]
+    keep = shared & (place[owner] >= 0)
+    owner, token = place[owner[keep]], np.repeat(np.arange(len(count)), count)[keep]
+
+    # postings of rare shingles, and of common ones the sets that lack them
+    m = len(alive)
+    seen = np.bincount(token, minlength=len(count))
+    frequent = 2 * seen > m
+    lacks = np.zeros(m, np.int64)
+    rare = ~frequent[token]
+    postings, tokens = [owner[rare]], [token[rare]]
+    upto = np.concatenate([[0], np.cumsum(seen)])
+    for t in np.flatnonzero(frequent).tolist():
+        absent = np.ones(m, bool)
+        absent[owner[upto[t] : upto[t + 1]]] = False
+        absent = np.flatnonzero(absent)
+        lacks[absent] += 1
+        postings.append(absent)
+        tokens.append(np.full(len(absent), t))
+    most = int(frequent.sum())
+    postings, token = np.concatenate(postings), np.concatenate(tokens)
+    if most:  # the others are sorted already
+        order = np.argsort(token, kind="stable")
+        postings, token = postings[order], token[order]
     last = np.searchsorted(token, token, side="right")
     by_set = np.argsort(postings, kind="stable")
-    bounds = np.searchsorted(postings[by_set], np.arange(len(sets) + 1))
-    for x in range(len(sets)):
-        mine = by_set[bounds[x] : bounds[x + 1]]
-        if not len(mine):
+    bounds = np.searchsorted(postings[by_set], np.arange(m + 1))
+    reach = np.searchsorted(n, 100 * n // similarity, side="right")
+    for x in range(m - 1):
+        span = int(reach[x]) - x - 1  # later sets that are not too large
+        if span < 1:
             continue
-        lo, hi = first[mine], last[mine]
-        runs = hi - lo
+        mine = by_set[bounds[x] : bounds[x + 1]]
+        common = most - lacks[x] - lacks[x + 1 : x + 1 + span]
+        runs = last[mine] - mine - 1
         ends = np.cumsum(runs)
-        gather = np.arange(ends[-1]) + np.repeat(lo - (ends - runs), runs)
-        common = np.bincount(postings[gather], minlength=len(sets))
-        fit = 100 * common >= similarity * (n[x] + n - common)
-        fit[x] = False
-        if fit.any():
-            yield x, np.flatnonzero(fit)
-
-
-def _labels(count: int, links) -> np.ndarray:
-    """Smallest position reachable from each position."""
-    label = np.arange(count)
-    for x, ys in links:
-        found = np.unique(np.append(label[ys], label[x]))
-        if len(found) > 1:
-            label[np.isin(label, found[1:])] = found[0]
-    return label
+        if len(mine) and ends[-1]:
+            gather = np.arange(ends[-1]) + np.repeat(mine + 1 - (ends - runs), runs)
+            met = postings[gather] - (x + 1)
+            common = common + np.bincount(met[met < span], minlength=span)
+        fit = np.flatnonzero((100 + similarity) * common >= similarity * (n[x] + n[x + 1 : x + 1 + span]))
+        if len(fit):
+            yield int(name[x]), name[fit + x + 1]
+
+
+class _Groups:
+    """Groups of positions; the smaller of two is moved into the larger."""
+
+    def __init__(self, count: int):
+        self.of = np.arange(count)
+        self.members: dict[int, list[np.ndarray]] = {}
+        self.size = np.ones(count, np.int64)
+
+    def join(self, positions: np.ndarray) -> None:
+        found = np.unique(self.of[positions])
+        if len(found) < 2:
+            return
+        into = int(found[self.size[found].argmax()])
+        moved = [m for g in found.tolist() if g != into for m in self.members.pop(g, [np.array([g])])]
+        for m in moved:
+            self.of[m] = into
+        self.members.setdefault(into, [np.array([into])]).extend(moved)
+        self.size[into] = self.size[found].sum()
+
+    def least(self) -> np.ndarray:
+        """The smallest position of each position's group."""
+        low = np.full(len(self.of), len(self.of))
+        np.minimum.at(low, self.of, np.arange(len(self.of)))
+        return low[self.of]
 
 
 def _join_regions(k: int, similarity: int):
@@ -383,20 +439,21 @@ def _join_regions(k: int, similarity: int):
         rows, sets = [rows[i] for i in whole], [sets[i] for i in whole]
         col = {c: np.array([r[c] for r in rows], np.int64) for c in ("fp", "mult", "size_class", "home", "block", "in_class", "in_cell", "in_a", "in_b")}
         count = np.zeros(len(rows), np.int64)
-        links = []
+        groups = _Groups(len(rows))
+        split = [c for c in ("in_class", "in_cell", "in_a") if (col[c] >= 0).any()]
         for x, ys in join_sets(sets, similarity):
-            links.append((x, ys))
+            groups.join(np.append(ys, x))
             # a pair that several parts of a split region see is counted in one of them
-            own = np.ones(len(ys), bool)
-            if rows[x]["in_class"] >= 0:
-                own &= np.maximum(col["size_class"][x], col["size_class"][ys]) == col["in_class"][x]
-            if rows[x]["in_cell"] >= 0:
-                own &= np.maximum(col["home"][x], col["home"][ys]) == col["in_cell"][x]  # the far cell, the last, if either is far
-            if rows[x]["in_a"] >= 0:
+            if "in_class" in split:
+                ys = ys[(col["in_class"][x] < 0) | (np.maximum(col["size_class"][x], col["size_class"][ys]) == col["in_class"][x])]
+            if "in_cell" in split:  # the far cell, the last, if either is far
+                ys = ys[(col["in_cell"][x] < 0) | (np.maximum(col["home"][x], col["home"][ys]) == col["in_cell"][x])]
+            if "in_a" in split:
                 low, high = np.minimum(col["block"][x], col["block"][ys]), np.maximum(col["block"][x], col["block"][ys])
-                own &= (low == col["in_a"][x]) & (high == col["in_b"][x])
-            count[x] = col["mult"][ys[own]].sum()
-        label = _labels(len(rows), links)
+                ys = ys[(col["in_a"][x] < 0) | ((low == col["in_a"][x]) & (high == col["in_b"][x]))]
+            count[x] += col["mult"][ys].sum()
+            count[ys] += col["mult"][x]
+        label = groups.least()
         return pa.RecordBatch.from_arrays([pa.array(col["fp"]), pa.array(col["fp"][label]), pa.array(count)], ["fp", "root", "links"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -470,7 +527,8 @@ _PART = "part string, fp long, n long, mult long, text string, size_class long,
 
 def _heavy(parts: DataFrame, limit: int) -> tuple[DataFrame, DataFrame | None]:
     """Parts within the limit, and the others (None if there are none) with their weight."""
-    weight = parts.groupBy("part").agg(F.sum("n").alias("weight"), F.count(F.lit(1)).alias("members")).where(F.col("weight") > limit)
+    facts = [F.sum("n").alias("weight"), F.count(F.lit(1)).alias("members"), F.min("n").alias("least_n"), F.max("n").alias("most_n")]
+    weight = parts.groupBy("part").agg(*facts).where((F.col("weight") > limit) | (F.col("members") > REGION_SETS))
     weight = scratch.materialize(weight, "heavy")
     if weight.isEmpty():
         return parts, None
@@ -478,11 +536,13 @@ def _heavy(parts: DataFrame, limit: int) -> tuple[DataFrame, DataFrame | None]:
 
 
 def _by_size(heavy: DataFrame, similarity: int) -> DataFrame:
-    """Geometric classes of size; partners are in the same class or the next."""
+    """Geometric classes of size; partners are in the same class or the next.  A part of sizes that all may be partners stays whole."""
     import math
 
     of = F.floor(F.log(F.col("n")) / F.lit(-math.log(similarity / 100)) + 1e-9).cast("long") if similarity < 100 else F.col("n")
-    twice = heavy.withColumn("size_class", of).withColumn("in_class", F.explode(F.array(F.col("size_class"), F.col("size_class") + 1)))
+    alike = 100 * F.col("least_n") >= similarity * F.col("most_n")
+    classed = heavy.withColumn("size_class", F.when(alike, F.lit(-1)).otherwise(of))
+    twice = classed.withColumn("in_class", F.explode(F.when(alike, F.array("size_class")).otherwise(F.array(F.col("size_class"), F.col("size_class") + 1))))
     return twice.withColumn("part", F.concat_ws("/", "part", F.col("in_class").cast("string"))).select(*_names())
 
 
@@ -503,7 +563,7 @@ def _voronoi(heavy: DataFrame, k: int, similarity: int) -> DataFrame:
                 centres = row.pop("pivots") or []
                 if row["part"] not in cache:
                     cache.clear()
-                    cache[row["part"]] = [shingles(p["text"], k) for p in centres]
+                    cache[row["part"]] = apart([shingles(p["text"], k) for p in centres], similarity)
                 mine = shingles(row["text"], k)
                 cells, home = cells_of(mine, cache[row["part"]], similarity)
                 for cell in cells:
@@ -514,6 +574,20 @@ def _voronoi(heavy: DataFrame, k: int, similarity: int) -> DataFrame:
     return joined.mapInArrow(run, _PART)
 
 
+def distance(a: np.ndarray, b: np.ndarray) -> float:
+    common = len(np.intersect1d(a, b, assume_unique=True))
+    return 1 - common / (len(a) + len(b) - common)
+
+
+def apart(centres: list[np.ndarray], similarity: int) -> list[np.ndarray]:
+    """Centres none of whose windows hold another: a dense group is not copied into a cell for each."""
+    kept: list[np.ndarray] = []
+    for c in centres:
+        if all(distance(c, other) > (100 - similarity) / 50 for other in kept):
+            kept.append(c)
+    return kept
+
+
 def cells_of(mine: np.ndarray, centres: list[np.ndarray], similarity: int) -> tuple[list[int], int]:
     """Cells of a set (the last is the land far from all centres) and its home.
 
@@ -523,11 +597,7 @@ def cells_of(mine: np.ndarray, centres: list[np.ndarray], similarity: int) -> tu
     far, reach = len(centres), (100 - similarity) / 100
     if not centres:
         return [far], far
-    d = []
-    for c in centres:
-        common = len(np.intersect1d(mine, c, assume_unique=True))
-        d.append(1 - common / (len(mine) + len(c) - common))
-    d = np.array(d)
+    d = np.array([distance(mine, c) for c in centres])
     least = d.min()
     hair = 1e-9
     if least >= 1:
@@ -544,7 +614,7 @@ def _arrow() -> pa.Schema:
 
 def _by_blocks(heavy: DataFrame, limit: int) -> DataFrame:
     """Every pair of blocks of a part; a block has half the limit at most, on average."""
-    blocks = F.ceil(F.col("weight") * 2 / limit).cast("long")
+    blocks = F.greatest(F.ceil(F.col("weight") * 2 / limit), F.ceil(F.col("members") * 2 / REGION_SETS)).cast("long")
     dealt = heavy.withColumn("_blocks", blocks).withColumn("block", F.pmod(F.xxhash64("fp", F.lit(11)), F.col("_blocks")))
     other = dealt.withColumn("_other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_blocks") - 1)))
     paired = other.withColumn("in_a", F.least("block", "_other")).withColumn("in_b", F.greatest("block", "_other"))
@@ -574,16 +644,24 @@ def _split(parts: DataFrame, k: int, similarity: int, limit: int) -> tuple[DataF
 # ---- the join -----------------------------------------------------------------
 
 
-def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY, region_weight: int = REGION_WEIGHT) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest id reachable by links) and n_links of every row of ``docs``."""
+def _text_hash() -> Column:
+    return F.xxhash64(F.coalesce("text", F.lit("")))
+
+
+def _labelled(docs: DataFrame, k: int, similarity: int, region_weight: int) -> DataFrame:
+    """doc_id, text_hash, n_shingles of every row; and of rows with company component_id, first_hash and n_links.
+
+    ``component_id`` and ``first_hash`` name the first row of the component: the smallest id, then the smallest hash.
+    """
     spark = docs.sparkSession
-    docs = docs.select(F.col("doc_id").cast("long"), "text")
-    counted = scratch.materialize(docs.mapInArrow(_sets_and_counts(k), "doc_id long, n long, fp long, chunk int, counts binary"), "sets")
-    rows = counted.where("chunk IS NULL").select("doc_id", F.col("n").alias("n_shingles"), "fp")
+    docs = docs.select(F.col("doc_id").cast("long"), "text", _text_hash().alias("text_hash"))
+    schema = "doc_id long, text_hash long, n long, fp long, chunk int, counts binary"
+    counted = scratch.materialize(docs.mapInArrow(_sets_and_counts(k), schema), "sets")
+    rows = counted.where("chunk IS NULL").select("doc_id", "text_hash", F.col("n").alias("n_shingles"), "fp")
     classes = rows.where("fp IS NOT NULL AND doc_id IS NOT NULL").groupBy("fp").agg(
-        F.min("doc_id").alias("least_id"), F.count(F.lit(1)).alias("mult"), F.first("n_shingles").alias("n")
+        F.min(F.struct("doc_id", "text_hash")).alias("first"), F.count(F.lit(1)).alias("mult"), F.first("n_shingles").alias("n")
     )
-    classes = scratch.materialize(classes, "classes")
+    classes = scratch.materialize(classes.select("fp", F.col("first.doc_id").alias("least_id"), F.col("first.text_hash").alias("least_hash"), "mult", "n"), "classes")
     total = int(classes.agg(F.sum("n")).first()[0] or 0)
 
     # windows and coarse regions
@@ -595,10 +673,10 @@ def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY,
     coarse = contract(edges)
 
     # texts of the members, then exact joins
-    members = coarse.join(classes, F.col("vid") == F.col("fp")).select(F.col("cid").cast("string").alias("part"), "fp", "n", "mult", "least_id")
+    members = coarse.join(classes, F.col("vid") == F.col("fp")).select(F.col("cid").cast("string").alias("part"), "fp", "n", "mult", "least_id", "least_hash")
     members = scratch.materialize(members, "members")
     likely = _may_be_member(docs, members.select("least_id"))
-    texts = likely.join(members.hint("merge"), likely.doc_id == members.least_id).select(
+    texts = likely.join(members.hint("merge"), (likely.doc_id == members.least_id) & (likely.text_hash == members.least_hash)).select(
         "part", "fp", "n", "mult", "text", *[F.lit(-1).cast("long").alias(c) for c in ("size_class", "home", "block", "in_class", "in_cell", "in_a", "in_b")]
     )
     texts = scratch.materialize(texts, "members-text")
@@ -614,23 +692,42 @@ def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY,
         across = contract(joined.where("fp <> root").select(F.col("fp").alias("src"), F.col("root").alias("dst")))
         found = found.drop("root").join(across, F.col("fp") == F.col("vid"), "left").select("fp", F.coalesce("cid", "fp").alias("root"), "links")
     known = classes.join(found, "fp", "left").where("mult > 1 OR root IS NOT NULL").select(
-        "fp", "least_id", F.coalesce("root", "fp").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("mult") - 1).alias("n_links")
+        "fp", F.struct("least_id", "least_hash").alias("own"), F.coalesce("root", "fp").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("mult") - 1).alias("n_links")
     )
     known = scratch.materialize(known, "known")
-    least = known.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    labels = scratch.materialize(known.join(least, "root").select("fp", "component_id", "n_links"), "labels")
-    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
-    links = F.when(F.col("doc_id").isNotNull(), F.coalesce("n_links", F.lit(0))).otherwise(F.lit(0)).cast("long")
-    return rows.join(labels, "fp", "left").select("doc_id", "n_shingles", own.alias("component_id"), links.alias("n_links"))
+    first = known.groupBy("root").agg(F.min("own").alias("first"))
+    labels = known.join(first, "root").select("fp", F.col("first.least_id").alias("component_id"), F.col("first.least_hash").alias("first_hash"), "n_links")
+    return rows.join(scratch.materialize(labels, "labels"), "fp", "left").select(
+        "doc_id", "text_hash", "n_shingles", *[F.when(F.col("doc_id").isNotNull(), F.col(c)).alias(c) for c in ("component_id", "first_hash", "n_links")]
+    )
+
+
+def components(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY, region_weight: int = REGION_WEIGHT) -> DataFrame:
+    """doc_id, n_shingles, component_id (smallest id reachable by links) and n_links of every row of ``docs``."""
+    found = _labelled(docs, k, similarity, region_weight)
+    return found.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
 
 
 def keep_one(docs: DataFrame, k: int = SHINGLE, similarity: int = SIMILARITY) -> DataFrame:
-    """``docs`` with one row of each component: the one of the smallest id.  Rows without an id stay."""
-    found = components(docs, k, similarity)
-    kept = found.where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    kept = scratch.materialize(kept, "kept")
-    named = docs.where("doc_id IS NOT NULL").join(kept, F.col("doc_id") == F.col("_kept")).drop("_kept").dropDuplicates(["doc_id"])
-    return named.unionByName(docs.where("doc_id IS NULL"))
+    """``docs`` with one row of each component: of the rows of the smallest id one with the smallest text hash.
+
+    Rows are told apart by id and text: where an id has several texts, each follows its own component.
+    Rows without an id or a word link with nothing and stay, every one.
+    """
+    own = docs.select("*", _text_hash().alias("_text_hash"))
+    found = _labelled(docs, k, similarity, REGION_WEIGHT).where("component_id IS NOT NULL")
+    first = (F.col("doc_id") == F.col("component_id")) & (F.col("text_hash") == F.col("first_hash"))
+    judged = found.groupBy("doc_id", "text_hash").agg(F.max(first).alias("_first"), F.count(F.lit(1)).alias("_rows"))
+    # rows that go, and rows of which all but one go
+    judged = judged.where("NOT _first OR _rows > 1").select(F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_hash"), "_first")
+    judged = scratch.materialize(judged, "judged")
+    marks = F.broadcast(judged) if judged.count() <= BROADCAST_ROWS else judged
+    joined = own.join(marks, (F.col("doc_id") == F.col("_doc")) & (F.col("_text_hash") == F.col("_hash")), "left")
+    kept = joined.where("_first IS NULL").select(*docs.columns)
+    if judged.where("_first").isEmpty():
+        return kept
+    repeated = joined.where("_first").dropDuplicates(["_doc", "_hash"])
+    return kept.unionByName(repeated.select(*docs.columns))
 
 
 ORACLE_SQL = r"""

@@ -89,6 +89,72 @@ def test_one_document_of_each_group_stays(spark):
     assert kept == sorted([(2, "A b c d e f"), (9, "other words that stand alone"), (None, "a b c d e f"), (7, None), (8, "")], key=str)
 
 
+def test_each_text_of_an_id_follows_its_own_component(spark):
+    a, b = "a b c d e f", "other words that stand alone here"
+    rows = [(3, a), (5, a), (5, b), (5, b), (6, None), (6, None), (None, b), (7, b + " x " * 0)]
+    kept = sorted((tuple(r) for r in j.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()), key=str)
+    assert kept == sorted([(3, a), (5, b), (6, None), (6, None), (None, b)], key=str)
+
+
+def test_keep_one_by_a_shuffle(spark, monkeypatch):
+    docs = spark.createDataFrame(corpus(3), "doc_id long, text string")
+    sent = sorted(map(tuple, j.keep_one(docs).collect()))
+    monkeypatch.setattr(j, "BROADCAST_ROWS", 0)
+    assert sorted(map(tuple, j.keep_one(docs).collect())) == sent and len(sent) < docs.count()
+
+
+@pytest.mark.parametrize("similarity", [50, 80, 90, 100])
+def test_region_join_against_all_pairs(similarity):
+    """Groups of near copies (whose shingles most sets have), far sets and equal sizes together."""
+    rng = np.random.default_rng(similarity)
+    for case in range(30):
+        base = [np.unique(rng.integers(0, 400, int(rng.integers(3, 40)))) for _ in range(int(rng.integers(1, 4)))]
+        sets = []
+        for _ in range(int(rng.integers(0, 60))):
+            b = base[int(rng.integers(len(base)))]
+            keep = b[rng.random(len(b)) < rng.choice([1.0, 0.95, 0.8])]
+            sets.append(np.unique(np.concatenate([keep, rng.integers(0, 400, int(rng.integers(0, 4)))])).astype(np.uint64))
+        sets = [s for s in sets if len(s)]
+        got = [(min(x, int(y)), max(x, int(y))) for x, ys in j.join_sets(sets, similarity) for y in ys]
+        want = []
+        for x in range(len(sets)):
+            for y in range(x + 1, len(sets)):
+                common = len(set(sets[x].tolist()) & set(sets[y].tolist()))
+                if 100 * common >= similarity * (len(sets[x]) + len(sets[y]) - common):
+                    want.append((x, y))
+        assert sorted(got) == want
+
+
+def test_a_dense_region_costs_little_more_than_its_links():
+    import time
+
+    rng = np.random.default_rng(1)
+    base = rng.integers(0, 1 << 62, 61)
+    sets = []
+    for k in range(4000):
+        own = base.copy()
+        own[rng.integers(0, 59) + np.arange(3)] = rng.integers(1 << 62, 1 << 63, 3)
+        sets.append(np.unique(own).astype(np.uint64))
+    began = time.process_time()
+    pairs = sum(len(ys) for _, ys in j.join_sets(sets, 80))
+    assert pairs == 4000 * 3999 // 2 and time.process_time() - began < 5
+
+
+@pytest.mark.parametrize("most", [40, 9])
+def test_regions_of_too_many_sets_are_split(spark, monkeypatch, most):
+    monkeypatch.setattr(j, "REGION_SETS", most)
+    rows = corpus(11, base=3, copies=40)
+    assert run(spark, rows, 2, 70) == brute(rows, 2, 70)
+
+
+def test_centres_of_one_dense_group_are_one():
+    rng = np.random.default_rng(4)
+    base = np.unique(rng.integers(0, 1 << 63, 100).astype(np.uint64))
+    near = [np.delete(base, k) for k in range(8)]
+    assert len(j.apart(near, 80)) == 1
+    assert len(j.apart(near + [np.unique(rng.integers(0, 1 << 63, 50).astype(np.uint64))], 80)) == 2
+
+
 def test_windows_hold_every_close_pair():
     """Two sets within the distance always share one of their windows, whatever the order."""
     rng = np.random.default_rng(1)
