@@ -12,9 +12,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def write(rows: DataFrame, column: str, path: str) -> None:
-    """One file for each partition that has rows, the rows' bytes in order, each followed by a line feed."""
-    rows.select(F.col(column).cast("string").alias("value")).write.option("compression", "none").text(path)
+def write(rows: DataFrame, column: str, path: str, rows_in_file: int = 0) -> None:
+    """Files of the rows' bytes in order, each row followed by a line feed.
+
+    A partition that has rows makes one file, or one for every ``rows_in_file`` of its rows.
+    """
+    out = rows.select(F.col(column).cast("string").alias("value")).write.option("compression", "none")
+    out.option("maxRecordsPerFile", rows_in_file).text(path)
+
+
+def ranges(spark: SparkSession, path: str):
+    """A function of (file, offset, length) that fetches a range of a file under ``path``, on the driver."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def fetch(file: str, offset: int, length: int) -> bytes:
+        stream = fs.open(jvm.org.apache.hadoop.fs.Path(at, file))
+        try:
+            stream.seek(offset)
+            return bytes(jvm.org.apache.commons.io.IOUtils.toByteArray(stream, length)) if length else b""
+        finally:
+            stream.close()
+
+    return fetch
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:

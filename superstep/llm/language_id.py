@@ -10,11 +10,13 @@ forward-backward; the language of a document is the label with the largest
 sum of marginals over all its words, and the score is its share.
 
 Training uses the labels of whole documents as the labels of their words, on a
-bounded sample: about ``SAMPLE_PER_LANGUAGE`` documents of each language,
-chosen by a hash of the id, each read up to ``SAMPLE_CHARS`` characters;
-prediction reads every text whole.  Every labelled language is a label, whatever
-their number or the length of its documents.  The fit runs on the driver on that sample, and the model (a fixed
-number of weights) is broadcast.
+bounded sample: about ``SAMPLE_PER_LANGUAGE`` documents of each language (all of
+a rarer one, and never more than three times as many in all), chosen by a hash
+of id and text, repeated rows once, each read up to ``SAMPLE_CHARS`` characters;
+the same rows give the same sample, however they are dealt.  Prediction reads
+every text whole.  Every labelled language is a label, whatever their number or
+the length of its documents.  The fit runs on the driver on that sample, and
+the model (a fixed number of weights) is broadcast.
 
 Lines are sequences; a line of more than ``CHAIN`` words is cut into chains of
 that length.  Scores of words are remembered in a bounded table, and all lines
@@ -308,11 +310,12 @@ def fit(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE) -> Model:
     sizes = labelled.groupBy("lang").count().collect()  # one row a language
     if not sizes:
         return Model([], np.zeros(((1 << BITS), 0), np.float32), np.zeros((0, 0), np.float32), {})
-    draw = F.pmod(F.xxhash64("doc_id", F.lit(101)), F.lit(1 << 30))
     below = docs.sparkSession.createDataFrame([(r["lang"], int(min(1.0, per_language / r["count"]) * (1 << 30))) for r in sizes], "lang string, below long")
-    sample = labelled.join(F.broadcast(below), "lang").where(draw < F.col("below")).select("doc_id", F.substring("text", 1, SAMPLE_CHARS).alias("text"), "lang").limit(3 * per_language * len(sizes))
-    rows = sorted(((r.doc_id is not None, r.doc_id, r.text, r.lang) for r in sample.collect()), key=str)
-    return train([(t, lang) for _, _, t, lang in rows])
+    hashed = labelled.withColumn("_text_hash", F.xxhash64("text")).withColumn("_draw", F.pmod(F.xxhash64("doc_id", "_text_hash", F.lit(101)), F.lit(1 << 30)))
+    drawn = hashed.join(F.broadcast(below), "lang").where(F.col("_draw") < F.col("below"))
+    once = drawn.groupBy("_draw", "lang", "doc_id", "_text_hash").agg(F.first(F.substring("text", 1, SAMPLE_CHARS)).alias("text"))
+    rows = once.orderBy("_draw", "lang", "doc_id", "_text_hash").limit(3 * per_language * len(sizes)).collect()
+    return train([(r.text, r.lang) for r in rows])
 
 
 _labellers: dict[int, Labeller] = {}

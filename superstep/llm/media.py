@@ -6,8 +6,10 @@ them from HTML: text between tags becomes text items, ``img``/``audio``/
 ``video``/``source`` elements become media references, and the caption of a
 ``figure`` (else the ``alt`` or ``title`` attribute) is kept on each media item
 of the figure.  ``resolve`` joins the references to the payload store on their
-digest and puts the items back in order, so that positions and captions stay
-with their payload's facts.
+digest and returns every sequence whole and in order, text items included, so
+that positions and captions stay with their payload's facts.  ``outline``
+replaces texts by their length and hash, where sequences need not carry them
+through the join's shuffle.
 
 Payloads are stored once for each row that carries them, in a Parquet column,
 as plain grey images of ``WIDTH`` samples to a line (binary PGM): a header and
@@ -16,10 +18,15 @@ computed from the bytes read back.  Only facts about payloads are shuffled,
 never payloads; one digest may be very common, and the join is left to Spark,
 which may split it.
 
-Defined results: a null text is an empty payload (one line of zero samples);
-equal texts have equal facts; an unknown or malformed reference stays in its
-sequence with null facts; repeated rows are kept; an empty table gives an
-empty result; other columns of the documents are ignored.
+``columns`` lays each document out as a page (``page_of``): its first line as a
+paragraph, a figure that refers to the payload with the number of bytes as
+caption, and every further line as a paragraph.
+
+Defined results: a null text is an empty payload (one line of zero samples) on
+a page without text; equal texts have equal facts; a text of any length is one
+payload; an unknown or malformed reference stays in its sequence with null
+facts; repeated rows and references are kept, each in its place; an empty table
+gives an empty result; other columns of the documents are ignored.
 """
 
 from __future__ import annotations
@@ -32,12 +39,14 @@ from html.parser import HTMLParser
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .. import scratch
 
 WIDTH = 64
+#: Facts of a payload.
+FACTS = {"payload_bytes": "long", "tail_crc32": "long", "media_bytes": "long", "media_sha256": "string", "feature": "string"}
 ITEM = "struct<position:int,kind:string,text:string,digest:string,caption:string>"
 _REFERENCE = re.compile(r"media:sha256/([0-9a-f]{64})")
 _MEDIA = {"img", "audio", "video", "source"}
@@ -180,44 +189,83 @@ def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for image in batch.column("image"):
             stored = image.as_py()
             payload = decode_image(stored)
-            rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-WIDTH:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(payload)))
+            rows.append((hashlib.sha256(payload).hexdigest(), len(payload), zlib.crc32(payload[-WIDTH:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(payload)))
         cols = list(zip(*rows)) or [()] * 6
-        kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-        names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-        yield pa.RecordBatch.from_arrays([batch.column("n_bytes"), *(pa.array(c, k) for c, k in zip(cols, kinds))], ["n_bytes", *names])
+        kinds = (pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["payload_sha256", *FACTS])
 
 
 def facts(stored: DataFrame) -> DataFrame:
     """One row for each digest: sizes, checksums and the feature, from the stored bytes."""
-    schema = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-    rows = stored.select("n_bytes", "image").mapInArrow(_facts, schema)
-    # a payload may be padded from texts of different length: the pair is the key
-    return rows.groupBy("payload_sha256", "n_bytes").agg(*[F.first(c).alias(c) for c in ("payload_bytes", "tail_crc32", "media_bytes", "media_sha256", "feature")])
-
-
-def figure(docs: DataFrame) -> DataFrame:
-    """HTML of each stored document: a figure that refers to its payload, with the size as caption."""
-    return docs.select(
-        "doc_id",
-        F.concat(F.lit('<figure><img src="media:sha256/'), "digest", F.lit('"><figcaption>'), F.col("n_bytes").cast("string"), F.lit("</figcaption></figure>")).alias("html"),
+    rows = stored.select("image").mapInArrow(_facts, "payload_sha256 string, " + ", ".join(f"{c} {t}" for c, t in FACTS.items()))
+    return rows.groupBy("payload_sha256").agg(*[F.first(c).alias(c) for c in FACTS])
+
+
+def digest_of(text: Column) -> Column:
+    """Digest of the text's payload, the bytes filled with zeros."""
+    size = F.octet_length(text)
+    fill = F.when(size == 0, F.lit(WIDTH)).otherwise(F.pmod(-size, F.lit(WIDTH)))
+    return F.sha2(F.concat(F.encode(text, "UTF-8"), F.unhex(F.repeat(F.lit("00"), fill))), 256)
+
+
+def page_of(text: Column) -> Column:
+    """HTML page of a text that is stored as media: first line, figure, further lines."""
+    whole = F.coalesce(text, F.lit(""))
+    escaped = F.replace(F.replace(F.replace(whole, F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;")), F.lit(">"), F.lit("&gt;"))
+    first = F.substring_index(escaped, "\n", 1)
+    rest = F.replace(F.substr(escaped, F.length(first) + 2), F.lit("\n"), F.lit("</p><p>"))
+    figure = F.concat(F.lit('<figure><img src="media:sha256/'), digest_of(whole), F.lit('"><figcaption>'), F.octet_length(whole).cast("string"), F.lit("</figcaption></figure>"))
+    return F.concat(F.lit("<p>"), first, F.lit("</p>"), figure, F.lit("<p>"), rest, F.lit("</p>"))
+
+
+def outline(sequences: DataFrame) -> DataFrame:
+    """``sequences`` whose text items have ``chars`` and ``text_hash`` instead of their text."""
+    items = F.transform(
+        "items",
+        lambda i: F.struct(
+            i["position"].alias("position"),
+            i["kind"].alias("kind"),
+            F.length(i["text"]).alias("chars"),
+            F.when(i["text"].isNotNull(), F.xxhash64(i["text"])).alias("text_hash"),
+            i["digest"].alias("digest"),
+            i["caption"].alias("caption"),
+        ),
     )
+    return sequences.withColumn("items", items)
 
 
-def resolve(sequences: DataFrame, payloads: DataFrame, key: str = "doc_id") -> DataFrame:
-    """One row for each media item of ``sequences``: key, position, caption and the payload's facts."""
-    items = sequences.select(key, F.explode("items").alias("item")).where("item.kind = 'media'")
-    refs = items.select(key, "item.position", "item.caption", F.col("item.digest").alias("payload_sha256"))
-    return refs.join(payloads, "payload_sha256", "left")
+def resolve(sequences: DataFrame, payloads: DataFrame) -> DataFrame:
+    """``sequences`` with ``payload`` in every item: the facts of the payload it refers to, null for text.
+
+    ``payloads`` has one row for each ``payload_sha256``.  The order and number of items are kept.
+    """
+    numbered = scratch.materialize(sequences.withColumn("_row", F.monotonically_increasing_id()), "sequences")
+    known = [c for c in payloads.columns if c != "payload_sha256"]
+    refs = numbered.select("_row", F.explode("items").alias("_item")).where("_item.digest IS NOT NULL")
+    refs = refs.select("_row", F.col("_item.position").alias("position"), F.col("_item.digest").alias("payload_sha256"))
+    met = refs.join(payloads, "payload_sha256").groupBy("_row").agg(
+        F.map_from_entries(F.collect_list(F.struct("position", F.struct("payload_sha256", *known).alias("payload")))).alias("_met")
+    )
+    fields = numbered.schema["items"].dataType.elementType.names
+    resolved = F.transform("items", lambda i: F.struct(*[i[f].alias(f) for f in fields], F.col("_met")[i["position"]].alias("payload")))
+    return numbered.join(met, "_row", "left").withColumn("items", resolved).drop("_row", "_met")
 
 
 def columns(docs: DataFrame) -> DataFrame:
-    """Store each text of ``docs`` as media and return the facts of every document's payload."""
+    """Store each text of ``docs`` as media and return the facts of every document's payload, through its page."""
     spark = docs.sparkSession
     path = scratch.fresh(spark, "media")
     store(docs, path)
     stored = spark.read.schema("doc_id long, digest string, n_bytes long, image binary").parquet(path)
-    sequences = parse(figure(stored.select("doc_id", "digest", "n_bytes")))
-    items = sequences.select("doc_id", F.explode("items").alias("item")).where("item.kind = 'media'")
-    refs = items.select("doc_id", "item.position", F.col("item.digest").alias("payload_sha256"), F.col("item.caption").cast("long").alias("n_bytes"))
+    pages = docs.select(F.col("doc_id").cast("long"), page_of(F.col("text")).alias("html"))
     # a table of its own, so that the join may split a payload that very many documents carry
-    return refs.join(scratch.materialize(facts(stored), "facts"), ["payload_sha256", "n_bytes"], "left")
+    resolved = resolve(outline(parse(pages)), scratch.materialize(facts(stored), "facts"))
+    items = resolved.select("doc_id", F.size("items").cast("long").alias("n_items"), F.explode("items").alias("item")).where("item.kind = 'media'")
+    return items.select(
+        "doc_id",
+        F.col("item.caption").cast("long").alias("n_bytes"),
+        "item.payload.payload_sha256",
+        *[f"item.payload.{c}" for c in FACTS],
+        F.col("item.position").alias("position"),
+        "n_items",
+    )

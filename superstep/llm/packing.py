@@ -11,6 +11,10 @@ each duplicate cluster present.  Each level of room keeps the conjunction of
 its bins' bitmaps, so a level all of whose bins conflict is passed over at
 once, and none is ever left out.
 
+A duplicate cluster is, unless the caller names a column of cluster ids (as of
+near copies, see ``jaccard_join``), the set of exact copies, white space aside;
+near copies then do not conflict.
+
 Documents are dealt to packing tasks by a hash of id, length and cluster, about
 ``TASK_ROWS`` rows to each, so a source or cluster that holds a third of all
 rows is dealt over all tasks.  Only ids, lengths, source and the cluster's
@@ -18,7 +22,8 @@ hash are shuffled.  A document longer than a bin is cut into pieces of full
 length and a rest; pieces of one document may not meet in a bin either.
 
 Defined results: a null text has length 0 and goes to a bin like others (an
-empty piece); a null source or cluster conflicts with nothing; documents of
+empty piece); a text longer than a bin fills several; a null source or cluster
+conflicts with nothing; documents of
 equal length are taken in the order of their id; repeated rows are packed each
 for itself (and never together, being copies); an empty table gives an empty
 result; other columns are ignored.
@@ -144,15 +149,20 @@ def pack(rows: pd.DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOU
     return found
 
 
-def best_fit(docs: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE, task_rows: int = TASK_ROWS) -> DataFrame:
-    """Every piece of ``docs`` (doc_id, text, source) with its task, bin, position in the bin and start."""
+def best_fit(docs: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE, task_rows: int = TASK_ROWS, clusters: str | None = None) -> DataFrame:
+    """Every piece of ``docs`` (doc_id, text, source) with its task, bin, position in the bin and start.
+
+    ``clusters`` names a column of duplicate cluster ids.
+    """
     tasks = max(1, -(-docs.count() // task_rows))
+    copies = F.xxhash64(F.col(clusters)) if clusters else cluster(F.col("text"))
+    copies = F.when(F.col(clusters).isNotNull(), copies) if clusters else copies
     slim = docs.select(
         F.col("doc_id").cast("long"),
         length(F.col("text")).alias("n_tokens"),
         F.col("source").cast("string"),
-        cluster(F.col("text")).alias("cluster"),
-        F.pmod(F.xxhash64(F.col("doc_id"), length(F.col("text")), cluster(F.col("text")), F.lit(29)), F.lit(tasks)).cast("int").alias("task"),
+        copies.alias("cluster"),
+        F.pmod(F.xxhash64(F.col("doc_id"), length(F.col("text")), copies, F.lit(29)), F.lit(tasks)).cast("int").alias("task"),
     )
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:

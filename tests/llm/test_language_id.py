@@ -1,4 +1,5 @@
 import itertools
+import math
 import zlib
 
 import numpy as np
@@ -75,3 +76,54 @@ def test_long_documents_and_many_languages_are_labels(spark):
     model = l.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
     assert model.languages == names
     assert l.Labeller(model).predict([words["zz"], words["l65"]])[0] == ["zz", "l65"]
+
+
+def brute_mass(model, text):
+    """Forward-backward in plain loops, one word and label at a time."""
+    labels = range(len(model.languages))
+    t = np.exp(model.transitions.astype(float))
+    total = np.zeros(len(model.languages))
+    for line in (text or "").split("\n"):
+        words = l.words_of(line)
+        for at in range(0, len(words), l.CHAIN):
+            psi = []
+            for w in words[at : at + l.CHAIN]:
+                f = l.features(w, model.lexicons)
+                psi.append([math.exp(sum(float(model.weights[k, y]) for k in f) / math.sqrt(len(f))) for y in labels])
+            ahead = [psi[0]]
+            for p in psi[1:]:
+                new = [sum(ahead[-1][a] * t[a, y] for a in labels) * p[y] for y in labels]
+                ahead.append([v / sum(new) for v in new])
+            behind = [[1.0] * len(labels)]
+            for p in psi[:0:-1]:
+                new = [sum(t[y, b] * p[b] * behind[0][b] for b in labels) for y in labels]
+                behind.insert(0, [v / sum(new) for v in new])
+            for a, b in zip(ahead, behind):
+                z = sum(x * y for x, y in zip(a, b))
+                total += [x * y / z for x, y in zip(a, b)]
+    return total
+
+
+def test_predictions_against_plain_loops(spark):
+    """The query's rows, every one of them against the model applied word by word."""
+    docs = spark.createDataFrame([(i, t, lang) for i, t, lang in rows(spark) if len(t) < 3000][:120], "doc_id long, text string, lang string")
+    model = l.fit(docs)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    found = l.identify(docs).collect()
+    assert len(found) == len(texts)
+    for r in found:
+        mass = brute_mass(model, texts[r.doc_id])
+        if not mass.sum():
+            assert (r.lang_pred, r.score) == (l.UNKNOWN, 0.0)
+            continue
+        assert abs(r.score - mass.max() / mass.sum()) < 1e-3
+        near = [n for n, m in zip(model.languages, mass) if m > mass.max() - 1e-3 * mass.sum()]
+        assert r.lang_pred in near
+
+
+def test_the_sample_does_not_depend_on_partitions(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    one, other = l.fit(docs.repartition(7), per_language=20), l.fit(docs.union(docs).coalesce(1), per_language=20)
+    # twice as many rows are drawn half as often, so compare a table with itself dealt otherwise
+    again = l.fit(docs.repartition(3, "lang"), per_language=20)
+    assert one.languages == again.languages == other.languages and (one.weights == again.weights).all() and one.lexicons == again.lexicons

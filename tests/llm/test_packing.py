@@ -57,3 +57,12 @@ def test_whole_documents_and_no_conflicts(spark):
         assert b["start"].tolist() == [0, *b["n_tokens"].cumsum().tolist()[:-1]]
     assert p.best_fit(docs.limit(0)).collect() == []
     assert p.report(spark.createDataFrame(packed[["task", "bin", "n_tokens"]])).first().pieces == len(packed)
+
+
+def test_a_column_of_clusters_keeps_near_copies_apart(spark):
+    rows = [(k, f"text {k}", f"s{k}", 7 if k < 6 else None) for k in range(20)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, component_id long")
+    packed = p.best_fit(docs, 1000, clusters="component_id").toPandas()
+    near = packed[packed["doc_id"] < 6]
+    assert len(packed) == 20 and near["bin"].nunique() == 6
+    assert p.best_fit(docs, 1000).toPandas()["bin"].nunique() == 1

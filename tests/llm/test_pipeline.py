@@ -67,3 +67,17 @@ def test_without_labels_documents_with_a_letter_stay(spark, sf_dir):
     rows = [(1, "the of and", None, "a", 10), (2, "123 $$ _", None, "a", 8), (3, None, None, "a", 0), (4, "\u00e9", None, "a", 1), (5, "", None, "a", 0)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     assert {r.doc_id for r in c.keep_languages(spark, docs, sf_dir).collect()} == {1, 4}
+
+
+def test_very_long_texts_repeated_ids_and_clashing_columns(spark, sf_dir):
+    long = "the of and in that with for was on as " * 30_000
+    rows = [(1, long, "en", "a", 9), (2, long + "end", "en", "a", 9), (3, "the of and that", "en", "b", 9), (3, "another text with the same id here", "en", "b", 9), (4, "the of and that", "en", "b", 9)]
+    more = ["share", "_text_hash", "kept_text", "n_lines", "lang_pred", "copy", "task", "component_id"]
+    docs = spark.createDataFrame([(*r, *["own"] * len(more)) for r in rows], "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} string" for c in more))
+    stages = dict(c.STAGES)
+    for name in ("language_id", "line_dedup", "temperature_mixing"):
+        out = stages[name](spark, docs, sf_dir)
+        assert out.columns == list(c.COLUMNS) and {(r.doc_id, r.text) for r in out.collect()} == {r[:2] for r in rows}
+    kept = {(r.doc_id, r.text) for r in stages["jaccard_join"](spark, docs, sf_dir).collect()}
+    assert len(kept) == 3 and {i for i, _ in kept} == {1, 3}
+    assert {r.doc_id for r in stages["best_fit_packing"](spark, docs, sf_dir).collect()} == {1, 2, 3, 4}
