@@ -37,12 +37,15 @@ def _initial(vertices: DataFrame) -> DataFrame:
     return vertices.select("vid", F.col("vid").alias("cid"))
 
 
-def _offers(labels: DataFrame, edges: DataFrame) -> DataFrame:
+def _least(sent: DataFrame) -> DataFrame:
     """The lowest label that each vertex is offered by its neighbours."""
-    sent = labels.join(edges.hint("merge"), labels.vid == edges.src).select("dst", "cid")
     return sent.groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("cid"))
 
 
+def _along(labels: DataFrame, edges: DataFrame) -> DataFrame:
+    return labels.join(edges, labels.vid == edges.src)
+
+
 def workset(vertices: DataFrame, edges: DataFrame, *, contract_after: int | None = ROUNDS, **options) -> LoopResult:
     """Only vertices whose label fell in the last round offer it on.
 
@@ -51,7 +54,7 @@ def workset(vertices: DataFrame, edges: DataFrame, *, contract_after: int | None
     done = propagate(
         _initial(vertices),
         "vid",
-        lambda frontier, ctx: _offers(frontier, ctx.static["edges"]),
+        lambda frontier, ctx: _least(ctx.follow("edges", frontier)),
         lambda old, new: new["cid"] < old["cid"],
         static={"edges": (edges.select("src", "dst"), ("src",))},
         **{"max_rounds": contract_after} | options,
@@ -63,7 +66,7 @@ def workset_pruned(vertices: DataFrame, edges: DataFrame, buckets: int = 16, **o
     """The same with edges on disk: each round opens only the buckets of its working set."""
     store = EdgeStore.write(edges.select("src", "dst"), buckets)
     done = propagate(
-        _initial(vertices), "vid", lambda frontier, ctx: _offers(frontier, store.touching(frontier)), lambda old, new: new["cid"] < old["cid"], **options
+        _initial(vertices), "vid", lambda frontier, ctx: _least(_along(frontier, store.touching(frontier))), lambda old, new: new["cid"] < old["cid"], **options
     )
     return done, store
 
@@ -72,9 +75,9 @@ def workset_general(vertices: DataFrame, edges: DataFrame, store: str = "rewrite
     """The same through the general operator: delta and working set are one dataset, evaluated once."""
 
     def step(ctx: Context) -> DataFrame:
-        offers = _offers(ctx.frontier, ctx.static["edges"]).withColumnRenamed("cid", "offer")
-        known = ctx.state
-        return known.join(offers, "vid").where("offer < cid").select("vid", F.col("offer").alias("cid"))
+        offers = _least(ctx.follow("edges", ctx.frontier)).withColumnRenamed("cid", "offer")
+        known = ctx.lookup(offers.select("vid"))
+        return offers.join(known.hint("merge"), "vid").where("offer < cid").select("vid", F.col("offer").alias("cid"))
 
     start = _initial(vertices)
     done = workset_iterate(start, start, ["vid"], step, store=store, static={"edges": (edges.select("src", "dst"), ("src",))}, **{"max_rounds": contract_after} | options)
@@ -85,7 +88,7 @@ def bulk(vertices: DataFrame, edges: DataFrame, *, contract_after: int | None =
     """Every vertex offers its label every round."""
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
-        offers = _offers(now, ctx.static["edges"]).select(F.col("vid").alias("_v"), F.col("cid").alias("_offer"))
+        offers = _least(ctx.follow("edges", now)).select(F.col("vid").alias("_v"), F.col("cid").alias("_offer"))
         return now.join(offers.hint("merge"), now.vid == F.col("_v"), "left").select("vid", F.least("cid", "_offer").alias("cid"), F.col("cid").alias("_was"))
 
     done = bulk_iterate(

@@ -4,7 +4,8 @@ Every round hangs the larger neighbours of each vertex on the vertex's smallest
 neighbour, then the smaller ones, until only stars are left (published work on
 components in map/reduce systems).  A round is two aggregates with partial
 pre-aggregation and two joins; rounds are cut by tables in the shared folder,
-so a lost executor costs one round at most.
+so a lost executor costs one round at most; a table that the next round has
+replaced is deleted.
 """
 
 from __future__ import annotations
@@ -34,10 +35,14 @@ def _state(edges: DataFrame) -> tuple:
 def contract(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(vid, cid) of every vertex that has an edge to another; ``cid`` is the component's smallest vertex."""
     down = edges.select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).where("src <> dst").distinct()
-    now = scratch.materialize(down, "stars")
+    spark = edges.sparkSession
+    path = scratch.fresh(spark, "stars")
+    now = scratch.materialize(down, "stars", path=path)
     before = _state(now)
     for _ in range(max_rounds):
-        now = scratch.materialize(_small_star(_large_star(now)), "stars")
+        old, path = path, scratch.fresh(spark, "stars")
+        now = scratch.materialize(_small_star(_large_star(now)), path=path)
+        scratch.delete(spark, old)
         after = _state(now)
         if after == before:
             break

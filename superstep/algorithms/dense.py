@@ -28,9 +28,9 @@ def k_core(vertices: DataFrame, edges: DataFrame, k: int, **options) -> LoopResu
     alive = start.where(F.col("deg") >= k)
 
     def step(ctx: Context):
-        removed, arcs = ctx.frontier, ctx.static["edges"]
-        loss = removed.join(arcs.hint("merge"), removed.vid == arcs.src).groupBy(F.col("dst").alias("_v")).agg(F.count(F.lit(1)).alias("_loss"))
-        hit = ctx.state.join(loss.hint("merge"), F.col("vid") == F.col("_v")).select("vid", (F.col("deg") - F.col("_loss")).cast("long").alias("deg"))
+        loss = ctx.follow("edges", ctx.frontier).groupBy(F.col("dst").alias("_v")).agg(F.count(F.lit(1)).alias("_loss"))
+        near = ctx.lookup(loss.select(F.col("_v").alias("vid")))
+        hit = near.join(loss.hint("merge"), F.col("vid") == F.col("_v")).select("vid", (F.col("deg") - F.col("_loss")).cast("long").alias("deg"))
         delta = hit.withColumn("_drop", F.col("deg") < k)
         return delta, delta.where("_drop").select("vid")
 
@@ -154,8 +154,7 @@ def label_propagation(vertices: DataFrame, edges: DataFrame, rounds: int = 5, **
     """(vid, label): each takes the most frequent label among its neighbours, the lowest of several."""
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
-        arcs = ctx.static["edges"]
-        votes = now.select(F.col("vid").alias("_f"), "label").join(arcs.hint("merge"), F.col("_f") == arcs.src).groupBy("dst", "label").agg(F.count(F.lit(1)).alias("_n"))
+        votes = ctx.follow("edges", now).groupBy("dst", "label").agg(F.count(F.lit(1)).alias("_n"))
         won = votes.groupBy(F.col("dst").alias("_v")).agg(F.max(F.struct("_n", (-F.col("label")).alias("_l"))).alias("_w")).select("_v", (-F.col("_w._l")).alias("_new"))
         return now.join(won, F.col("vid") == F.col("_v"), "left").select("vid", F.coalesce("_new", "label").alias("label"), F.col("label").alias("_was"))
 

@@ -51,9 +51,7 @@ def pagerank(
     initial = base.select("vid", F.col("p").alias("rank"), "p", "dangling")
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
-        arcs = ctx.static["links"]
-        sent = now.select(F.col("vid").alias("_from"), "rank").join(arcs.hint("merge"), F.col("_from") == arcs.src)
-        got = sent.groupBy(F.col("dst").alias("_to")).agg(F.sum(F.col("rank") * F.col("share")).alias("_in"))
+        got = ctx.follow("links", now.select("vid", "rank")).groupBy(F.col("dst").alias("_to")).agg(F.sum(F.col("rank") * F.col("share")).alias("_in"))
         joined = now.join(got.hint("merge"), F.col("vid") == F.col("_to"), "left")
         flow = F.coalesce("_in", F.lit(0.0))
         if dangling == "self":
@@ -98,15 +96,11 @@ def pagerank_workset(vertices: DataFrame, edges: DataFrame, *, damping: float =
     def step(ctx: Context):
         pending = ctx.frontier
         active = pending.where(F.abs("res") >= eps)
-        arcs = ctx.static["links"]
-        pushed = active.join(arcs.hint("merge"), active.vid == arcs.src).select(F.col("dst").alias("vid"), (damping * F.col("res") * F.col("share")).alias("res"))
+        pushed = ctx.follow("links", active).select(F.col("dst").alias("vid"), (damping * F.col("res") * F.col("share")).alias("res"))
         following = pushed.unionByName(pending.where(F.abs("res") < eps)).groupBy("vid").agg(F.sum("res").alias("res"))
-        # stop when nothing is active: an all-quiet working set is an empty one
-        loud = following.agg(F.max(F.abs("res")).alias("_loudest"))
-        following = following.join(F.broadcast(loud)).where(F.col("_loudest") >= eps).drop("_loudest")
         return active.select("vid", F.col("res").alias("rank")), following
 
-    return workset_iterate(state0, frontier0, ["vid"], step, merge="sum", static={"links": (arcs, ("src",))}, max_rounds=max_rounds, **options)
+    return workset_iterate(state0, frontier0, ["vid"], step, merge="sum", static={"links": (arcs, ("src",))}, max_rounds=max_rounds, active=F.abs("res") >= eps, **options)
 
 
 def top(ranks: DataFrame, k: int) -> DataFrame:

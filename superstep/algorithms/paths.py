@@ -47,8 +47,7 @@ def shortest_paths(
     start = sources.select("vid", F.lit(0.0).alias("dist"), *[F.lit(None).cast("long").alias(c) for c in extra]).distinct()
 
     def propose(frontier: DataFrame, ctx: Context) -> DataFrame:
-        arcs = ctx.static["edges"]
-        sent = frontier.join(arcs.hint("merge"), frontier.vid == arcs.src)
+        sent = ctx.follow("edges", frontier)
         way = sent.select(F.col("dst").alias("_to"), (F.col("dist") + F.col("w")).alias("_d"), F.col("vid").alias("_via"))
         if max_cost is not None:
             way = way.where(F.col("_d") <= max_cost)
@@ -78,8 +77,7 @@ def shortest_paths_bulk(vertices: DataFrame, edges: DataFrame, sources: DataFram
     start = vertices.join(seeds, F.col("vid") == F.col("_s"), "left").select("vid", F.when(F.col("_s").isNotNull(), 0.0).otherwise(inf).alias("dist"))
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
-        arcs = ctx.static["edges"]
-        got = now.select(F.col("vid").alias("_f"), "dist").join(arcs.hint("merge"), F.col("_f") == arcs.src).groupBy(F.col("dst").alias("_to")).agg(F.min(F.col("dist") + F.col("w")).alias("_d"))
+        got = ctx.follow("edges", now).groupBy(F.col("dst").alias("_to")).agg(F.min(F.col("dist") + F.col("w")).alias("_d"))
         return now.join(got.hint("merge"), F.col("vid") == F.col("_to"), "left").select("vid", F.least("dist", "_d").alias("dist"), F.col("dist").alias("_was"))
 
     result = bulk_iterate(

@@ -18,7 +18,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def partitions_for(size: int | None, width: int = 24, target: int = 64 << 20, least: int = 4) -> int:
+#: Bytes that one partition of a loop's state or static input should hold.
+PARTITION_BYTES = 64 << 20
+
+
+def partitions_for(size: int | None, width: int = 24, target: int = PARTITION_BYTES, least: int = 4) -> int:
     """Partitions of a loop: a fixed number for state and static inputs, from rows and bytes a row."""
     if size is None:
         return least

@@ -17,7 +17,7 @@ from collections.abc import Iterator
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 from .. import scratch
 
@@ -49,13 +49,22 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)  # one job: an eager checkpoint computes its rows while it writes them
 
 
+def cut_measured(df: DataFrame, **measures: Column) -> tuple[DataFrame, dict]:
+    """``cut`` and aggregates over the rows it writes, in the same job."""
+    seen = Observation()
+    out = cut(df.observe(seen, *[m.alias(n) for n, m in measures.items()]))
+    return out, seen.get
+
+
 def release(df: DataFrame | None) -> None:
-    """Delete the files of a cut that no later round reads."""
+    """Delete the files (and the cached copy) of a cut that no later round reads."""
     if df is None:
         return
     plan = df._jdf.queryExecution().analyzed()
     if plan.getClass().getSimpleName() != "LogicalRDD":
         return
+    if df.storageLevel.useMemory:
+        df.unpersist()
     file = plan.rdd().getCheckpointFile()
     if file.isDefined():
         scratch.delete(df.sparkSession, file.get())

@@ -29,8 +29,8 @@ class WorksetProgram:
         roots = (self.delta,) if self.delta is self.following else (self.delta, self.following)
         return analyse(*roots, **options)
 
-    def run(self, *, partitions: int = 4, store: str = "rewrite", hoist: bool = True, max_rounds: int | None = None, until: Condition | None = None, **options) -> LoopResult:
-        plan = self.plan(executors=partitions, hoist=hoist, store=store)
+    def run(self, *, partitions: int | None = None, store: str = "rewrite", hoist: bool = True, max_rounds: int | None = None, until: Condition | None = None, **options) -> LoopResult:
+        plan = self.plan(executors=partitions or 4, hoist=hoist, store=store)
         cached = {f"n{n.id}": (flow.lower(n), plan.layout.get(n.id, ())) for n in plan.cached}
         chosen = hints(plan)
 
@@ -56,8 +56,8 @@ class BulkProgram:
     def plan(self, **options) -> Plan:
         return analyse(self.following, **options)
 
-    def run(self, *, until: Condition, partitions: int = 4, hoist: bool = True, measures=None, max_rounds: int | None = None, **options) -> LoopResult:
-        plan = self.plan(executors=partitions, hoist=hoist)
+    def run(self, *, until: Condition, partitions: int | None = None, hoist: bool = True, measures=None, max_rounds: int | None = None, **options) -> LoopResult:
+        plan = self.plan(executors=partitions or 4, hoist=hoist)
         cached = {f"n{n.id}": (flow.lower(n), plan.layout.get(n.id, ())) for n in plan.cached}
         chosen = hints(plan)
 

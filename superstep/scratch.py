@@ -2,8 +2,10 @@
 
 Lineage is cut with Parquet tables in the folder that the session names in
 ``spark.checkpoint.dir``.  Unlike block-manager checkpoints these survive the
-loss of any executor.  Only where the setting is absent (a laptop, a test) is
-a temporary folder of this machine used, and the setting then filled in.
+loss of any executor.  Only where the setting is absent and the session is
+local (a laptop, a test) is a temporary folder of this machine used, and the
+setting then filled in; on a cluster its absence is an error, since executors
+would each write to a disk of their own.
 """
 
 from __future__ import annotations
@@ -20,6 +22,8 @@ def root(spark: SparkSession) -> str:
     """The shared folder of the session."""
     found = spark.sparkContext.getConf().get(_KEY) or spark.conf.get(_KEY, None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError(f"{_KEY} must name a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="superstep-")
         spark.conf.set(_KEY, found)
     return found.rstrip("/")
@@ -42,10 +46,10 @@ def delete(spark: SparkSession, path: str) -> None:
     hadoop_path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop_path, True)
 
 
-def materialize(df: DataFrame, name: str = "cut", codec: str = "zstd") -> DataFrame:
-    """Compute ``df`` once, write it to the shared folder and return a scan of it."""
+def materialize(df: DataFrame, name: str = "cut", codec: str = "zstd", path: str | None = None) -> DataFrame:
+    """Compute ``df`` once, write it to the shared folder (under ``path`` if given) and return a scan of it."""
     spark = df.sparkSession
-    path = fresh(spark, name)
+    path = path or fresh(spark, name)
     df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

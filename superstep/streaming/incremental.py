@@ -39,8 +39,7 @@ class Components:
             )
 
         def propose(frontier, ctx):
-            arcs = ctx.static["edges"]
-            return frontier.join(arcs.hint("merge"), frontier.vid == arcs.src).groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("cid"))
+            return ctx.follow("edges", frontier).groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("cid"))
 
         done = propagate(known, "vid", propose, lambda old, new: new["cid"] < old["cid"], static={"edges": (self.edges, ("src",))}, check=False)
         self.work.append(int(sum(done.log.series("consumed"))))

@@ -164,8 +164,7 @@ def run(
     values = start if start is not None else graph.vertices.select("vid", program.initial(F.col("vid")).alias("value"))
 
     def messages(speaking: DataFrame, ctx: Context) -> DataFrame:
-        edges = ctx.static["arcs"]
-        sent = speaking.where(program.speaks(F.col("value"))).join(edges.hint("merge"), F.col("vid") == edges.src)
+        sent = ctx.follow("arcs", speaking.where(program.speaks(F.col("value"))))
         said = sent.select(F.col("dst").alias("_to"), program.send(F.col("value"), F.col("w"), F.col("dst")).alias("_m"))
         return said.groupBy(F.col("_to").alias("vid")).agg(program.combine(F.col("_m")).alias("value"))
 

@@ -107,7 +107,8 @@ def test_layers_fold_and_lookup(spark):
         s = SolutionSet(kv(spark, [(k, 0) for k in range(100)]), ["k"], 4, "layers")
         for n in range(9):
             s.apply(kv(spark, [(n, n + 1)]))
-        assert s.folds == 1 and len(s._layers) == 1
+        # layers are merged among themselves at five and at nine entries; the base is not written again
+        assert s.folds == 0 and len(s._layers) == 1 and s.written == 9 + 5 + 9
         assert {r.k: r.v for r in s.lookup(kv(spark, [(8, 0), (3, 0), (50, 0)])).collect()} == {8: 9, 3: 4, 50: 0}
 
 
@@ -176,11 +177,195 @@ def test_one_exchange_a_round_and_none_on_edges(spark):
     with driver.scope(spark, 4):
         state = driver.cut(driver.place(v.select("vid", F.col("vid").alias("cid"), F.lit(0).alias("rnd")), 4, "vid"))
         arcs = driver.cut(driver.place(e, 4, "src"))
-        offers = cc._offers(state.where("rnd = 0"), arcs).select(F.col("vid").alias("_k"), F.col("cid").alias("_c"))
+        hot = state.where("rnd = 0")
+        offers = cc._least(hot.join(arcs.hint("merge"), hot.vid == arcs.src)).select(F.col("vid").alias("_k"), F.col("cid").alias("_c"))
         plan = state.join(offers.hint("merge"), F.col("vid") == F.col("_k"), "left")._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and "Scan ExistingRDD" in plan
 
 
+def labels_of(done):
+    return {r.vid: r.cid for r in done.df.collect()}
+
+
+def test_cold_state_is_not_written(spark):
+    """Rows written in a round grow with its delta, not with the state."""
+    v, e = undirected(spark, [(k, k + 1) for k in range(7)], range(400))
+    want = {**{k: k for k in range(400)}, **dict.fromkeys(range(8), 0)}
+    whole, cold = cc.workset(v, e, store="rewrite"), cc.workset(v, e, store="layers")
+    assert labels_of(whole) == labels_of(cold) == want
+    assert whole.log.series("changes") == cold.log.series("changes") == [7, 6, 5, 4, 3, 2, 1, 0]
+    assert whole.log.series("written") == [400] * 8
+    assert cold.log.series("written") == [7, 6, 5, 4, 3 + 7, 2, 1, 0]  # with the fifth layer the five become one of seven entries
+
+
+def test_layers_insert_and_are_cut_short(spark):
+    _, e = undirected(spark, [(k, k + 1) for k in range(12)] + [(0, 6)])
+    source = spark.createDataFrame([(0,)], "vid long")
+    for store in ("rewrite", "layers"):
+        done = paths.shortest_paths(e, source, store=store, parents=True)
+        assert {r.vid: (r.dist, r.parent) for r in done.df.collect()} == {
+            0: (0, None), 1: (1, 0), 2: (2, 1), 3: (3, 2), 4: (3, 5), 5: (2, 6), 6: (1, 0), 7: (2, 6), 8: (3, 7), 9: (4, 8), 10: (5, 9), 11: (6, 10), 12: (7, 11),
+        }
+        near = paths.shortest_paths(e, source, store=store, max_hops=2)
+        assert {r.vid: r.dist for r in near.df.collect()} == {0: 0, 1: 1, 6: 1, 2: 2, 5: 2, 7: 2}
+    v = spark.createDataFrame([(k,) for k in range(13)], "vid long")
+    short = [sorted(map(tuple, cc.workset(v, e, store=s, contract_after=None, max_rounds=3).df.select("vid", "cid", "hot").collect())) for s in ("rewrite", "layers")]
+    assert short[0] == short[1] and any(r[2] for r in short[0]) and not all(r[2] for r in short[0])
+
+
+def folders(spark):
+    import os
+    from urllib.parse import urlparse
+
+    root = urlparse(spark.sparkContext._jsc.sc().getCheckpointDir().get()).path
+    return {os.path.join(root, f) for f in os.listdir(root) if os.path.isdir(os.path.join(root, f))}
+
+
+@pytest.mark.parametrize("loop", ["rewrite", "layers", "general", "general layers", "bulk", "paths"])
+def test_nothing_but_the_result_is_left(spark, loop):
+    v, e = undirected(spark, [(k, k + 1) for k in range(9)], range(60))
+    driver.release(driver.cut(v))
+    before = folders(spark)
+    run = {
+        "rewrite": lambda: cc.workset(v, e, store="rewrite"),
+        "layers": lambda: cc.workset(v, e, store="layers"),
+        "general": lambda: cc.workset_general(v, e),
+        "general layers": lambda: cc.workset_general(v, e, "layers"),
+        "bulk": lambda: cc.bulk(v, e),
+        "paths": lambda: paths.shortest_paths(e, v.where("vid = 0"), store="layers"),
+    }[loop]
+    done = run()
+    assert len(folders(spark) - before) == 1
+    assert done.df.count() == (10 if loop == "paths" else 60)
+
+
+def test_a_failing_step_leaves_nothing(spark):
+    before = folders(spark), {t.name for t in spark.catalog.listTables()}
+
+    def step(ctx):
+        if ctx.round == 2:
+            raise RuntimeError("stop")
+        return ctx.frontier.select("k", (F.col("v") + 1).alias("v"))
+
+    for store in ("layers", "bucketed"):
+        with pytest.raises(RuntimeError):
+            workset_iterate(kv(spark, [(k, 0) for k in range(9)]), kv(spark, [(1, 0)]), ["k"], step, store=store)
+    assert {t.name for t in spark.catalog.listTables()} == before[1]
+
+
+def test_partitions_follow_from_the_size(spark, monkeypatch):
+    from superstep import catalog
+    from superstep.iterate import static
+
+    v, e = undirected(spark, [(k, k + 1) for k in range(400)])
+    assert static.prepare(v, {"edges": (e, ("src",))}, None).partitions == 4
+    monkeypatch.setattr(static, "partitions_for", lambda rows, width: catalog.partitions_for(rows, width, target=2048))
+    ready = static.prepare(v, {"edges": (e, ("src",))}, None)
+    assert ready.partitions == -(-800 * 24 // 2048) and static.prepare(v, {"edges": (e, ("src",))}, 3).partitions == 3
+    seen = []
+
+    def propose(frontier, ctx):
+        seen.append((ctx.static["edges"].rdd.getNumPartitions(), ctx.state.rdd.getNumPartitions()))
+        return cc._least(ctx.follow("edges", frontier))
+
+    done = propagate(v.selectExpr("vid", "vid AS cid"), "vid", propose, lambda old, new: new["cid"] < old["cid"], static={"edges": (e, ("src",))}, max_rounds=2)
+    assert set(seen) == {(ready.partitions, ready.partitions)} and done.rounds == 2
+    assert spark.conf.get("spark.sql.adaptive.enabled") == "true"
+
+
+def test_inputs_that_take_a_shuffle_are_computed_with_adaptive_execution(spark):
+    from superstep.iterate import static
+
+    _, e = undirected(spark, [(k, k + 1) for k in range(40)])
+    ready, rows = static.sized(e.distinct())
+    assert rows == 80 and "Scan parquet" in ready._jdf.queryExecution().executedPlan().toString()
+    assert static.sized(e)[0] is e
+
+
+def test_hubs_are_spread(spark):
+    """Arcs of a key with too many are dealt evenly, and found all the same."""
+    from superstep.iterate import static
+
+    pairs = [(0, k) for k in range(1, 200)] + [(300, 1), (300, 301)]
+    v, e = undirected(spark, pairs)
+    with driver.scope(spark, 4):
+        fixed = static.hoist(e, 4, "src", rows=len(pairs) * 2, hub_rows=50)
+        assert [r[0] for r in fixed.hubs.collect()] == [0] and fixed.spread.count() == 199 and fixed.rest.count() == 203
+        assert max(fixed.spread.groupBy(F.spark_partition_id()).count().toPandas()["count"]) < 60
+        frontier = spark.createDataFrame([(0, 7), (1, 8)], "vid long, cid long")
+        plan = fixed.follow(frontier, "vid")
+        assert sorted((r.cid, r.dst) for r in plan.collect()) == sorted([(7, k) for k in range(1, 200)] + [(8, 0), (8, 300)])
+        fixed.release()
+    plain, spread = cc.workset(v, e), cc.workset(v, e, hub_rows=50)
+    assert set(labels_of(spread).values()) == {0} and spread.log.series("changes") == plain.log.series("changes")
+
+
+def test_lookup_reads_just_the_wanted_entries(spark):
+    seen = []
+
+    def step(ctx):
+        near = ctx.lookup(ctx.frontier.select("k"))
+        seen.append(sorted(tuple(r) for r in near.collect()))
+        return near.where("v < 3").select("k", (F.col("v") + 1).alias("v"))
+
+    for store in ("rewrite", "layers"):
+        seen.clear()
+        done = workset_iterate(kv(spark, [(k, 0) for k in range(50)]), kv(spark, [(1, 0), (2, 0), (99, 0)]), ["k"], step, store=store)
+        assert seen == [[(1, n), (2, n)] for n in range(4)] and {r.k: r.v for r in done.df.where("v > 0").collect()} == {1: 3, 2: 3}
+
+
+def test_a_lookup_has_no_exchange_of_the_state(spark):
+    with driver.scope(spark, 4):
+        s = SolutionSet(kv(spark, [(k, 0) for k in range(100)]), ["k"], 4, "layers")
+        for n in range(3):
+            s.apply(kv(spark, [(n, 1)]))
+        wanted = driver.cut(driver.place(kv(spark, [(1, 0)]), 4, "k"))
+        plan = s.lookup(wanted)._jdf.queryExecution().executedPlan().toString()
+        whole = s.df._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Exchange" not in whole
+
+
+def test_general_and_bulk_loops_resume(spark, tmp_path):
+    from superstep.iterate.resume import resume_tables
+
+    v, e = undirected(spark, [(k, k + 1) for k in range(7)])
+
+    def step(ctx):
+        offers = cc._least(ctx.follow("edges", ctx.frontier)).withColumnRenamed("cid", "offer")
+        return ctx.state.join(offers, "vid").where("offer < cid").select("vid", F.col("offer").alias("cid"))
+
+    start, static = v.selectExpr("vid", "vid AS cid"), {"edges": (e, ("src",))}
+    for store in ("rewrite", "layers"):
+        path = f"file://{tmp_path}/{store}"
+        workset_iterate(start, start, ["vid"], step, store=store, static=static, max_rounds=3, checkpoint_to=path)
+        kept, number = resume_tables(spark, path)
+        assert number == 3
+        done = workset_iterate(kept["state"], kept["frontier"], ["vid"], step, store=store, static=static, first_round=number)
+        assert done.log.series("changes") == [4, 3, 2, 1, 0] and {r.cid for r in done.df.collect()} == {0}
+    halve = lambda df, ctx: df.select("k", (F.col("v") / 2).cast("long").alias("v"))
+    bulk_iterate(kv(spark, [(1, 64)]), halve, until=Rounds(2), checkpoint_to=f"file://{tmp_path}/bulk")
+    kept, number = resume(spark, f"file://{tmp_path}/bulk")
+    done = bulk_iterate(kept, halve, until=Rounds(2), first_round=number)
+    assert [r.number for r in done.log.rounds] == [3, 4] and done.df.first().v == 4
+
+
+def test_one_job_a_round(spark):
+    v, e = undirected(spark, [(k, k + 1) for k in range(7)], range(400))
+    tracker = spark.sparkContext.statusTracker()
+    for store in ("rewrite", "layers"):
+        jobs = []
+
+        def propose(frontier, ctx):
+            jobs.append(len(tracker.getJobIdsForGroup("one-job")))
+            return cc._least(ctx.follow("edges", frontier))
+
+        spark.sparkContext.setJobGroup("one-job", store)
+        propagate(v.selectExpr("vid", "vid AS cid"), "vid", propose, lambda old, new: new["cid"] < old["cid"], static={"edges": (e, ("src",))}, store=store)
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+        steps = [b - a for a, b in zip(jobs, jobs[1:])]
+        assert steps.count(1) >= len(steps) - 3, steps  # a fold or a merge of layers is a job of its own
+
+
 def test_cut_is_reliable(spark):
     df = driver.cut(spark.range(10).toDF("k"))
     assert df._jdf.queryExecution().analyzed().rdd().getCheckpointFile().isDefined()
