@@ -57,14 +57,16 @@ from ..algorithms.contract import contract
 
 SHINGLE = 5
 SIMILARITY = 80
-#: The sketch has 2 ** SKETCH_BITS counters, one byte each when broadcast.
+#: The sketch counts shingles in 2 ** SLOT_BITS slots.  When broadcast it has a bit for each slot (whether it was
+#: counted twice) and a byte of rarity for each of 2 ** SKETCH_BITS groups of slots: 64 MB at any size of the input.
+SLOT_BITS = 28
 SKETCH_BITS = 25
-_CHUNK_BITS = 17
+_CHUNK_BITS = 20
 #: Shingles, and sets, of a region that one task joins.
 REGION_WEIGHT = 6_000_000
 REGION_SETS = 30_000
 #: Window entries that one task gathers before it sends them on, and those of one bucket.
-ENTRIES = 4_000_000
+ENTRIES = 2_000_000
 PIVOTS = 8
 #: Rows of ids and hashes that are sent to every executor.
 BROADCAST_ROWS = 1_000_000
@@ -144,13 +146,13 @@ def _sets_and_counts(k: int):
                 ns.append(len(s))
                 fps.append(fingerprint(s) if len(s) else None)
                 if len(s):
-                    held.append((s >> np.uint64(64 - SKETCH_BITS)).astype(np.uint32))
+                    held.append((s >> np.uint64(64 - SLOT_BITS)).astype(np.uint32))
                     size += len(s)
             rows = len(ns)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("text_hash"), pa.array(ns, pa.int64()), pa.array(fps, pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())], names
             )
-            if size >= 2 * ENTRIES:
+            if size >= 4 * ENTRIES:
                 yield counts()
                 held, size = [], 0
         if held:
@@ -181,45 +183,58 @@ def _partial(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
 
 
 def _levels(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-    level = np.floor(8 * np.log2(1.0 + _merge(rows))).astype(np.uint8)
-    return pd.DataFrame({"chunk": [key[0]], "levels": [zstandard.ZstdCompressor(level=1).compress(level.tobytes())]})
+    total, pack = _merge(rows), zstandard.ZstdCompressor(level=1)
+    grouped = total.reshape(-1, 1 << (SLOT_BITS - SKETCH_BITS)).sum(axis=1)
+    level = np.floor(8 * np.log2(1.0 + grouped)).astype(np.uint8)
+    return pd.DataFrame({"chunk": [key[0]], "levels": [pack.compress(level.tobytes())], "shared": [pack.compress(np.packbits(total > 1).tobytes())]})
 
 
-def _sketch(counted: DataFrame) -> np.ndarray:
-    """Level (about eight times the logarithm) of each counter; a fixed number of bytes."""
+def _sketch(counted: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Level (about eight times the logarithm) of each group of slots, and a bit for each slot that was counted twice."""
     parts = counted.where("chunk IS NOT NULL").select("chunk", "counts")
     tall = parts.groupBy("chunk").count().agg(F.max("count")).first()[0] or 0
     lanes = -(-int(tall) // LANE) or 1
     salted = parts.withColumn("lane", F.pmod(F.xxhash64("counts"), F.lit(lanes)).cast("int"))
     merged = salted.groupBy("chunk", "lane").applyInPandas(_partial, "chunk int, counts binary") if lanes > 1 else parts
-    rows = merged.groupBy("chunk").applyInPandas(_levels, "chunk int, levels binary").collect()
-    out = np.zeros(1 << SKETCH_BITS, np.uint8)
-    for r in rows:
-        level = np.frombuffer(zstandard.ZstdDecompressor().decompress(bytes(r.levels)), np.uint8)
-        out[r.chunk << _CHUNK_BITS : (r.chunk + 1) << _CHUNK_BITS] = level
-    return out
+    rows = merged.groupBy("chunk").applyInPandas(_levels, "chunk int, levels binary, shared binary")
+    levels, shared = np.zeros(1 << SKETCH_BITS, np.uint8), np.zeros(1 << (SLOT_BITS - 3), np.uint8)
+    for r in rows.toLocalIterator():  # a fixed number of chunks, one partition of them at a time
+        for blob, out in ((r.levels, levels), (r.shared, shared)):
+            part = np.frombuffer(zstandard.ZstdDecompressor().decompress(bytes(blob)), np.uint8)
+            out[r.chunk * len(part) : (r.chunk + 1) * len(part)] = part
+    return levels, shared
 
 
 # ---- windows and coarse regions -------------------------------------------
 
 
-def pivots_of(found: np.ndarray, levels: np.ndarray, similarity: int) -> tuple[np.ndarray, np.ndarray]:
+def pivots_of(found: np.ndarray, levels: np.ndarray, similarity: int, shared: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """The regions a set is replicated to, in the order of the pivots, and whether each is in its inner window.
 
-    A region's number is the level and 40 bits of the shingle's hash: a collision only adds company.
+    A region's number is the level and 40 bits of the shingle's hash: a collision only adds company.  Shingles
+    whose slot was counted once, by the bits of ``shared``, need no region.
     """
     level = levels[(found >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]
     order = level.astype(np.uint64) << np.uint64(56) | found >> np.uint64(8)
     w = window(len(found), similarity)
-    first = np.sort(np.partition(order, w - 1)[:w] if w < len(order) else order)
+    at = np.argpartition(order, w - 1)[:w] if w < len(order) else np.arange(len(order))
+    at = at[np.argsort(order[at])]
+    first = order[at]
     inner = np.arange(len(first)) < inner_window(len(found), similarity)
-    several = first >> np.uint64(56) > _ONCE
+    if shared is None:
+        several = first >> np.uint64(56) > _ONCE
+    else:
+        slot = found[at] >> np.uint64(64 - SLOT_BITS)
+        several = (shared[(slot >> np.uint64(3)).astype(np.int64)] >> (7 - (slot & np.uint64(7)).astype(np.uint8))) & 1 == 1
     return first[several] >> np.uint64(16), inner[several]
 
 
-def _windows(k: int, similarity: int, buckets: int, levels):
+def _windows(k: int, similarity: int, buckets: int, sketch_of):
+    """Window entries by bucket: regions as gaps; owners and sizes once for each blob, entries as numbers into them."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sketch = np.frombuffer(levels.value, np.uint8)
+        raw = np.frombuffer(sketch_of.value, np.uint8)
+        levels, shared = raw[: 1 << SKETCH_BITS], raw[1 << SKETCH_BITS :]
         regions, inners, owners, sizes, count = [], [], [], [], 0
         seen: set[int] = set()
         pack = zstandard.ZstdCompressor(level=1)
@@ -227,22 +242,19 @@ def _windows(k: int, similarity: int, buckets: int, levels):
         def send() -> pa.RecordBatch:
             region = np.concatenate(regions)
             reps = np.array([len(r) for r in regions])
-            owner = np.repeat(np.array(owners, np.int64), reps)
-            size = np.repeat(np.array(sizes, np.uint32), reps) << np.uint32(1) | np.concatenate(inners)
-            bucket = ((region * _MIX) >> np.uint64(40)) % np.uint64(buckets)
+            entry = np.repeat(np.arange(len(owners), dtype=np.uint32), reps) << np.uint32(1) | np.concatenate(inners)
+            bucket = (((region * _MIX) >> np.uint64(40)) % np.uint64(buckets)).astype(np.int32)
             order = np.lexsort((region, bucket))
-            region, owner, size, bucket = region[order], owner[order], size[order], bucket[order]
+            region, entry, bucket = region[order], entry[order], bucket[order]
             names, begin = np.unique(bucket, return_index=True)
-            spans = list(zip(begin, np.append(begin[1:], len(bucket))))
-            return pa.RecordBatch.from_arrays(
-                [
-                    pa.array(names.astype(np.int32)),
-                    pa.array([pack.compress(np.diff(region[a:b], prepend=np.uint64(0)).tobytes()) for a, b in spans], pa.binary()),
-                    pa.array([owner[a:b].tobytes() for a, b in spans], pa.binary()),
-                    pa.array([size[a:b].tobytes() for a, b in spans], pa.binary()),
-                ],
-                ["bucket", "regions", "owners", "sizes"],
-            )
+            owner, size = np.array(owners, np.int64), np.array(sizes, np.uint32)
+            rows = []
+            for a, b in zip(begin.tolist(), [*begin.tolist()[1:], len(bucket)]):
+                mine, number = np.unique(entry[a:b] >> np.uint32(1), return_inverse=True)
+                numbered = number.astype(np.uint32) << np.uint32(1) | entry[a:b] & np.uint32(1)
+                rows.append((np.diff(region[a:b], prepend=np.uint64(0)), numbered, owner[mine], size[mine]))
+            blobs = [pa.array([pack.compress(r[k].tobytes()) for r in rows], pa.binary()) for k in range(4)]
+            return pa.RecordBatch.from_arrays([pa.array(names), *blobs], ["bucket", "regions", "entries", "owners", "sizes"])
 
         for batch in batches:
             for text in batch.column("text"):
@@ -253,7 +265,7 @@ def _windows(k: int, similarity: int, buckets: int, levels):
                 if fp in seen:  # a copy within this task
                     continue
                 seen.add(fp)
-                first, inner = pivots_of(s, sketch, similarity)
+                first, inner = pivots_of(s, levels, similarity, shared)
                 if len(first):
                     regions.append(first)
                     inners.append(inner)
@@ -304,11 +316,13 @@ def _chains(similarity: int):
     """
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        unpack = zstandard.ZstdDecompressor()
-        region = np.concatenate([np.cumsum(np.frombuffer(unpack.decompress(r), np.uint64), dtype=np.uint64) for r in rows["regions"]])
-        owner = np.frombuffer(b"".join(rows["owners"]), np.int64)
-        packed = np.frombuffer(b"".join(rows["sizes"]), np.uint32)
-        size, inner = (packed >> 1).astype(np.int64), (packed & 1).astype(bool)
+        unpack = zstandard.ZstdDecompressor().decompress
+        of = lambda name, kind: [np.frombuffer(unpack(r), kind) for r in rows[name]]
+        region = np.concatenate([np.cumsum(r, dtype=np.uint64) for r in of("regions", np.uint64)])
+        entries = of("entries", np.uint32)
+        owner = np.concatenate([o[e >> np.uint32(1)] for o, e in zip(of("owners", np.int64), entries)])
+        size = np.concatenate([n[e >> np.uint32(1)] for n, e in zip(of("sizes", np.uint32), entries)]).astype(np.int64)
+        inner = np.concatenate(entries) & np.uint32(1) == 1
         order = np.lexsort((owner, ~inner, size, region))
         region, owner, size, inner = region[order], owner[order], size[order], inner[order]
         before = np.maximum.accumulate(np.where(inner, np.arange(len(inner)), -1))
@@ -665,10 +679,10 @@ def _labelled(docs: DataFrame, k: int, similarity: int, region_weight: int) -> D
     total = int(classes.agg(F.sum("n")).first()[0] or 0)
 
     # windows and coarse regions
-    levels = spark.sparkContext.broadcast(_sketch(counted).tobytes())
-    buckets = max(1, -(-total * (100 - similarity) // 100 // (ENTRIES // 2)), spark.sparkContext.defaultParallelism)
+    sketch = spark.sparkContext.broadcast(b"".join(part.tobytes() for part in _sketch(counted)))
+    buckets = max(1, -(-total * (100 - similarity) // 100 // ENTRIES), spark.sparkContext.defaultParallelism)
     named = docs.where("doc_id IS NOT NULL").select("text")
-    sent = named.mapInArrow(_windows(k, similarity, buckets, levels), "bucket int, regions binary, owners binary, sizes binary")
+    sent = named.mapInArrow(_windows(k, similarity, buckets, sketch), "bucket int, regions binary, entries binary, owners binary, sizes binary")
     edges = sent.groupBy("bucket").applyInPandas(_chains(similarity), "src long, dst long")
     coarse = contract(edges)
 
