@@ -37,6 +37,10 @@ class Node:
     data: DataFrame | None = None
     rows: float | None = None  # estimate, if the user or a run gave one
     factor: float = 1.0  # output rows for each input row (or pair)
+    optional: bool = False  # whether a match keeps left records without a partner
+    rebuild: Callable[..., "Node"] | None = None  # makes the node anew over other inputs
+    parts: tuple = ()  # of a match: key pair, emitted columns, condition
+    single: bool = False  # one record
     id: int = field(default_factory=lambda: next(_ids))
 
     # --- building ---------------------------------------------------------
@@ -49,7 +53,7 @@ class Node:
             out = df.where(where) if where is not None else df
             return out.select(*columns)
 
-        return Node("map", name, names, (self,), lower, preserves=kept, detail=f"{'flat ' if explode else ''}project {', '.join(names)}" + (f" where {_show(where)}" if where is not None else ""), factor=factor)
+        return Node("map", name, names, (self,), lower, preserves=kept, single=self.single and not explode, rebuild=lambda i: i.map(columns, where=where, explode=explode, name=name, factor=factor), detail=f"{'flat ' if explode else ''}project {', '.join(names)}" + (f" where {_show(where)}" if where is not None else ""), factor=factor)
 
     def map_opaque(self, fn: Callable, schema: str, *, preserves: Sequence[str] = (), name: str = "map") -> "Node":
         """Record-wise Python on pandas batches."""
@@ -61,10 +65,12 @@ class Node:
         by = tuple(by)
 
         def lower(df: DataFrame) -> DataFrame:
-            placed = df if combine else df.repartition(*by)
+            placed = df if combine or not by else df.repartition(*by)
             return placed.groupBy(*by).agg(*[a.alias(n) for n, a in aggregates.items()])
 
-        return Node("reduce", name, by + tuple(aggregates), (self,), lower, (by,), tuple((b, b) for b in by), f"by {', '.join(by)}: {', '.join(aggregates)}" + ("" if combine else " (no combiner)"), unique=by, factor=factor)
+        node = Node("reduce", name, by + tuple(aggregates), (self,), lower, (by,), tuple((b, b) for b in by), f"by {', '.join(by) or 'nothing'}: {', '.join(aggregates)}" + ("" if combine else " (no combiner)"), unique=by, factor=factor, single=not by)
+        node.rebuild = lambda i: i.reduce(by, combine, name, factor, **aggregates)
+        return node
 
     def reduce_opaque(self, by: Sequence[str], fn: Callable[[pd.DataFrame], pd.DataFrame], schema: str, *, preserves: Sequence[str] = (), name: str = "reduce") -> "Node":
         names = tuple(p.strip().split(" ")[0] for p in schema.split(","))
@@ -81,7 +87,7 @@ class Node:
             best = df.groupBy(*by).agg(F.min(F.struct(*first)).alias("_best"))
             return best.select(*by, *[F.col(f"_best.{c}").alias(c) for c in rest])
 
-        return Node("reduce", name, by + tuple(rest), (self,), lower, (by,), tuple((b, b) for b in by), f"by {', '.join(by)}: least {column}", unique=by, factor=0.5)
+        return Node("reduce", name, by + tuple(rest), (self,), lower, (by,), tuple((b, b) for b in by), f"by {', '.join(by)}: least {column}", unique=by, factor=0.5, rebuild=lambda i: i.min_by(by, column, name))
 
     def keyed(self, *key: str) -> "Node":
         """Declare that the columns identify a record."""
@@ -123,9 +129,9 @@ def state(df: DataFrame, key: Sequence[str], rows: float | None = None) -> Node:
     return Node("state", "state", tuple(df.columns), data=df, unique=tuple(key), rows=rows, detail="solution set")
 
 
-def frontier(df: DataFrame, rows: float | None = None, name: str = "frontier") -> Node:
-    """Marks where a loop's working set (or a bulk loop's partial solution) enters."""
-    return Node("frontier", name, tuple(df.columns), data=df, rows=rows, detail="working set")
+def frontier(df: DataFrame, rows: float | None = None, name: str = "frontier", single: bool = False) -> Node:
+    """Marks where a loop's working set (or a bulk loop's partial solution) enters; ``single`` says that it is one record."""
+    return Node("frontier", name, tuple(df.columns), data=df, rows=1.0 if single else rows, detail="partial solution" if single else "working set", single=single)
 
 
 def _sides(left: DataFrame, right: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -137,16 +143,56 @@ def _sided(columns, left: Node, right: Node) -> tuple[tuple[tuple[str, str], ...
     return kept, names
 
 
-def match(left: Node, right: Node, on: tuple[str, str], emit: Sequence[Column], *, when: Column | None = None, name: str = "match", factor: float = 1.0) -> Node:
-    """Pairs of equal key.  ``emit`` and ``when`` read columns as ``l_<name>`` and ``r_<name>``; ``when`` makes the result optional."""
+def match(left: Node, right: Node, on: tuple[str, str], emit: Sequence[Column], *, when: Column | None = None, optional: bool = False, name: str = "match", factor: float = 1.0) -> Node:
+    """Pairs of equal key.  ``emit`` and ``when`` read columns as ``l_<name>`` and ``r_<name>``; ``when`` makes the result optional.
+
+    ``optional`` keeps left records without a partner, whose right columns are null.
+    """
 
     def lower(a: DataFrame, b: DataFrame, hint: str | None = None) -> DataFrame:
         a, b = _sides(a, b)
-        joined = a.join(b.hint(hint) if hint else b, F.col(f"l_{on[0]}") == F.col(f"r_{on[1]}"))
+        a = F.broadcast(a) if hint == "broadcast left" else a
+        b = b.hint(hint) if hint and hint != "broadcast left" else b
+        joined = a.join(b, F.col(f"l_{on[0]}") == F.col(f"r_{on[1]}"), "left" if optional else "inner")
         return (joined.where(when) if when is not None else joined).select(*emit)
 
     kept, names = _sided(emit, left, right)
-    return Node("match", name, names, (left, right), lower, ((on[0],), (on[1],)), kept, f"{left.name}.{on[0]} = {right.name}.{on[1]}" + (f" when {_show(when)}" if when is not None else ""), factor=factor)
+    detail = f"{left.name}.{on[0]} = {right.name}.{on[1]}" + (" or alone" if optional else "") + (f" when {_show(when)}" if when is not None else "")
+    node = Node("match", name, names, (left, right), lower, ((on[0],), (on[1],)), kept, detail, factor=factor, optional=optional)
+    node.rebuild = lambda l, r: match(l, r, on, emit, when=when, optional=optional, name=name, factor=factor)  # noqa: E741
+    node.parts = (on, tuple(emit), when)
+    return node
+
+
+def chained(first: Node, static: Node, last: Node, fixed: Node) -> Node:
+    """``last``, a match of (``first``, ``static``) on a column that ``first`` passes on from its own static side, with both static sides in one.
+
+    ``fixed`` is the match of those two (see ``static_pair``); records meet it once.
+    """
+    (on1, emit1, when1), (on2, emit2, when2) = first.parts, last.parts
+    moving, known = first.inputs
+
+    def lower(w: DataFrame, both: DataFrame, hint: str | None = None) -> DataFrame:
+        w = w.select(*[F.col(c).alias(f"l_{c}") for c in moving.columns])
+        a = [F.col(f"a_{c}").alias(f"r_{c}") for c in known.columns]
+        b = [F.col(f"b_{c}") for c in static.columns]
+        w = F.broadcast(w) if hint == "broadcast left" else w
+        right = both.select(*a, *b)
+        joined = w.join(right.hint(hint) if hint and hint != "broadcast left" else right, F.col(f"l_{on1[0]}") == F.col(f"r_{on1[1]}"))
+        one = (joined.where(when1) if when1 is not None else joined).select(*emit1, *[F.col(f"b_{c}").alias(f"_b_{c}") for c in static.columns])
+        sided = one.select(*[F.col(c).alias(f"l_{c}") for c in first.columns], *[F.col(f"_b_{c}").alias(f"r_{c}") for c in static.columns])
+        return (sided.where(when2) if when2 is not None else sided).select(*emit2)
+
+    # columns that come from the moving side through both functions
+    carried = {name: source for source, name in first.preserves if source.startswith("l_")}
+    kept = tuple((carried[source[2:]], name) for source, name in last.preserves if source.startswith("l_") and source[2:] in carried)
+    return Node("match", f"{first.name}, {last.name}", last.columns, (moving, fixed), lower, ((on1[0],), (f"a_{on1[1]}",)), kept, f"{moving.name}.{on1[0]} = ({fixed.detail}).{on1[1]}", factor=first.factor * last.factor)
+
+
+def static_pair(known: Node, static: Node, on: tuple[str, str]) -> Node:
+    """Every column of two static inputs matched on a key, as ``a_<name>`` and ``b_<name>``."""
+    emit = [F.col(f"l_{c}").alias(f"a_{c}") for c in known.columns] + [F.col(f"r_{c}").alias(f"b_{c}") for c in static.columns]
+    return match(known, static, on, emit, name=f"{known.name} with {static.name}")
 
 
 def cogroup(left: Node, right: Node, on: tuple[str, str], left_aggregates: dict[str, Column], right_aggregates: dict[str, Column], *, name: str = "cogroup") -> Node:
@@ -166,17 +212,17 @@ def cogroup_opaque(left: Node, right: Node, on: tuple[str, str], fn: Callable, s
 
 
 def cross(left: Node, right: Node, emit: Sequence[Column], *, when: Column | None = None, name: str = "cross", limit_rows: int = 100_000) -> Node:
-    """All pairs with a small side, whose size is checked when the plan is lowered."""
+    """All pairs with a small right side, which is sent to every task; its size is checked when the plan is lowered, unless it is one record."""
 
     def lower(a: DataFrame, b: DataFrame) -> DataFrame:
-        if b.limit(limit_rows + 1).count() > limit_rows:
+        if not right.single and b.limit(limit_rows + 1).count() > limit_rows:
             raise ValueError(f"the right side of a cross has more than {limit_rows} rows")
         a, b = _sides(a, b)
         joined = a.join(F.broadcast(b))
         return (joined.where(when) if when is not None else joined).select(*emit)
 
     kept, names = _sided(emit, left, right)
-    return Node("cross", name, names, (left, right), lower, preserves=kept, detail=f"{left.name} x {right.name}")
+    return Node("cross", name, names, (left, right), lower, preserves=kept, detail=f"{left.name} x {right.name}", single=left.single and right.single)
 
 
 def union(*parts: Node, name: str = "union") -> Node:

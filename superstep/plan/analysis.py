@@ -9,6 +9,10 @@
   cheapest of its alternatives under the estimates.
 * *Cost*: bytes over the network and to disk; a loop costs its static part once
   and its dynamic part for every expected round.
+* *Estimates* start from the rows and widths of what enters: counted (``measure``),
+  known to the caller, or, of a working set, seen in the round before.
+* *Re-association*: a moving input that meets two static ones in turn meets their
+  match instead, where that costs less; the match is then an invariant.
 """
 
 from __future__ import annotations
@@ -17,9 +21,11 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..flow.operators import Node
+from ..flow.operators import Node, chained, static_pair
 
 BYTES_PER_COLUMN = 8
+#: Rows of an input that nothing is known about.
+UNKNOWN_ROWS = 1000.0
 BROADCAST_BYTES = 10 << 20
 DISK_WEIGHT = 0.5  # of a byte over the network
 
@@ -50,6 +56,7 @@ class Choice:
     net: float = 0.0
     disk: float = 0.0
     alternatives: dict[str, float] = field(default_factory=dict)
+    exact: bool = False  # whether the rows are counted, not guessed
 
 
 @dataclass
@@ -151,7 +158,9 @@ def _side(node: Node, k: int, key: tuple[str, ...]) -> tuple[str, ...]:
     return tuple(f"{'lr'[k]}_{c}" for c in key)
 
 
-def analyse(*roots: Node, executors: int = 4, hoist: bool = True, copartition: bool = True, broadcast_bytes: int = BROADCAST_BYTES, store: str = "rewrite") -> Plan:
+def analyse(*roots: Node, executors: int = 4, hoist: bool = True, copartition: bool = True, broadcast_bytes: int = BROADCAST_BYTES, store: str = "rewrite", rows_of: dict[int, float] | None = None) -> Plan:
+    """``rows_of`` (node id to rows) overrides estimates, as with a working set's size in the last round."""
+    given = rows_of or {}
     dynamic = dynamic_nodes(roots)
     cut = invariant_cut(roots) if hoist else []
     wanted: dict[int, tuple[str, ...]] = {}
@@ -163,21 +172,23 @@ def analyse(*roots: Node, executors: int = 4, hoist: bool = True, copartition: b
     edges: list[Edge] = []
     for n in topological(roots):
         ins = [chosen[i.id] for i in n.inputs]
-        if n.rows is not None:
-            rows = n.rows
+        if n.id in given or n.rows is not None:
+            rows = given.get(n.id, n.rows)
         elif n.op in ("source", "state", "frontier"):
-            rows = 1000.0
+            rows = UNKNOWN_ROWS
         elif n.op == "match":
             unique = [i.unique == k for i, k in zip(n.inputs, n.keys)]
             rows = n.factor * (ins[0].rows if unique[1] else ins[1].rows if unique[0] else max(c.rows for c in ins) * 2)
-            rows = min(rows, *[c.rows for c, u in zip(ins[::-1], unique) if u]) if any(unique) else rows
+            rows = min(rows, *[c.rows for c, u in zip(ins[::-1], unique) if u]) if any(unique) and not n.optional else rows
         elif n.op == "cross":
             rows = n.factor * ins[0].rows * ins[1].rows
         elif n.op == "union":
             rows = sum(c.rows for c in ins)
+        elif n.single:
+            rows = 1.0
         else:
             rows = n.factor * ins[0].rows if ins else 0.0
-        choice = Choice(n, n.id not in dynamic, n.op, rows, Properties())
+        choice = Choice(n, n.id not in dynamic, n.op, rows, Properties(), exact=n.single or (n.op in ("source", "state", "frontier") and (n.id in given or n.rows is not None)))
         if n.op == "state":
             choice.properties = Properties(n.unique, n.unique) if copartition else Properties()
             choice.strategy = f"index({store})" if copartition else "scan"
@@ -189,7 +200,9 @@ def analyse(*roots: Node, executors: int = 4, hoist: bool = True, copartition: b
             parts = []
             for i, key, c in zip(n.inputs, n.keys, ins):
                 size = c.rows * BYTES_PER_COLUMN * len(i.columns)
-                if c.properties.partitioned and set(c.properties.partitioned) <= set(key):
+                if not key and c.node.single:
+                    edges.append(Edge(i, n, "forward", ""))
+                elif c.properties.partitioned and set(c.properties.partitioned) <= set(key):
                     edges.append(Edge(i, n, "forward", "" if c.properties.ordered[: len(key)] == key else f"sort({','.join(key)})"))
                 else:
                     combined = size * (0.5 if not n.opaque and "no combiner" not in n.detail else 1.0)
@@ -200,7 +213,7 @@ def analyse(*roots: Node, executors: int = 4, hoist: bool = True, copartition: b
             keep = Properties(n.keys[0], ())
             choice.properties = _through(n, keep)
         elif n.op == "cross":
-            small = min(ins, key=lambda c: c.rows)
+            small = ins[1]  # the side that is sent, as the operator says
             for i, c in zip(n.inputs, ins):
                 size = c.rows * BYTES_PER_COLUMN * len(i.columns)
                 edges.append(Edge(i, n, "broadcast" if c is small else "forward", "", size * executors if c is small else 0.0))
@@ -231,7 +244,8 @@ def _plan_match(n: Node, ins: list[Choice], choice: Choice, edges: list[Edge], e
     sorting = sum(s for s, o in zip(sizes, sorted_) if not o)
     costs = {"merge join": partition + DISK_WEIGHT * sorting, "hash join": partition + DISK_WEIGHT * min(sizes)}
     for k, side in enumerate(("left", "right")):
-        if sizes[k] <= broadcast_bytes:
+        # only what was counted is sent to every task; the left side of an optional match cannot be
+        if sizes[k] <= broadcast_bytes and ins[k].exact and not (n.optional and k == 0):
             costs[f"broadcast {side}"] = sizes[k] * executors
     choice.alternatives = costs
     best = min(costs, key=lambda name: (costs[name], name != "merge join"))
@@ -259,9 +273,52 @@ def _plan_match(n: Node, ins: list[Choice], choice: Choice, edges: list[Edge], e
                 break
 
 
-HINTS = {"merge join": "merge", "hash join": "shuffle_hash", "broadcast right": "broadcast"}
+HINTS = {"merge join": "merge", "hash join": "shuffle_hash", "broadcast right": "broadcast", "broadcast left": "broadcast left"}
 
 
 def hints(plan: Plan) -> dict[int, str]:
     """Join hints that make Spark follow the plan's choices."""
     return {c.node.id: HINTS[c.strategy] for c in plan.nodes if c.node.op == "match" and c.strategy in HINTS}
+
+
+def measure(*roots: Node) -> None:
+    """Count what enters, where nobody said how many rows it has."""
+    for n in topological(roots):
+        if n.op in ("source", "state", "frontier") and n.rows is None and n.data is not None:
+            n.rows = float(n.data.count())
+
+
+def _replaced(root: Node, old: Node, new: Node, done: dict[int, Node]) -> Node:
+    """``root`` with ``old`` replaced; nodes that do not read it stay the same."""
+    if root is old:
+        return new
+    if root.id not in done:
+        inputs = tuple(_replaced(i, old, new, done) for i in root.inputs)
+        if all(a is b for a, b in zip(inputs, root.inputs)) or root.rebuild is None:
+            done[root.id] = root
+        else:
+            done[root.id] = root.rebuild(*inputs)
+            done[root.id].unique = root.unique
+    return done[root.id]
+
+
+def reassociate(roots: tuple[Node, ...], rounds: float = 10, **options) -> tuple[Node, ...]:
+    """The roots with chains of static matches pushed out of the loop where the whole then costs less."""
+    for last in topological(roots):
+        first = last.inputs[0] if last.op == "match" and last.inputs else None
+        if first is None or first.op != "match" or first.optional or last.optional or not first.parts or not last.parts:
+            continue
+        dynamic = dynamic_nodes(roots)
+        known, static = first.inputs[1], last.inputs[1]
+        if first.inputs[0].id not in dynamic or known.id in dynamic or static.id in dynamic:
+            continue
+        origin = dict((name, source) for source, name in first.preserves).get(last.parts[0][0], "")
+        readers = [n for n in topological(roots) if first in n.inputs]
+        if not origin.startswith("r_") or readers != [last]:
+            continue
+        joined = static_pair(known, static, (origin[2:], last.parts[0][1]))
+        done: dict[int, Node] = {}
+        new = tuple(_replaced(r, last, chained(first, static, last, joined), done) for r in roots)
+        if analyse(*new, **options).total_cost(rounds) < analyse(*roots, **options).total_cost(rounds):
+            return reassociate(new, rounds, **options)
+    return roots

@@ -17,6 +17,8 @@ from ..iterate.bulk import Context, bulk_iterate
 from ..iterate.convergence import Condition, Rounds
 from ..iterate.driver import LoopResult
 from ..iterate.workset import propagate
+from ..flow import operators as flow
+from ..plan.program import BulkProgram, Program, WorksetProgram
 
 
 class VertexProgram:
@@ -40,6 +42,14 @@ class VertexProgram:
         """The new value.  A vertex whose value stays the same falls silent."""
         raise NotImplementedError
 
+    def aggregates(self) -> dict[str, Column]:
+        """Aggregates over all vertices (``vid``, ``value`` and their attributes), taken at the end of each round."""
+        return {}
+
+    def apply_with(self, value: Column, message: Column, totals: dict[str, Column]) -> Column:
+        """``apply`` of a program that reads the aggregates of the round before."""
+        return self.apply(value, message)
+
     def speaks(self, value: Column) -> Column:
         """Whether an active vertex sends messages."""
         return F.lit(True)
@@ -112,6 +122,17 @@ class RankProgram(VertexProgram):
         return (1 - self.damping) / self.n + self.damping * F.coalesce(message, F.lit(0.0))
 
 
+@dataclass
+class SpreadRank(RankProgram):
+    """PageRank in which vertices without arcs (attribute ``dangling``) spread their rank over all: an aggregate carries it."""
+
+    def aggregates(self):
+        return {"lost": F.sum(F.when(F.col("dangling"), F.col("value")).otherwise(0.0))}
+
+    def apply_with(self, value, message, totals):
+        return self.apply(value, message) + self.damping * totals["lost"] / self.n
+
+
 @dataclass
 class Threshold(VertexProgram):
     """k-core: value = remaining degree; a vertex that falls below k speaks once, and lowers its neighbours."""
@@ -149,19 +170,56 @@ def arcs_of(edges: DataFrame, direction: str) -> DataFrame:
     raise ValueError("direction is out, in or both")
 
 
+def _values(graph: Graph, program: VertexProgram, start: DataFrame | None) -> DataFrame:
+    return start if start is not None else graph.vertices.select("vid", program.initial(F.col("vid")).alias("value"))
+
+
+def dataflow(graph: Graph, program: VertexProgram, *, start: DataFrame | None = None, direction: str = "out") -> Program:
+    """The program as a graph of operators: what it is analysed and shown as, and one way to run it."""
+    values = _values(graph, program, start).select("vid", "value")
+    arcs = flow.source(arcs_of(graph.edges, direction), "arcs")
+    speaking = flow.frontier(values, name="values" if program.every_round else "active")
+    who = speaking.keyed("vid") if program.every_round else speaking
+    said = flow.match(
+        who.map([F.col("vid"), F.col("value")], where=program.speaks(F.col("value")), name="speakers"),
+        arcs, ("vid", "src"), [F.col("r_dst").alias("vid"), program.send(F.col("l_value"), F.col("r_w"), F.col("r_dst")).alias("m")], name="messages",
+    )
+    heard = said.reduce(["vid"], name="combined", value=program.combine(F.col("m")))
+    if program.every_round:
+        new = flow.match(who, heard, ("vid", "vid"), [F.col("l_vid").alias("vid"), program.apply(F.col("l_value"), F.col("r_value")).alias("value"), F.col("l_value").alias("_was")], optional=True, name="new values")
+        return BulkProgram(who, new, ("vid",), {"l1": F.sum(F.abs(F.col("value") - F.col("_was")))})
+    known = flow.state(values, ["vid"])
+    delta = flow.match(
+        heard, known, ("vid", "vid"), [F.col("l_vid").alias("vid"), F.coalesce(program.apply(F.col("r_value"), F.col("l_value")), F.col("l_value")).alias("value")],
+        when=program.wakes(F.col("r_value"), F.col("l_value")), optional=program.insert, name="changed", factor=0.5,
+    )
+    return WorksetProgram(known, speaking, delta, delta, ("vid",))
+
+
 def run(
     graph: Graph,
     program: VertexProgram,
     *,
     start: DataFrame | None = None,
     direction: str = "out",
+    attributes: DataFrame | None = None,
     max_rounds: int | None = None,
     until: Condition | None = None,
+    through: str = "propagate",
     **options,
 ) -> LoopResult:
-    """(vid, value) when all vertices are silent.  ``start`` (vid, value) replaces the initial values."""
+    """(vid, value) when all vertices are silent.  ``start`` (vid, value) replaces the initial values.
+
+    ``through="dataflow"`` runs the program's operator graph (see ``dataflow``); the other way fuses
+    state and working set, and has the same result.  ``attributes`` (vid, ...) are constants of the
+    vertices that aggregates may read; aggregates are for programs in which all vertices speak.
+    """
+    if through == "dataflow":
+        shown = dataflow(graph, program, start=start, direction=direction)
+        more = {"until": until or Rounds(20)} if program.every_round else {"until": until}
+        return shown.run(max_rounds=max_rounds, **more, **options)
     arcs = arcs_of(graph.edges, direction)
-    values = start if start is not None else graph.vertices.select("vid", program.initial(F.col("vid")).alias("value"))
+    values = _values(graph, program, start)
 
     def messages(speaking: DataFrame, ctx: Context) -> DataFrame:
         sent = ctx.follow("arcs", speaking.where(program.speaks(F.col("value"))))
@@ -169,18 +227,31 @@ def run(
         return said.groupBy(F.col("_to").alias("vid")).agg(program.combine(F.col("_m")).alias("value"))
 
     static = {"arcs": (arcs, ("src",))}
+    totals = program.aggregates()
     if program.every_round:
+        extra = []
+        if attributes is not None:
+            extra = [c for c in attributes.columns if c != "vid"]
+            values = values.join(attributes.select("vid", *extra), "vid", "left")
+        first = {}
+        if totals:
+            row = values.agg(*[c.alias(n) for n, c in totals.items()]).first()
+            first = {n: float(row[n] or 0) for n in totals}
 
         def step(now: DataFrame, ctx: Context) -> DataFrame:
-            heard = messages(now, ctx).select(F.col("vid").alias("_v"), F.col("value").alias("_m"))
-            return now.join(heard.hint("merge"), F.col("vid") == F.col("_v"), "left").select(
-                "vid", program.apply(F.col("value"), F.col("_m")).alias("value"), F.col("value").alias("_was")
-            )
+            heard = messages(now.select("vid", "value"), ctx).select(F.col("vid").alias("_v"), F.col("value").alias("_m"))
+            known = {n: F.lit(ctx.last.get(f"total {n}", first[n])) for n in totals}
+            new = program.apply_with(F.col("value"), F.col("_m"), known)
+            return now.join(heard.hint("merge"), F.col("vid") == F.col("_v"), "left").select("vid", new.alias("value"), *extra, F.col("value").alias("_was"))
 
-        return bulk_iterate(
+        done = bulk_iterate(
             values, step, until=until or Rounds(20), max_rounds=max_rounds, key=("vid",), static=static,
-            measures={"l1": F.sum(F.abs(F.col("value") - F.col("_was")))}, **options,
+            measures={"l1": F.sum(F.abs(F.col("value") - F.col("_was"))), **{f"total {n}": c for n, c in totals.items()}}, **options,
         )
+        done.df = done.df.select("vid", "value")
+        return done
+    if totals:
+        raise ValueError("aggregates are for programs in which all vertices speak each round")
     return propagate(
         values, "vid", messages,
         lambda old, new: program.wakes(old["value"], new["value"]),

@@ -86,6 +86,152 @@ def test_preserved_columns_keep_the_partitioning(spark):
     assert [e.ship for e in analyse(again).edges if e.target is again] == ["forward"]
 
 
+def as_dict(done, key, value):
+    return {r[key]: r[value] for r in done.df.collect()}
+
+
+def test_every_program_is_shown_and_runs(spark):
+    from superstep.algorithms import descent, factorize, paths
+    from superstep.algorithms import dense
+    from superstep.plan import program as pg
+
+    v, e = undirected(spark, [(k, k + 1) for k in range(7)] + [(0, 2), (1, 3), (20, 21)], [*range(8), 20, 21])
+    source = spark.createDataFrame([(0,)], "vid long")
+    way = pg.paths_program(e, source)
+    assert as_dict(way.run(), "vid", "dist") == as_dict(paths.shortest_paths(e, source), "vid", "dist")
+    assert as_dict(way.run(store="layers"), "vid", "dist") == as_dict(paths.shortest_paths(e, source), "vid", "dist")
+    core = pg.core_program(v, e, 2)
+    assert as_dict(core.run(), "vid", "deg") == as_dict(dense.k_core(v, e, 2), "vid", "deg") == {0: 2, 1: 3, 2: 3, 3: 2}
+    line = spark.createDataFrame([([1.0, x], 2 * x + 1) for x in (0.0, 0.25, 0.5, 0.75, 1.0)], "x array<double>, y double").withColumn("id", F.monotonically_increasing_id())
+    fit = pg.descent_program(line, 2, 0.5)
+    done, own = fit.run(until=Rounds(5)), descent.gradient_descent(line, lr=0.5, until=Rounds(5))
+    assert [round(w, 9) for w in done.df.first().w] == [round(w, 9) for w in own.weights]
+    assert [round(x, 9) for x in done.log.series("error")] == [round(x, 9) for x in own.log.series("error")]
+    cells = spark.createDataFrame([(u, i, 0.1 * u + 0.2 * i + 0.3) for u in range(4) for i in range(3) if u != i], "u long, i long, y double")
+    mf = pg.factor_program(cells, 2, 0.3, 0.01)
+    done, own = mf.run(until=Rounds(3)), factorize.factorize(cells, 2, lr=0.3, reg=0.01, until=Rounds(3))
+    got = {r.key: [round(x, 9) for x in r.f] for r in done.df.collect()}
+    want = {2 * r.id: [round(x, 9) for x in r.f] for r in own.rows.collect()} | {2 * r.id + 1: [round(x, 9) for x in r.f] for r in own.cols.collect()}
+    assert got == want and [round(x, 9) for x in done.log.series("rmse")] == [round(x, 9) for x in own.log.series("rmse")]
+    for program, cached in ((way, "edges"), (core, "edges"), (fit, "feature rows"), (mf, "ratings")):
+        text = program.plan().text()
+        assert f"cached: {cached}" in text and "cost of 10 rounds" in text
+        assert program.plan().nodes_frame(spark).count() > 4
+
+
+def test_vertex_programs_are_dataflows(spark):
+    from superstep.graph.build import Graph
+    from superstep.vertex import program as vx
+
+    v, e = undirected(spark, [(k, k + 1) for k in range(7)])
+    g = Graph(v, e.withColumn("w", F.lit(0.5)))
+    low = vx.run(g, vx.MinLabel(), through="dataflow")
+    assert as_dict(low, "vid", "value") == as_dict(vx.run(g, vx.MinLabel()), "vid", "value") == dict.fromkeys(range(8), 0)
+    text = vx.dataflow(g, vx.MinLabel()).plan(broadcast_bytes=0).text()
+    assert "messages" in text and "combined" in text and "cached: arcs" in text and "merge join" in text
+    start = spark.createDataFrame([(3, 0.0)], "vid long, value double")
+    far = vx.run(g, vx.Distance(), start=start, through="dataflow")
+    assert as_dict(far, "vid", "value") == as_dict(vx.run(g, vx.Distance(), start=start), "vid", "value")
+    rank = vx.run(g, vx.RankProgram(8), until=Rounds(4), through="dataflow")
+    other = as_dict(vx.run(g, vx.RankProgram(8), until=Rounds(4)), "vid", "value")
+    assert {k: round(x, 12) for k, x in as_dict(rank, "vid", "value").items()} == {k: round(x, 12) for k, x in other.items()}
+
+
+def test_directions_of_messages(spark):
+    from superstep.graph.build import Graph
+    from superstep.vertex import program as vx
+
+    arcs = spark.createDataFrame([(0, 1), (1, 2), (5, 2)], "src long, dst long")
+    v = spark.createDataFrame([(k,) for k in (0, 1, 2, 5)], "vid long")
+    want = {"out": {0: 0, 1: 0, 2: 0, 5: 5}, "in": {0: 0, 1: 1, 2: 2, 5: 2}, "both": {0: 0, 1: 0, 2: 0, 5: 0}}
+    for direction, labels in want.items():
+        assert as_dict(vx.run(Graph(v, arcs), vx.MinLabel(), direction=direction), "vid", "value") == labels
+
+
+def test_aggregates_of_vertex_programs(spark):
+    from superstep.algorithms import pagerank as pr
+    from superstep.graph.build import Graph
+    from superstep.vertex import program as vx
+
+    v = spark.createDataFrame([(0,), (1,), (2,)], "vid long")
+    e = spark.createDataFrame([(0, 1), (1, 0), (1, 2)], "src long, dst long")
+    g = Graph(v, pr.links(e).withColumnRenamed("share", "w"))
+    flags = v.withColumn("dangling", F.col("vid") == 2)
+    got = as_dict(vx.run(g, vx.SpreadRank(3), attributes=flags, until=Rounds(6)), "vid", "value")
+    want = as_dict(pr.pagerank(v, e, until=Rounds(6)), "vid", "rank")
+    assert {k: round(x, 12) for k, x in got.items()} == {k: round(x, 12) for k, x in want.items()} and abs(sum(got.values()) - 1) < 1e-12
+
+
+def test_estimates_are_counted_and_flip_the_choice(spark):
+    v, e = path(spark)
+    program = components_program(v, e)
+    plan = program.plan()
+    assert {c.node.name: c.rows for c in plan.nodes if c.node.op in ("source", "state", "frontier")} == {"edges": 14, "state": 8, "frontier": 8}
+    of = lambda p: next(c.strategy for c in p.nodes if c.node.name == "offers")
+    # placed edges are met where they lie; edges that lie anywhere stay there while the working set is small enough to be sent
+    many = components_program(v, e, rows=(1e6, 1e7))
+    at = lambda rows, **o: of(many.plan(rows_of={many.frontier.id: rows}, **o))
+    assert at(10.0) == at(1e6) == "merge join"
+    assert at(10.0, hoist=False) == "broadcast left" and at(1e9, hoist=False) == "merge join"
+
+
+def test_strategies_follow_the_working_set(spark):
+    v, e = undirected(spark, [(0, k) for k in range(1, 40)])
+    program = components_program(v, e, rows=(40, 60))
+    done = program.run(hoist=False)
+    assert as_dict(done, "vid", "cid") == dict.fromkeys(range(40), 0)
+    assert [s["offers"] for s in program.strategies] == ["merge join", "merge join"]
+    lone = components_program(*undirected(spark, [(k, k + 1) for k in range(30)]), rows=(31, 60))
+    done = lone.run(hoist=False)
+    assert as_dict(done, "vid", "cid") == dict.fromkeys(range(31), 0)
+    assert lone.strategies[0]["offers"] == "merge join" and lone.strategies[-1]["offers"] == "broadcast left"
+
+
+def test_nothing_that_is_guessed_is_sent_to_every_task(spark):
+    v, e = path(spark)
+    a, b = flow.source(e, "edges", 10.0), flow.source(v, "vertices", 10.0)
+    guessed = a.reduce(["dst"], n=F.count(F.lit(1)))
+    joined = flow.match(b, guessed, ("vid", "dst"), [F.col("l_vid").alias("vid")])
+    assert "broadcast right" not in analyse(joined).of(joined).alternatives and "broadcast left" in analyse(joined).of(joined).alternatives
+
+
+def test_chains_of_static_matches_leave_the_loop(spark):
+    from superstep.plan.program import WorksetProgram
+
+    v, e = path(spark)
+    names = v.select("vid", (F.col("vid") * 10).alias("bonus"))
+    start = v.select("vid", F.col("vid").alias("cid"))
+    known, w = flow.state(start, ["vid"]), flow.frontier(start)
+    arcs, extra = flow.source(e, "edges"), flow.source(names, "names").keyed("vid")
+    offers = flow.match(w, arcs, ("vid", "src"), [F.col("r_dst").alias("vid"), F.col("l_cid").alias("cid")], name="offers")
+    rich = flow.match(offers, extra, ("vid", "vid"), [F.col("l_vid").alias("vid"), F.least(F.col("l_cid"), F.col("r_bonus")).alias("cid")], name="with names")
+    least = rich.min_by(["vid"], "cid")
+    delta = flow.match(least, known, ("vid", "vid"), [F.col("l_vid").alias("vid"), F.col("l_cid").alias("cid")], when=F.col("l_cid") < F.col("r_cid"))
+    program = WorksetProgram(known, w, delta, delta, ("vid",))
+    better = program.optimized()
+    assert [n.name for n in program.plan().cached] == ["edges", "names"] and [n.name for n in better.plan().cached] == ["edges with names"]
+    assert better.plan().total_cost() < program.plan().total_cost()
+    assert as_dict(better.run(), "vid", "cid") == as_dict(program.run(), "vid", "cid")
+
+
+def test_opaque_programs_keep_large_ids(spark):
+    from superstep.graph.build import Graph
+    from superstep.vertex.pandas_program import PandasVertexProgram
+    from superstep.vertex.pandas_program import run as run_pandas
+
+    class Low(PandasVertexProgram):
+        value_type = "long"
+
+        def compute(self, vid, value, messages):
+            low = min(messages)
+            return low if value is None or low < value else None
+
+    big = (1 << 53) + 1
+    v, e = undirected(spark, [(big, big + 2), (big + 2, big + 4)])
+    done = run_pandas(Graph(v, e), Low(), v.select("vid", F.col("vid").alias("value")))
+    assert as_dict(done, "vid", "value") == dict.fromkeys((big, big + 2, big + 4), big)
+
+
 def test_monitor(spark):
     v, e = path(spark)
     heat = metrics.Heatmap("vid", 4)
