@@ -76,7 +76,7 @@ def pagerank(
     return result
 
 
-def pagerank_workset(vertices: DataFrame, edges: DataFrame, *, damping: float = DAMPING, eps: float = 1e-9, dangling: str = "drop", max_rounds: int = 500, **options) -> LoopResult:
+def pagerank_workset(vertices: DataFrame, edges: DataFrame, *, damping: float = DAMPING, eps: float = 1e-9, dangling: str = "drop", max_rounds: int | None = None, **options) -> LoopResult:
     """Residual form: a vertex absorbs its residual when that is at least ``eps`` and pushes its share on.
 
     Working set (vid, res) and state (vid, rank) differ.  Residuals below ``eps`` wait in the working

@@ -58,3 +58,13 @@ def spark_linear_regression(rows: DataFrame) -> list[float]:
     data = rows.select(array_to_vector(F.slice("x", 2, 1_000)).alias("features"), F.col("y").alias("label"))
     model = LinearRegression(solver="normal").fit(data)
     return [float(model.intercept), *map(float, model.coefficients)]
+
+
+def spark_logistic_regression(rows: DataFrame) -> list[float]:
+    """Weights of Spark's own logistic regression on rows whose first feature is the constant 1."""
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.functions import array_to_vector
+
+    data = rows.select(array_to_vector(F.slice("x", 2, 1_000)).alias("features"), F.col("y").alias("label"))
+    model = LogisticRegression(maxIter=200, tol=1e-10).fit(data)
+    return [float(model.intercept), *map(float, model.coefficients)]

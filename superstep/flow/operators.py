@@ -138,6 +138,14 @@ def _sides(left: DataFrame, right: DataFrame) -> tuple[DataFrame, DataFrame]:
     return left.select(*[F.col(c).alias(f"l_{c}") for c in left.columns]), right.select(*[F.col(c).alias(f"r_{c}") for c in right.columns])
 
 
+def _hinted(left: DataFrame, right: DataFrame, hint: str | None) -> tuple[DataFrame, DataFrame]:
+    """Both sides with a strategy's hint on the side that it names, the right one by default."""
+    if not hint:
+        return left, right
+    name, _, side = hint.partition(" ")
+    return (left.hint(name), right) if side else (left, right.hint(name))
+
+
 def _sided(columns, left: Node, right: Node) -> tuple[tuple[tuple[str, str], ...], tuple[str, ...]]:
     kept, names = _passed(columns)
     return kept, names
@@ -151,8 +159,7 @@ def match(left: Node, right: Node, on: tuple[str, str], emit: Sequence[Column],
 
     def lower(a: DataFrame, b: DataFrame, hint: str | None = None) -> DataFrame:
         a, b = _sides(a, b)
-        a = F.broadcast(a) if hint == "broadcast left" else a
-        b = b.hint(hint) if hint and hint != "broadcast left" else b
+        a, b = _hinted(a, b, hint)
         joined = a.join(b, F.col(f"l_{on[0]}") == F.col(f"r_{on[1]}"), "left" if optional else "inner")
         return (joined.where(when) if when is not None else joined).select(*emit)
 
@@ -176,9 +183,8 @@ def chained(first: Node, static: Node, last: Node, fixed: Node) -> Node:
         w = w.select(*[F.col(c).alias(f"l_{c}") for c in moving.columns])
         a = [F.col(f"a_{c}").alias(f"r_{c}") for c in known.columns]
         b = [F.col(f"b_{c}") for c in static.columns]
-        w = F.broadcast(w) if hint == "broadcast left" else w
-        right = both.select(*a, *b)
-        joined = w.join(right.hint(hint) if hint and hint != "broadcast left" else right, F.col(f"l_{on1[0]}") == F.col(f"r_{on1[1]}"))
+        w, right = _hinted(w, both.select(*a, *b), hint)
+        joined = w.join(right, F.col(f"l_{on1[0]}") == F.col(f"r_{on1[1]}"))
         one = (joined.where(when1) if when1 is not None else joined).select(*emit1, *[F.col(f"b_{c}").alias(f"_b_{c}") for c in static.columns])
         sided = one.select(*[F.col(c).alias(f"l_{c}") for c in first.columns], *[F.col(f"_b_{c}").alias(f"r_{c}") for c in static.columns])
         return (sided.where(when2) if when2 is not None else sided).select(*emit2)

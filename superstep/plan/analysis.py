@@ -57,6 +57,7 @@ class Choice:
     disk: float = 0.0
     alternatives: dict[str, float] = field(default_factory=dict)
     exact: bool = False  # whether the rows are counted, not guessed
+    builds: int = 1  # the side of a hash join that becomes the table
 
 
 @dataclass
@@ -242,7 +243,12 @@ def _plan_match(n: Node, ins: list[Choice], choice: Choice, edges: list[Edge], e
     sorted_ = [c.properties.ordered[: len(k)] == k for c, k in zip(ins, n.keys)]
     partition = sum(s for s, p in zip(sizes, placed) if not p)
     sorting = sum(s for s, o in zip(sizes, sorted_) if not o)
-    costs = {"merge join": partition + DISK_WEIGHT * sorting, "hash join": partition + DISK_WEIGHT * min(sizes)}
+    costs = {"merge join": partition + DISK_WEIGHT * sorting}
+    # a hash table must fit its task, where a merge spills; the left side of an optional match cannot be one
+    built = 1 if n.optional or sizes[1] <= sizes[0] else 0
+    if sizes[built] <= broadcast_bytes * executors:
+        costs["hash join"] = partition + DISK_WEIGHT * sizes[built]
+    choice.builds = built
     for k, side in enumerate(("left", "right")):
         # only what was counted is sent to every task; the left side of an optional match cannot be
         if sizes[k] <= broadcast_bytes and ins[k].exact and not (n.optional and k == 0):
@@ -278,7 +284,8 @@ HINTS = {"merge join": "merge", "hash join": "shuffle_hash", "broadcast right":
 
 def hints(plan: Plan) -> dict[int, str]:
     """Join hints that make Spark follow the plan's choices."""
-    return {c.node.id: HINTS[c.strategy] for c in plan.nodes if c.node.op == "match" and c.strategy in HINTS}
+    found = {c.node.id: HINTS[c.strategy.split(",")[0]] for c in plan.nodes if c.node.op == "match" and c.strategy.split(",")[0] in HINTS}
+    return {k: "shuffle_hash left" if h == "shuffle_hash" and next(c for c in plan.nodes if c.node.id == k).builds == 0 else h for k, h in found.items()}
 
 
 def measure(*roots: Node) -> None:

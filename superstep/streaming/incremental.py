@@ -57,7 +57,7 @@ def components_of_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, kept = scratch.fresh(spark, "stream"), Components(spark)
     for k in range(4):
         half = F.floor((F.unix_seconds(F.col("ts").cast("timestamp")) - 1_704_067_200) / 43_200) == k
-        events.where(half).coalesce(1).write.parquet(f"{path}/part={k}")
+        events.where(half).write.parquet(f"{path}/part={k}")
     stream = _edges_of(sessions.read_days(spark, path))
 
     def step(batch: DataFrame, number: int) -> None:
@@ -96,7 +96,7 @@ def components_by_state_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     before = spark.conf.get("spark.sql.shuffle.partitions")
     spark.conf.set("spark.sql.shuffle.partitions", "4")
     try:
-        graph.vertices.select("vid", F.col("vid").alias("cid")).coalesce(1).write.parquet(f"{path}/round=0")
+        graph.vertices.select("vid", F.col("vid").alias("cid")).write.parquet(f"{path}/round=0")
         for number in itertools.count():
             stream = spark.readStream.schema("vid long, cid long, round int").parquet(path).select("vid", "cid")
             fell = stream.groupBy("vid").applyInPandasWithState(_lowest, "vid long, cid long", "cid long", "update", GroupStateTimeout.NoTimeout)
@@ -110,7 +110,7 @@ def components_by_state_store(spark: SparkSession, sf_dir: str) -> DataFrame:
             if delta.isEmpty():
                 break
             offers = delta.join(edges, delta.vid == edges.src).groupBy(F.col("dst").alias("vid")).agg(F.min("cid").alias("cid"))
-            offers.coalesce(1).write.parquet(f"{path}/round={number + 1}")
+            offers.write.parquet(f"{path}/round={number + 1}")
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
     return spark.read.schema("vid long, cid long, round int").parquet(out).groupBy("vid").agg(F.min("cid").alias("cid"))

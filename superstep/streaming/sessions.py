@@ -15,7 +15,7 @@ from ..catalog import SCHEMAS, table
 
 
 def split_days(spark: SparkSession, sf_dir: str, *, repeat_day: int | None = None, late_day: int | None = None, close: bool = False) -> str:
-    """Write `events` as two files to a folder in order of time: the days before the tenth, then the others.
+    """Write `events` to a folder in order of time, each part under its number: the days before the tenth, then the others.
 
     ``repeat_day`` adds that day once more, ``late_day`` adds rows of that day last, ``close`` a row in the far future.
     """
@@ -30,7 +30,7 @@ def split_days(spark: SparkSession, sf_dir: str, *, repeat_day: int | None = Non
     if close:
         parts.append(events.limit(1).withColumn("ts", F.lit("2030-01-01").cast("timestamp_ntz")))
     for k, part in enumerate(parts):
-        part.select(*columns).coalesce(1).write.parquet(f"{path}/part={k}")
+        part.select(*columns).write.parquet(f"{path}/part={k}")
     return path
 
 

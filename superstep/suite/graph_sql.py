@@ -157,12 +157,15 @@ r(k, {', '.join(w)}, {', '.join(v)}, c) AS (
 R2 = "SELECT user_id AS u, CAST(json_extract_string(props, '$.k') AS BIGINT) AS i, avg(value) / 50 AS y FROM events GROUP BY ALL"
 
 
-def factor_gd(rank: int, lr: float, rounds: int, select: str, reg: float = 0.0) -> str:
+R1 = "SELECT o_custkey AS u, l_partkey AS i, sum(l_quantity) / 50 AS y FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY ALL"
+
+
+def factor_gd(rank: int, lr: float, rounds: int, select: str, reg: float = 0.0, ratings: str = R2) -> str:
     """r (k, side, id, f list, rmse): both sides' factors of each round, in one relation."""
     init = ", ".join(f"0.1 + ((id * 31 + {j * 17}) % 100) / 1000.0" for j in range(rank))
     dot = " + ".join(f"a.f[{j + 1}] * b.f[{j + 1}]" for j in range(rank))
     new_a = ", ".join(f"any_value(f)[{j + 1}] + {lr} * (sum(e * g[{j + 1}]) / count(*) - {reg} * any_value(f)[{j + 1}])" for j in range(rank))
-    return f"""WITH RECURSIVE x AS MATERIALIZED ({R2}),
+    return f"""WITH RECURSIVE x AS MATERIALIZED ({ratings}),
 r(k, side, id, f, rmse) AS (
   SELECT 0, side, id, [{init}]::DOUBLE[], 0.0::DOUBLE FROM (SELECT 0 AS side, u AS id FROM x UNION SELECT 1, i FROM x)
   UNION ALL
@@ -172,3 +175,56 @@ r(k, side, id, f, rmse) AS (
     FROM (SELECT a.k, x.u, x.i, a.f AS p, b.f AS q, x.y - ({dot}) AS e FROM x JOIN r a ON a.side = 0 AND a.id = x.u JOIN r b ON b.side = 1 AND b.id = x.i WHERE a.k < {rounds})) q
   GROUP BY q.k, q.side, q.id)
 {select}"""
+
+
+def factor_als2(rounds: int, reg: float, select: str) -> str:
+    """Alternating least squares of rank 2 as a recursion over half rounds; 2 x 2 systems in closed form."""
+    init = "0.1 + ((id * 31 + {0}) % 100) / 1000.0"
+    half = """SELECT {side} AS side, id, [(b0 * c - b1 * b) / (a * c - b * b), (b1 * a - b0 * b) / (a * c - b * b)] AS f FROM (
+        SELECT x.{own} AS id, sum(o.f[1] * o.f[1]) + {reg} * count(*) AS a, sum(o.f[1] * o.f[2]) AS b, sum(o.f[2] * o.f[2]) + {reg} * count(*) AS c,
+               sum(o.f[1] * x.y) AS b0, sum(o.f[2] * x.y) AS b1
+        FROM x JOIN r o ON o.side = {other} AND o.id = x.{over} WHERE o.k % 2 = {side} GROUP BY x.{own})"""
+    return f"""WITH RECURSIVE x AS MATERIALIZED ({R2}),
+r(k, side, id, f) AS (
+  SELECT 0, side, id, [{init.format(0)}, {init.format(17)}]::DOUBLE[] FROM (SELECT 0 AS side, u AS id FROM x UNION SELECT 1, i FROM x)
+  UNION ALL
+  SELECT k + 1, side, id, f FROM (
+    SELECT r.k, r.side, r.id, coalesce(n.f, r.f) AS f FROM r LEFT JOIN (
+      {half.format(side=0, own='u', other=1, over='i', reg=reg)}
+      UNION ALL
+      {half.format(side=1, own='i', other=0, over='u', reg=reg)}) n
+    ON n.side = r.side AND n.id = r.id WHERE r.k < {2 * rounds}))
+{select}"""
+
+
+def factor_workset(lr: float, eps: float, rounds: int, select: str) -> str:
+    """r (k, side, id, f, hot): rank 1 by gradient, only ids that moved, or whose partners did, take a step."""
+    return f"""WITH RECURSIVE x AS MATERIALIZED ({R2}),
+c AS MATERIALIZED (SELECT 0 AS side, u AS id, i AS other, y FROM x UNION ALL SELECT 1, i, u, y FROM x),
+r(k, side, id, f, hot) AS (
+  SELECT 0, side, id, 0.1 + ((id * 31) % 100) / 1000.0::DOUBLE, true FROM (SELECT DISTINCT side, id FROM c)
+  UNION ALL
+  SELECT k + 1, side, id, coalesce(n, f), coalesce(abs(n - f) > {eps}, false) FROM (
+    SELECT r.k, r.side, r.id, r.f, CASE WHEN r.hot OR g.met THEN r.f + {lr} * g.slope END AS n
+    FROM r JOIN (
+      SELECT c.side, c.id, avg((c.y - a.f * b.f) * b.f) AS slope, bool_or(b.hot) AS met
+      FROM c JOIN r a ON a.side = c.side AND a.id = c.id JOIN r b ON b.side = 1 - c.side AND b.id = c.other GROUP BY c.side, c.id) g
+    ON g.side = r.side AND g.id = r.id
+    WHERE r.k < {rounds} AND EXISTS (SELECT 1 FROM r WHERE hot)))
+{select}"""
+
+
+def descent_lists(lr: float, rounds: int, select: str) -> str:
+    """r (k, c, w list): logistic loss of one label of the embeddings against the rest."""
+    return f"""WITH RECURSIVE x AS MATERIALIZED (SELECT embedding::DOUBLE[] AS x, (label = 0)::INT::DOUBLE AS y FROM embeddings),
+r(k, c, w) AS (
+  SELECT 0, 0.0::DOUBLE, list_transform(range(64), lambda j: 0.0::DOUBLE)
+  UNION ALL
+  SELECT k + 1, c, list_transform(range(1, 65), lambda j: w[j] - {lr} * g[j]) FROM (
+    SELECT any_value(k) AS k, any_value(w) AS w, any_value(c) AS c, list(s ORDER BY j) AS g FROM (
+      SELECT j, any_value(k) AS k, any_value(w) AS w, avg(cost) AS c, avg(slope * x[j]) AS s FROM (
+        SELECT r.k, r.w, x.x, 1 / (1 + exp(-list_dot_product(x.x, r.w))) - x.y AS slope,
+               greatest(list_dot_product(x.x, r.w), 0) - list_dot_product(x.x, r.w) * x.y + ln(1 + exp(-abs(list_dot_product(x.x, r.w)))) AS cost
+        FROM r, x WHERE r.k < {rounds}) d, (SELECT unnest(range(1, 65)) AS j) i GROUP BY j)
+    HAVING any_value(k) IS NOT NULL))
+{select}"""

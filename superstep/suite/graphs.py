@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..algorithms import components as cc
@@ -11,12 +14,13 @@ from ..baselines import compare
 from ..graph import build
 from ..iterate.convergence import Rounds, Threshold
 from ..monitor import metrics
-from ..plan.program import components_program, pagerank_program
+from ..plan.program import components_program, core_program, descent_program, factor_program, pagerank_program, paths_program
 from ..registry import register
 from ..vertex import program as vx
 from ..vertex.pandas_program import PandasVertexProgram
 from ..vertex.pandas_program import run as run_pandas
 from . import graph_sql as sql
+from . import plan_sql
 
 
 def _graph(spark, sf_dir, name):
@@ -84,12 +88,18 @@ def cc_vertex_eq_workset(spark, sf_dir):
 
 
 class _PandasMin(PandasVertexProgram):
+    value_type = "long"
+
     def compute(self, vid, value, messages):
         low = min(messages)
         return low if value is None or low < value else None
 
 
-_cc("cc_pandas_vertex_g2", "g2", lambda g: run_pandas(g, _PandasMin(), g.vertices.select("vid", F.col("vid").cast("double").alias("value"))).df.select("vid", F.col("value").cast("long").alias("cid")))
+_cc("cc_pandas_vertex_g2", "g2", lambda g: run_pandas(g, _PandasMin(), g.vertices.select("vid", F.col("vid").alias("value"))).df.select("vid", F.col("value").alias("cid")))
+_cc("cc_vertex_dataflow_g1", "g1", lambda g: vx.run(g, vx.MinLabel(), through="dataflow").df.withColumnRenamed("value", "cid"))
+_cc("cc_cold_g7", "g7", lambda g: cc.workset(g.vertices, g.edges, store="layers").df)
+_cc("cc_hubs_g3", "g3", lambda g: cc.workset(g.vertices, g.edges, hub_rows=200).df)
+_cc("cc_unplaced_g1", "g1", lambda g: cc.workset(g.vertices, g.edges.repartition(7), hoisted=False).df)
 
 # ---- PageRank ---------------------------------------------------------------
 
@@ -142,6 +152,15 @@ def pagerank_vertex_g8(spark, sf_dir):
     return out.df.select("vid", F.round("value", 9).alias("rank"))
 
 
+@register("pagerank_vertex_spread_g9", sql.pagerank("g9", 6))
+def pagerank_vertex_spread_g9(spark, sf_dir):
+    """Dangling rank is spread through an aggregate over all vertices."""
+    g = _graph(spark, sf_dir, "g9")
+    shares = build.Graph(g.vertices, pr.links(g.edges).withColumnRenamed("share", "w"))
+    flags = g.vertices.join(g.edges.select(F.col("src").alias("_s")).distinct(), F.col("vid") == F.col("_s"), "left").select("vid", F.col("_s").isNull().alias("dangling"))
+    return vx.run(shares, vx.SpreadRank(g.vertices.count()), attributes=flags, until=Rounds(6)).df.select("vid", F.round("value", 9).alias("rank"))
+
+
 @register("pagerank_program_g8", sql.pagerank("g8", 5, dangling="drop"))
 def pagerank_program_g8(spark, sf_dir):
     g = _graph(spark, sf_dir, "g8")
@@ -161,10 +180,10 @@ def pagerank_threshold_g8(spark, sf_dir):
     return spark.createDataFrame([(done.rounds,)], "rounds int")
 
 
-@register("pagerank_workset_g8", sql.pagerank("g8", 60, dangling="drop", select="SELECT vid, round(rank, 5) AS rank FROM r WHERE k = 60"))
+@register("pagerank_workset_g8", sql.pagerank("g8", 150, dangling="drop", select="SELECT vid, round(rank, 6) AS rank FROM r WHERE k = 150"))
 def pagerank_workset_g8(spark, sf_dir):
     g = _graph(spark, sf_dir, "g8")
-    return pr.pagerank_workset(g.vertices, g.edges, eps=1e-9, max_rounds=150).df.select("vid", F.round("rank", 5).alias("rank"))
+    return pr.pagerank_workset(g.vertices, g.edges, eps=1e-11).df.select("vid", F.round("rank", 6).alias("rank"))
 
 
 # ---- shortest paths -----------------------------------------------------------
@@ -189,6 +208,19 @@ for _key, _name, _weight in (("sssp_hops_g1", "g1", None), ("sssp_hops_g7", "g7"
     _sssp()
 
 
+@register("sssp_program_g7", sql.paths("g7", "1.0"))
+def sssp_program_g7(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g7")
+    return _dist(paths_program(g.edges, build.default_source(g.edges)).run().df)
+
+
+@register("sssp_cold_g10", sql.paths("g10", "e.w"))
+def sssp_cold_g10(spark, sf_dir):
+    """With the state in layers: only improved distances are written."""
+    g = _graph(spark, sf_dir, "g10")
+    return _dist(paths.shortest_paths(g.edges, build.default_source(g.edges), "w", store="layers").df)
+
+
 @register("sssp_weighted_g8", sql.paths("g8", "1 / e.w"))
 def sssp_weighted_g8(spark, sf_dir):
     g = _graph(spark, sf_dir, "g8")
@@ -316,6 +348,12 @@ def kcore2_layers_g7(spark, sf_dir):
     return dense.k_core(g.vertices, g.edges, 2, store="layers").df
 
 
+@register("kcore_program_g7", sql.core("g7", 2))
+def kcore_program_g7(spark, sf_dir):
+    g = _graph(spark, sf_dir, "g7")
+    return core_program(g.vertices, g.edges, 2).run().df
+
+
 @register("kcore_vertex_g7", sql.core("g7", 2))
 def kcore_vertex_g7(spark, sf_dir):
     """As a vertex program: values are remaining degrees; a vertex that falls below k speaks once and then ignores."""
@@ -451,19 +489,53 @@ for _name in ("g1", "g7"):
 # ---- plans and status -------------------------------------------------------------
 
 
-def _cc_plan(spark, sf_dir):
-    g = _graph(spark, sf_dir, "g1")
-    return components_program(g.vertices, g.edges).plan()
+def _programs(spark, sf_dir):
+    """Every loop program of the suite, by name."""
+    g1, g7, g8 = (_graph(spark, sf_dir, n) for n in ("g1", "g7", "g8"))
+    start = build.default_source(g7.edges)
+    seeds = start.select("vid", F.lit(0.0).alias("value"))
+    return {
+        "components": components_program(g1.vertices, g1.edges),
+        "pagerank": pagerank_program(g8.vertices, pr.links(g8.edges), 150),
+        "paths": paths_program(g7.edges, start),
+        "core": core_program(g7.vertices, g7.edges, 2),
+        "descent": descent_program(build.x1(spark, sf_dir), 4, 0.5),
+        "factors": factor_program(build.r2(spark, sf_dir), 2, 0.5),
+        "vertex components": vx.dataflow(g1, vx.MinLabel()),
+        "vertex pagerank": vx.dataflow(build.Graph(g8.vertices, pr.links(g8.edges).withColumnRenamed("share", "w")), vx.RankProgram(150)),
+        "vertex paths": vx.dataflow(g7, vx.Distance(), start=seeds),
+    }
 
 
-@register("plan_nodes_cc")
+_NODES, _EDGES = "id, op, strategy, is_static, partitioning, ordering", "from_id, to_id, ship, local"
+
+
+@register("plan_nodes_cc", f"""WITH {sql.graph('g1')}, n AS (SELECT (SELECT count(*) FROM v) AS vs, (SELECT count(*) FROM e) AS es)
+SELECT {_NODES}, CASE id WHEN 0 THEN vs WHEN 4 THEN vs WHEN 2 THEN 2 * es WHEN 5 THEN least(vs, es / 2) ELSE es END::DOUBLE AS est_rows
+FROM n, (VALUES {plan_sql.NODES['components']}) AS t({_NODES})""")
 def plan_nodes_cc(spark, sf_dir):
-    return _cc_plan(spark, sf_dir).nodes_frame(spark)
+    g = _graph(spark, sf_dir, "g1")
+    return components_program(g.vertices, g.edges).plan().nodes_frame(spark).select(*_NODES.split(", "), "est_rows")
 
 
-@register("plan_edges_cc")
+@register("plan_edges_cc", f"SELECT {_EDGES} FROM (VALUES {plan_sql.EDGES['components']}) AS t({_EDGES})")
 def plan_edges_cc(spark, sf_dir):
-    return _cc_plan(spark, sf_dir).edges_frame(spark)
+    g = _graph(spark, sf_dir, "g1")
+    return components_program(g.vertices, g.edges).plan().edges_frame(spark)
+
+
+@register("plan_nodes_programs", " UNION ALL ".join(f"SELECT '{n}' AS program, {_NODES} FROM (VALUES {v}) AS t({_NODES})" for n, v in plan_sql.NODES.items()))
+def plan_nodes_programs(spark, sf_dir):
+    """The operators of every program with the strategies that the analysis chose."""
+    shown = [p.plan().nodes_frame(spark).select(F.lit(n).alias("program"), *_NODES.split(", ")) for n, p in _programs(spark, sf_dir).items()]
+    return reduce(DataFrame.unionByName, shown)
+
+
+@register("plan_edges_programs", " UNION ALL ".join(f"SELECT '{n}' AS program, {_EDGES} FROM (VALUES {v}) AS t({_EDGES})" for n, v in plan_sql.EDGES.items()))
+def plan_edges_programs(spark, sf_dir):
+    """How data goes from operator to operator."""
+    shown = [p.plan().edges_frame(spark).select(F.lit(n).alias("program"), *_EDGES.split(", ")) for n, p in _programs(spark, sf_dir).items()]
+    return reduce(DataFrame.unionByName, shown)
 
 
 @register("plan_text_pagerank")
@@ -473,10 +545,17 @@ def plan_text_pagerank(spark, sf_dir):
     return spark.createDataFrame([(k, line) for k, line in enumerate(text.split("\n"))], "line int, text string")
 
 
-@register("monitor_rounds_g1")
+_SIZES = "t AS (SELECT k, (count(*) FILTER (WHERE ch))::DOUBLE AS c, count(*)::DOUBLE AS n FROM r GROUP BY k), l AS (SELECT k, c, n, lag(c) OVER (ORDER BY k) AS b FROM t)"
+
+
+@register("monitor_rounds_g1", sql.rounds_of_components("g1", f"""SELECT * FROM (WITH {_SIZES}
+  SELECT k AS round, 'changes' AS metric, c AS value FROM l WHERE k > 0 UNION ALL SELECT k, 'frontier', c FROM l WHERE k > 0
+  UNION ALL SELECT k, 'consumed', b FROM l WHERE k > 0 UNION ALL SELECT k, 'written', n FROM l WHERE k > 0)"""))
 def monitor_rounds_g1(spark, sf_dir):
+    """The monitor's series without its clock."""
     g = _graph(spark, sf_dir, "g1")
-    return cc.workset(g.vertices, g.edges, contract_after=None).log.frame(spark)
+    done = cc.workset(g.vertices, g.edges, contract_after=None, store="rewrite")
+    return done.log.frame(spark).where("metric NOT LIKE '%ms'").select("round", "metric", "value")
 
 
 # ---- builders' helpers ---------------------------------------------------------------
@@ -532,41 +611,51 @@ def graph_components_join_back(spark, sf_dir):
 @register("explain_program")
 def explain_program(spark, sf_dir):
     """program, line, text: the dataflow of each loop program as the plan view prints it."""
-    g1, g8 = _graph(spark, sf_dir, "g1"), _graph(spark, sf_dir, "g8")
-    shown = {"components": components_program(g1.vertices, g1.edges).plan(), "pagerank": pagerank_program(g8.vertices, pr.links(g8.edges), 150).plan()}
-    rows = [(name, k, line) for name, plan in shown.items() for k, line in enumerate(plan.text().split("\n"))]
+    rows = [(name, k, line) for name, p in _programs(spark, sf_dir).items() for k, line in enumerate(p.plan().text().split("\n"))]
     return spark.createDataFrame(rows, "program string, line int, text string")
 
 
 def _rounds(spark, variants):
-    """variant, round, consumed entries, changes, ms; the variants run in turn on one session."""
+    """variant, round, consumed entries, changes; the variants run in turn on one session (``bench.py`` has their times)."""
     rows = []
     for name, run in variants.items():
         log = run().log
-        rows += [(name, r.number, int(r.metrics.get("consumed", -1)), int(r.metrics.get("changes", -1)), 1000 * r.seconds) for r in log.rounds]
-    return spark.createDataFrame(rows, "variant string, round int, consumed long, changes long, ms double")
+        rows += [(name, r.number, int(r.metrics.get("consumed", -1)), int(r.metrics.get("changes", -1))) for r in log.rounds]
+    return spark.createDataFrame(rows, "variant string, round int, consumed long, changes long")
+
+
+def _same(name, *variants, bulk=()):
+    """SQL of ``_rounds``; a bulk loop does not say what it consumes."""
+    cols = "k AS round, b::BIGINT AS consumed, c::BIGINT AS changes"
+    parts = [f"SELECT '{v}' AS variant, {cols} FROM l WHERE k > 0" for v in variants] + [f"SELECT '{v}' AS variant, k AS round, -1 AS consumed, c::BIGINT AS changes FROM l WHERE k > 0" for v in bulk]
+    return sql.rounds_of_components(name, f"SELECT * FROM (WITH {_SIZES} {' UNION ALL '.join(parts)})")
 
 
-@register("bench_cc_modes")
-def bench_cc_modes(spark, sf_dir):
-    """Incremental against bulk, on the sparse and the dense graph."""
-    g1, g3 = _graph(spark, sf_dir, "g1"), _graph(spark, sf_dir, "g3")
-    return _rounds(spark, {f"{m} {n}": (lambda f=f, g=g: f(g.vertices, g.edges)) for n, g in (("g1", g1), ("g3", g3)) for m, f in (("workset", cc.workset), ("bulk", cc.bulk))})
+for _name in ("g1", "g3"):
+
+    def _modes(name=_name):
+        @register("bench_cc_modes" if name == "g1" else f"bench_cc_modes_{name}", _same(name, "workset", bulk=("bulk",)))
+        def query(spark, sf_dir):
+            """Incremental against bulk, on the sparse and the dense graph."""
+            g = _graph(spark, sf_dir, name)
+            return _rounds(spark, {"workset": lambda: cc.workset(g.vertices, g.edges), "bulk": lambda: cc.bulk(g.vertices, g.edges)})
+
+    _modes()
 
 
-@register("bench_cc_vertex_overhead")
+@register("bench_cc_vertex_overhead", _same("g1", "dataflow", "vertex"))
 def bench_cc_vertex_overhead(spark, sf_dir):
     g = _graph(spark, sf_dir, "g1")
     return _rounds(spark, {"dataflow": lambda: cc.workset(g.vertices, g.edges), "vertex": lambda: vx.run(g, vx.MinLabel())})
 
 
-@register("bench_hoist")
+@register("bench_hoist", _same("g1", "hoisted", "recomputed"))
 def bench_hoist(spark, sf_dir):
     g = _graph(spark, sf_dir, "g1")
     return _rounds(spark, {"hoisted": lambda: cc.workset(g.vertices, g.edges), "recomputed": lambda: cc.workset(g.vertices, g.edges, hoisted=False)})
 
 
-@register("bench_state_store")
+@register("bench_state_store", _same("g1", "rewrite", "layers", "bucketed"))
 def bench_state_store(spark, sf_dir):
     g = _graph(spark, sf_dir, "g1")
     return _rounds(spark, {s: (lambda s=s: cc.workset_general(g.vertices, g.edges, store=s)) for s in ("rewrite", "layers", "bucketed")})

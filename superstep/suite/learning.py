@@ -8,6 +8,7 @@ from ..algorithms import descent, factorize
 from ..baselines import compare
 from ..graph import build
 from ..iterate.convergence import Rounds
+from ..plan.program import descent_program, factor_program
 from ..registry import register
 from . import graph_sql as sql
 
@@ -53,15 +54,26 @@ def gd_minibatch_x1(spark, sf_dir):
     return _weights(spark, done.weights)
 
 
-@register("gd_logistic_x2")
+@register("gd_logistic_x2", sql.descent_lists(2.0, 8, "SELECT k AS round, round(c, 6) AS loss FROM r WHERE k > 0"))
 def gd_logistic_x2(spark, sf_dir):
     """Loss of one label against the rest, round by round."""
     return _losses(spark, descent.gradient_descent(build.x2(spark, sf_dir), loss="logistic", lr=2.0, until=Rounds(8)).log)
 
 
-@register("gd_backtrack_x1")
+def _falls(spark, values):
+    """round and whether the measure fell (the first round's does by definition)."""
+    return spark.createDataFrame([(k, k == 1 or b <= a) for k, (a, b) in enumerate(zip([0.0, *values], values), 1)], "round int, falls boolean")
+
+
+@register("gd_backtrack_x1", "SELECT unnest(range(1, 6))::INT AS round, true AS falls")
 def gd_backtrack_x1(spark, sf_dir):
-    return _losses(spark, descent.gradient_descent(build.x1(spark, sf_dir), lr=8.0, backtrack=True, until=Rounds(5)).log)
+    """A step far too long is halved until the loss does not rise (values: tests)."""
+    return _falls(spark, descent.gradient_descent(build.x1(spark, sf_dir), lr=8.0, backtrack=True, until=Rounds(5)).log.series("error"))
+
+
+@register("gd_program_x1", sql.descent("x1", "squared", 0.5, 8, select=_LAST))
+def gd_program_x1(spark, sf_dir):
+    return _weights(spark, descent_program(build.x1(spark, sf_dir), 4, 0.5).run(until=Rounds(8)).df.first().w)
 
 
 @register(
@@ -123,24 +135,30 @@ def mf_als_rank1_r2(spark, sf_dir):
     return _factors(factorize.factorize(build.r2(spark, sf_dir), 1, method="als", reg=0.1, until=Rounds(3)), 1)
 
 
-@register("mf_als_rank2_r2")
+@register("mf_program_r2", sql.factor_gd(2, 0.5, 4, _F.format(more=", round(f[2], 5) AS f1")))
+def mf_program_r2(spark, sf_dir):
+    done = factor_program(build.r2(spark, sf_dir), 2, 0.5).run(until=Rounds(4)).df
+    return done.select((F.col("key") % 2).cast("int").alias("side"), F.floor(F.col("key") / 2).alias("id"), *[F.round(F.col("f")[j], 5).alias(f"f{j}") for j in range(2)])
+
+
+@register("mf_als_rank2_r2", sql.factor_als2(3, 0.1, "SELECT side, id, round(f[1], 5) AS f0, round(f[2], 5) AS f1 FROM r WHERE k = 6"))
 def mf_als_rank2_r2(spark, sf_dir):
     return _factors(factorize.factorize(build.r2(spark, sf_dir), 2, method="als", reg=0.1, until=Rounds(3)), 2)
 
 
-@register("mf_als_rank4_trace_r2")
+@register("mf_als_rank4_trace_r2", "SELECT unnest(range(1, 5))::INT AS round, true AS falls")
 def mf_als_rank4_trace_r2(spark, sf_dir):
-    log = factorize.factorize(build.r2(spark, sf_dir), 4, method="als", reg=0.1, until=Rounds(4)).log
-    return spark.createDataFrame([(r.number, round(r.metrics["rmse"], 6)) for r in log.rounds], "round int, rmse double")
+    """The error never rises (values: tests)."""
+    return _falls(spark, factorize.factorize(build.r2(spark, sf_dir), 4, method="als", reg=0.1, until=Rounds(4)).log.series("rmse"))
 
 
-@register("mf_gd_rmse_r1")
+@register("mf_gd_rmse_r1", sql.factor_gd(1, 0.5, 3, "SELECT k AS round, round(any_value(rmse), 6) AS rmse FROM r WHERE k > 0 GROUP BY k", ratings=sql.R1))
 def mf_gd_rmse_r1(spark, sf_dir):
     log = factorize.factorize(build.r1(spark, sf_dir), 1, lr=0.5, until=Rounds(3)).log
     return spark.createDataFrame([(r.number, round(r.metrics["rmse"], 6)) for r in log.rounds], "round int, rmse double")
 
 
-@register("mf_workset_r2")
+@register("mf_workset_r2", sql.factor_workset(0.5, 1e-3, 8, "SELECT k AS round, (count(*) FILTER (WHERE hot))::BIGINT AS changes FROM r WHERE k > 0 GROUP BY k"))
 def mf_workset_r2(spark, sf_dir):
     done = factorize.factorize_workset(build.r2(spark, sf_dir), lr=0.5, eps=1e-3, max_rounds=8)
     return spark.createDataFrame([(r.number, int(r.metrics["changes"])) for r in done.log.rounds], "round int, changes long")
@@ -167,22 +185,9 @@ def mf_accuracy_r2(spark, sf_dir):
     "mf_topn_r2",
     sql.factor_gd(1, 0.5, 3, """SELECT u, i, place FROM (
   SELECT a.id AS u, b.id AS i, row_number() OVER (PARTITION BY a.id ORDER BY round(a.f[1] * b.f[1], 9) DESC, b.id)::INT AS place
-  FROM r a JOIN r b ON a.k = 3 AND b.k = 3 AND a.side = 0 AND b.side = 1 WHERE a.id < 5 AND NOT EXISTS (SELECT 1 FROM x WHERE x.u = a.id AND x.i = b.id)) WHERE place <= 3"""),
-)
-def mf_topn_r2(spark, sf_dir):
-    r2 = build.r2(spark, sf_dir)
-    done = factorize.factorize(r2, 1, lr=0.5, until=Rounds(3))
-    users = spark.range(5).select(F.col("id").alias("u"))
-    return factorize.recommend(r2, done, 1, 3, users).select("u", "i", F.col("place").cast("int").alias("place"))
-
-
-@register(
-    "mf_topn_all_r2",
-    sql.factor_gd(1, 0.5, 3, """SELECT u, i, place FROM (
-  SELECT a.id AS u, b.id AS i, row_number() OVER (PARTITION BY a.id ORDER BY round(a.f[1] * b.f[1], 9) DESC, b.id)::INT AS place
   FROM r a JOIN r b ON a.k = 3 AND b.k = 3 AND a.side = 0 AND b.side = 1 WHERE NOT EXISTS (SELECT 1 FROM x WHERE x.u = a.id AND x.i = b.id)) WHERE place <= 3"""),
 )
-def mf_topn_all_r2(spark, sf_dir):
+def mf_topn_r2(spark, sf_dir):
     """The best three of every user."""
     r2 = build.r2(spark, sf_dir)
     done = factorize.factorize(r2, 1, lr=0.5, until=Rounds(3))
@@ -191,8 +196,16 @@ def mf_topn_all_r2(spark, sf_dir):
 
 @register("baseline_ml_als_r2", "SELECT true AS close")
 def baseline_ml_als_r2(spark, sf_dir):
-    """Both fits of rank 2 reach about the same error."""
+    """Both fits of rank 2, with the same penalty, reach the same error but for their starts."""
     r2 = build.r2(spark, sf_dir)
-    done = factorize.factorize(r2, 2, method="als", reg=0.1, until=Rounds(6))
+    done = factorize.factorize(r2, 2, method="als", reg=0.1, until=Rounds(15))
     own = factorize.accuracy(factorize.predict(r2, done, 2)).first().rmse
-    return spark.createDataFrame([(abs(own - compare.spark_als(r2)) < 0.15,)], "close boolean")
+    return spark.createDataFrame([(abs(own - compare.spark_als(r2, rounds=15)) < 0.02,)], "close boolean")
+
+
+@register("baseline_ml_logreg_x3", "SELECT true AS agrees")
+def baseline_ml_logreg_x3(spark, sf_dir):
+    """Losses at the end: many gradient rounds against the library's logistic regression."""
+    rows = build.x3(spark, sf_dir)
+    own = descent.loss_of(rows, descent.gradient_descent(rows, loss="logistic", lr=4.0, until=Rounds(80)).weights, "logistic")
+    return spark.createDataFrame([(abs(own - descent.loss_of(rows, compare.spark_logistic_regression(rows), "logistic")) < 0.01,)], "agrees boolean")

@@ -174,8 +174,12 @@ q("agg_collect_sorted", f"WITH {sql.graph('g1')} SELECT src, string_agg(dst::VAR
 q("agg_stats", "SELECT round(stddev_samp(l_quantity), 4) AS sd, round(corr(l_quantity, l_extendedprice), 4) AS r, round(covar_pop(l_discount, l_tax), 8) AS cv, round(regr_slope(l_extendedprice, l_quantity), 2) AS slope FROM lineitem",
   lambda t: t.lineitem.agg(r4(F.stddev_samp("l_quantity")).alias("sd"), r4(F.corr("l_quantity", "l_extendedprice")).alias("r"), F.round(F.covar_pop("l_discount", "l_tax"), 8).alias("cv"), r2(F.regr_slope("l_extendedprice", "l_quantity")).alias("slope")))
 q("agg_percentile_exact", "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS median FROM events GROUP BY 1", lambda t: t.events.groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("median")))
-q("agg_approx_count_distinct", None, lambda t: t.events.agg(F.approx_count_distinct("user_id").alias("users")))
-q("agg_approx_percentile", None, lambda t: t.events.groupBy("event_type").agg(F.percentile_approx("value", 0.5).alias("median")))
+# within five times the stated error of the exact count; of the percentile, by rank, with an accuracy of 10,000
+q("agg_approx_count_distinct", "SELECT true AS within", lambda t: t.events.agg(
+    (F.abs(F.approx_count_distinct("user_id", 0.05) - F.countDistinct("user_id")) <= 0.25 * F.countDistinct("user_id")).alias("within")))
+q("agg_approx_percentile", "SELECT DISTINCT event_type, true AS within FROM events", lambda t: t.events.join(
+    t.events.groupBy(C("event_type").alias("_t")).agg(F.percentile_approx("value", 0.5).alias("_m"), n1().alias("_n")), C("event_type") == C("_t"))
+  .groupBy("event_type").agg((F.abs(F.sum((C("value") <= C("_m")).cast("int")) - F.max("_n") / 2) <= F.max("_n") / 1000 + 2).alias("within")))
 q("agg_vector_sum", "SELECT label, (i - 1)::INT AS idx, round(avg(embedding[i]::DOUBLE), 4) AS mean FROM embeddings, unnest(generate_series(1, 64)) AS s(i) GROUP BY 1, 2",
   lambda t: t.embeddings.select("label", F.posexplode("embedding").alias("idx", "v")).groupBy("label", "idx").agg(r4(F.avg(C("v").cast("double"))).alias("mean")))
 

@@ -180,11 +180,11 @@ def test_strategies_follow_the_working_set(spark):
     program = components_program(v, e, rows=(40, 60))
     done = program.run(hoist=False)
     assert as_dict(done, "vid", "cid") == dict.fromkeys(range(40), 0)
-    assert [s["offers"] for s in program.strategies] == ["merge join", "merge join"]
-    lone = components_program(*undirected(spark, [(k, k + 1) for k in range(30)]), rows=(31, 60))
+    assert [s["offers"] for s in program.strategies] == ["hash join", "hash join"]
+    lone = components_program(*undirected(spark, [(k, k + 1) for k in range(12)]), rows=(13, 24))
     done = lone.run(hoist=False)
-    assert as_dict(done, "vid", "cid") == dict.fromkeys(range(31), 0)
-    assert lone.strategies[0]["offers"] == "merge join" and lone.strategies[-1]["offers"] == "broadcast left"
+    assert as_dict(done, "vid", "cid") == dict.fromkeys(range(13), 0)
+    assert lone.strategies[0]["offers"] == "hash join" and lone.strategies[-1]["offers"] == "broadcast left"
 
 
 def test_nothing_that_is_guessed_is_sent_to_every_task(spark):
