@@ -54,12 +54,13 @@ from pyspark.sql import functions as F
 
 from .. import scratch
 from ..algorithms.contract import contract
+from .workers import trimmed
 
 SHINGLE = 5
 SIMILARITY = 80
 #: The sketch counts shingles in 2 ** SLOT_BITS slots.  When broadcast it has a bit for each slot (whether it was
-#: counted twice) and a byte of rarity for each of 2 ** SKETCH_BITS groups of slots: 64 MB at any size of the input.
-SLOT_BITS = 28
+#: counted twice) and a byte of rarity for each of 2 ** SKETCH_BITS groups of slots: 48 MB at any size of the input.
+SLOT_BITS = 27
 SKETCH_BITS = 25
 _CHUNK_BITS = 20
 #: Shingles, and sets, of a region that one task joins.
@@ -152,7 +153,7 @@ def _sets_and_counts(k: int):
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("text_hash"), pa.array(ns, pa.int64()), pa.array(fps, pa.int64()), pa.nulls(rows, pa.int32()), pa.nulls(rows, pa.binary())], names
             )
-            if size >= 4 * ENTRIES:
+            if size >= 2 * ENTRIES:
                 yield counts()
                 held, size = [], 0
         if held:
@@ -670,7 +671,7 @@ def _labelled(docs: DataFrame, k: int, similarity: int, region_weight: int) -> D
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long"), "text", _text_hash().alias("text_hash"))
     schema = "doc_id long, text_hash long, n long, fp long, chunk int, counts binary"
-    counted = scratch.materialize(docs.mapInArrow(_sets_and_counts(k), schema), "sets")
+    counted = scratch.materialize(docs.mapInArrow(trimmed(_sets_and_counts(k)), schema), "sets")
     rows = counted.where("chunk IS NULL").select("doc_id", "text_hash", F.col("n").alias("n_shingles"), "fp")
     classes = rows.where("fp IS NOT NULL AND doc_id IS NOT NULL").groupBy("fp").agg(
         F.min(F.struct("doc_id", "text_hash")).alias("first"), F.count(F.lit(1)).alias("mult"), F.first("n_shingles").alias("n")
@@ -682,9 +683,10 @@ def _labelled(docs: DataFrame, k: int, similarity: int, region_weight: int) -> D
     sketch = spark.sparkContext.broadcast(b"".join(part.tobytes() for part in _sketch(counted)))
     buckets = max(1, -(-total * (100 - similarity) // 100 // ENTRIES), spark.sparkContext.defaultParallelism)
     named = docs.where("doc_id IS NOT NULL").select("text")
-    sent = named.mapInArrow(_windows(k, similarity, buckets, sketch), "bucket int, regions binary, entries binary, owners binary, sizes binary")
+    sent = named.mapInArrow(trimmed(_windows(k, similarity, buckets, sketch)), "bucket int, regions binary, entries binary, owners binary, sizes binary")
     edges = sent.groupBy("bucket").applyInPandas(_chains(similarity), "src long, dst long")
     coarse = contract(edges)
+    sketch.unpersist()  # the regions are tables now
 
     # texts of the members, then exact joins
     members = coarse.join(classes, F.col("vid") == F.col("fp")).select(F.col("cid").cast("string").alias("part"), "fp", "n", "mult", "least_id", "least_hash")
@@ -697,7 +699,7 @@ def _labelled(docs: DataFrame, k: int, similarity: int, region_weight: int) -> D
     parts, was_split = _split(texts, k, similarity, region_weight)
     weight = int(members.agg(F.sum("n")).first()[0] or 0)
     tasks = max(spark.sparkContext.defaultParallelism, -(-weight // region_weight))
-    joined = parts.repartition(tasks, "part").sortWithinPartitions("part").mapInArrow(_join_regions(k, similarity), "fp long, root long, links long")
+    joined = parts.repartition(tasks, "part").sortWithinPartitions("part").mapInArrow(trimmed(_join_regions(k, similarity)), "fp long, root long, links long")
     joined = scratch.materialize(joined, "joined")
 
     # labels of classes

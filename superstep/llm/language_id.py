@@ -42,6 +42,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .workers import trimmed
+
 SAMPLE_PER_LANGUAGE = 300
 #: What training reads of a longer document.
 SAMPLE_CHARS = 100_000
@@ -346,7 +348,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
     carried = [c for c in docs.columns if c not in ("lang_pred", "score")]
     fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carried)
-    return docs.select(*carried).mapInArrow(run, fields + ", lang_pred string, score double")
+    return docs.select(*carried).mapInArrow(trimmed(run), fields + ", lang_pred string, score double")
 
 
 def identify(docs: DataFrame) -> DataFrame:
