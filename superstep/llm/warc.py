@@ -383,9 +383,13 @@ def lookup(wanted: DataFrame, index: str, archives: str) -> DataFrame:
     sent = spark.sparkContext.broadcast(([o for o, _ in order], [f for _, f in order]))
     pages = wanted.select("page_id", "url").distinct()
     routed = pages.mapInArrow(_route(sent), "file string, key string, page_id long")
-    found = routed.groupBy("file").cogroup(files.groupBy("file")).applyInArrow(_search, _FOUND)
+    # about one file for each task, whatever the session's number of partitions
+    dealt = lambda df, n: df.repartition(n, "file").groupBy("file")
+    n = max(1, len(order))
+    found = dealt(routed, n).cogroup(dealt(files, n)).applyInArrow(_search, _FOUND)
     stored = blobs.read(spark, archives).select("file", "content")
-    return found.groupBy("file").cogroup(stored.groupBy("file")).applyInArrow(_fetch, _RECORD + ", url_key string")
+    n = max(1, stored.select("file").count())
+    return dealt(found, n).cogroup(dealt(stored, n)).applyInArrow(_fetch, _RECORD + ", url_key string")
 
 
 def archive(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
