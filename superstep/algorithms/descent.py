@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 
 from ..iterate.convergence import Condition, Rounds, any_of
 from ..iterate.driver import LoopDriver, RoundLog, cut, release, scope
+from ..iterate.static import prepare
 
 
 @dataclass
@@ -63,7 +64,7 @@ def gradient_descent(
     schedule: Callable[[int], float] | None = None,
     momentum: float = 0.0,
     backtrack: bool = False,
-    partitions: int = 4,
+    partitions: int | None = None,
     log: RoundLog | None = None,
     hoisted: bool = True,
 ) -> Fit:
@@ -75,8 +76,9 @@ def gradient_descent(
     """
     spark = rows.sparkSession
     driver = LoopDriver(spark, log)
-    with scope(spark, partitions):
-        data = cut(rows.select("id", "x", "y")) if hoisted else rows.select("id", "x", "y")
+    ready = prepare(rows.select("id", "x", "y"), None, partitions, hoisted)
+    with scope(spark, ready.partitions):
+        data = cut(ready.state) if hoisted else rows.select("id", "x", "y")
         first = data.select(F.size("x").alias("d")).first()
         if first is None:
             driver.finish()

@@ -1,13 +1,17 @@
 """Matrix factorization: gradient steps, alternating least squares, and a workset form.
 
-Ratings are two invariants, placed by row and by column.  Factors are arrays
-keyed by (side, id).  A gradient round reads the old factors of both sides; an
+Ratings lie in a grid of blocks, by a hash of the row and a hash of the column,
+and never move: factors are sent to the blocks that have ratings of their id,
+and partial sums come back.  A row or column with a third of all ratings is so
+spread over a whole line of blocks.  Factors are arrays keyed by (side, id),
+side 0 for rows.  A gradient round reads the old factors of both sides; an
 alternating round solves the rows against the columns and then the columns
-against the new rows.
+against the new rows.  Ratings with a null in any column are left out.
 """
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 from functools import reduce
 
@@ -16,13 +20,18 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..catalog import partitions_for
 from ..iterate.convergence import Condition, Rounds, any_of
-from ..iterate.driver import LoopDriver, RoundLog, cut, place, release, scope
+from ..iterate.driver import LoopDriver, RoundLog, cut, cut_measured, place, release, scope
+from ..iterate.static import Fixed, hoist, sized, width
 
 
 #: Users of one block of a recommendation; a block's factors are broadcast.
 USERS = 100_000
 
+#: Blocks lie in partitions by a hash of both coordinates; joins inside of a block need no more than that.
+_IN_BLOCKS = {"spark.sql.requireAllClusterKeysForCoPartition": "false"}
+
 
 @dataclass
 class Factors:
@@ -37,11 +46,6 @@ def start_factor(ident: Column, j: int) -> Column:
     return F.lit(0.1) + F.pmod(ident * 31 + j * 17, F.lit(100)) / 1000.0
 
 
-def _init(ratings: DataFrame, column: str, rank: int) -> DataFrame:
-    ids = ratings.select(F.col(column).alias("id")).distinct()
-    return ids.select("id", F.array(*[start_factor(F.col("id"), j) for j in range(rank)]).alias("f"))
-
-
 def _dot(a: Column, b: Column, rank: int) -> Column:
     total = a[0] * b[0]
     for j in range(1, rank):
@@ -55,49 +59,100 @@ def _with_both(ratings: DataFrame, rows: DataFrame, cols: DataFrame) -> DataFram
     return ratings.join(a, F.col("u") == F.col("_u")).join(b, F.col("i") == F.col("_i"))
 
 
-def _gradient(rated: DataFrame, by: str, own: str, other: str, rank: int, lr: float, reg: float, old: DataFrame) -> DataFrame:
-    sums = rated.groupBy(F.col(by).alias("_k")).agg(F.count(F.lit(1)).alias("_n"), *[F.sum(F.col("e") * F.col(other)[j]).alias(f"g{j}") for j in range(rank)])
-    moved = F.array(*[F.col("f")[j] + lr * (F.col(f"g{j}") / F.col("_n") - reg * F.col("f")[j]) for j in range(rank)])
-    return old.join(sums, F.col("id") == F.col("_k")).select("id", moved.alias("f"))
+def _rated(ratings: DataFrame) -> DataFrame:
+    return ratings.select("u", "i", "y").where("u is not null and i is not null and y is not null")
+
+
+@dataclass
+class Grid:
+    """Ratings in their blocks, and for each id the blocks that have ratings of it."""
+
+    cells: Fixed  # ub, ib, u, i, y
+    route: Fixed  # side, id, ub, ib
+    partitions: int
+
+    def send(self, factors: DataFrame, side: int, name: str) -> DataFrame:
+        """Factors of one side, each once to each of its blocks, as ``name``; the only exchange is of factors."""
+        on = "ui"[side]
+        met = factors.where(F.col("side") == side).select("side", "id", "f").join(self.route.df.where(F.col("side") == side).hint("merge"), ["side", "id"])
+        return met.select("ub", "ib", F.col("id").alias(on), F.col("f").alias(name)).repartition(self.partitions, "ub", "ib")
 
+    def meet(self, *sent: DataFrame) -> DataFrame:
+        """Ratings with the factors that were sent; a block holds an id's factors once, so the hashed side is even."""
+        on = lambda d: ["ub", "ib", "u" if "u" in d.columns else "i"]
+        return reduce(lambda cells, d: cells.join(d.hint("shuffle_hash"), on(d)), sent, self.cells.df)
 
-def _solve_small(ratings: DataFrame, by: str, over: str, other: DataFrame, rank: int, reg: float) -> DataFrame:
-    """Least squares of each id in closed form, for ranks 1 and 2, inside the engine."""
-    g = other.select(F.col("id").alias("_o"), F.col("f").alias("g"))
-    joined = ratings.join(g, F.col(over) == F.col("_o"))
-    sums = [F.sum(F.col("g")[i] * F.col("g")[j]).alias(f"a{i}{j}") for i in range(rank) for j in range(i, rank)]
-    s = joined.groupBy(F.col(by).alias("id")).agg(F.count(F.lit(1)).alias("n"), *sums, *[F.sum(F.col("g")[i] * F.col("y")).alias(f"b{i}") for i in range(rank)])
-    ridge = reg * F.col("n")
+    def release(self) -> None:
+        self.cells.release()
+        self.route.release()
+
+
+@dataclass
+class _Ready:
+    cells: DataFrame
+    route: DataFrame
+    partitions: int
+
+    def hoist(self) -> Grid:
+        """To be called in the loop's scope."""
+        return Grid(hoist(self.cells, self.partitions, "ub", "ib"), hoist(self.route, self.partitions, "side", "id"), self.partitions)
+
+
+def _prepare(ratings: DataFrame, rank: int, partitions: int | None) -> _Ready:
+    """Blocks and routes, sized by the ratings and by what a round sends; ``partitions`` if given is kept."""
+    cells, n = _rated(ratings), partitions
+    if n is None:
+        cells, rows = sized(cells)
+        n = partitions_for(rows, 8 + width(cells))
+    lines = math.ceil(2 * math.sqrt(n))
+    block = lambda c: F.pmod(F.xxhash64(c), F.lit(lines)).cast("int")
+    cells = cells.select(block("u").alias("ub"), block("i").alias("ib"), "u", "i", "y")
+    ends = F.inline(F.array(F.struct(F.lit(0).alias("side"), F.col("u").alias("id")), F.struct(F.lit(1).alias("side"), F.col("i").alias("id"))))
+    route = cells.select(ends, "ub", "ib").distinct()
+    if partitions is None:
+        route, sent = sized(route)
+        n = max(n, partitions_for(sent, 24 + 8 * rank))
+    return _Ready(cells, route, n)
+
+
+def _moved(rated: DataFrame, state: DataFrame, rank: int, lr: float, reg: float) -> DataFrame:
+    """State after one gradient step of both sides; errors of ratings are taken once for both."""
+    ends = F.array(F.struct(F.lit(0).alias("side"), F.col("u").alias("id"), F.col("q").alias("g")), F.struct(F.lit(1).alias("side"), F.col("i").alias("id"), F.col("p").alias("g")))
+    slopes = [F.sum(F.col("e") * F.col("g")[j]).alias(f"g{j}") for j in range(rank)]
+    sums = rated.select("e", F.inline(ends)).groupBy("side", "id").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("e") * F.col("e")).alias("se"), *slopes)
+    step = F.array(*[F.col("f")[j] + lr * (F.col(f"g{j}") / F.col("n") - reg * F.col("f")[j]) for j in range(rank)])
+    return state.select("side", "id", "f").join(sums.hint("merge"), ["side", "id"]).select("side", "id", step.alias("f"), "n", "se")
+
+
+def _solved(rated: DataFrame, side: int, rank: int, reg: float) -> DataFrame:
+    """Least squares of each id of a side against the other side's factors ``g``.
+
+    Ranks 1 and 2 have a closed form inside the engine; beyond, sums are taken there and the small systems solved in numpy batches.
+    """
+    g, upper = F.col("g"), [(i, j) for i in range(rank) for j in range(i, rank)]
+    squares, sides = [F.sum(g[i] * g[j]) for i, j in upper], [F.sum(g[i] * F.col("y")) for i in range(rank)]
+    s = rated.groupBy(F.col("ui"[side]).alias("id")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("e") * F.col("e")).alias("se"), F.array(*squares).alias("a"), F.array(*sides).alias("b"))
+    if rank > 2:
+
+        def solve(batches):
+            for rows in batches:
+                a = np.zeros((len(rows), rank, rank))
+                flat = np.array(rows["a"].tolist()).reshape(len(rows), len(upper))
+                for k, (i, j) in enumerate(upper):
+                    a[:, i, j] = a[:, j, i] = flat[:, k]
+                a += reg * rows["n"].to_numpy()[:, None, None] * np.eye(rank)
+                f = np.linalg.solve(a, np.array(rows["b"].tolist()).reshape(len(rows), rank, 1))[:, :, 0]
+                yield pd.DataFrame({"id": rows["id"], "f": f.tolist(), "n": rows["n"], "se": rows["se"]})
+
+        return s.mapInPandas(solve, "id long, f array<double>, n long, se double").select(F.lit(side).alias("side"), "id", "f", "n", "se")
+    ridge, a, b = reg * F.col("n"), F.col("a"), F.col("b")
     if rank == 1:
-        return s.select("id", F.array(F.col("b0") / (F.col("a00") + ridge)).alias("f"))
-    a, b, c = F.col("a00") + ridge, F.col("a01"), F.col("a11") + ridge
-    det = a * c - b * b
-    f0, f1 = (F.col("b0") * c - F.col("b1") * b) / det, (F.col("b1") * a - F.col("b0") * b) / det
-    return s.select("id", F.array(f0, f1).alias("f"))
-
-
-def _solve_large(ratings: DataFrame, by: str, over: str, other: DataFrame, rank: int, reg: float) -> DataFrame:
-    """The same for any rank: sums in the engine, the small systems in numpy batches."""
-    g = other.select(F.col("id").alias("_o"), F.col("f").alias("g"))
-    joined = ratings.join(g, F.col(over) == F.col("_o"))
-    upper = [(i, j) for i in range(rank) for j in range(i, rank)]
-    s = joined.groupBy(F.col(by).alias("id")).agg(
-        F.count(F.lit(1)).alias("n"),
-        F.array(*[F.sum(F.col("g")[i] * F.col("g")[j]) for i, j in upper]).alias("a"),
-        F.array(*[F.sum(F.col("g")[i] * F.col("y")) for i in range(rank)]).alias("b"),
-    )
-
-    def solve(batches):
-        for rows in batches:
-            a = np.zeros((len(rows), rank, rank))
-            flat = np.array(rows["a"].tolist()).reshape(len(rows), len(upper))
-            for k, (i, j) in enumerate(upper):
-                a[:, i, j] = a[:, j, i] = flat[:, k]
-            a += reg * rows["n"].to_numpy()[:, None, None] * np.eye(rank)
-            f = np.linalg.solve(a, np.array(rows["b"].tolist()).reshape(len(rows), rank, 1))[:, :, 0]
-            yield pd.DataFrame({"id": rows["id"], "f": f.tolist()})
-
-    return s.mapInPandas(solve, "id long, f array<double>")
+        f = F.array(b[0] / (a[0] + ridge))
+    else:
+        a0, a1 = a[0] + ridge, a[2] + ridge
+        det = a0 * a1 - a[1] * a[1]
+        f = F.array((b[0] * a1 - b[1] * a[1]) / det, (b[1] * a0 - b[0] * a[1]) / det)
+    return s.select(F.lit(side).alias("side"), "id", f.alias("f"), "n", "se")
 
 
 def factorize(
@@ -109,74 +164,90 @@ def factorize(
     reg: float = 0.0,
     until: Condition | None = None,
     max_rounds: int = 100,
-    partitions: int = 4,
+    partitions: int | None = None,
     log: RoundLog | None = None,
 ) -> Factors:
-    """Factor (u, i, y).  The log's ``rmse`` is that of the factors a round starts from."""
+    """Factor (u, i, y).  The log's ``rmse`` is that of the factors a round starts from, taken in the round's own job.
+
+    A gradient round is one job, an alternating round two; what they exchange is factors (to the blocks
+    of their ids) and partial sums (one row an id and task at most), never ratings.
+    """
     if method not in ("gd", "als"):
         raise ValueError("method is gd or als")
     spark = ratings.sparkSession
     driver = LoopDriver(spark, log)
     stop = any_of(until or Rounds(5), Rounds(max_rounds))
-    solve = _solve_small if rank <= 2 else _solve_large
-    with scope(spark, partitions):
-        by_row = cut(place(ratings.select("u", "i", "y"), partitions, "u"))
-        by_col = cut(place(by_row, partitions, "i")) if method == "als" else None
-        rows, cols = cut(place(_init(by_row, "u", rank), partitions, "id")), cut(place(_init(by_row, "i", rank), partitions, "id"))
+    ready = _prepare(ratings, rank, partitions)
+    error = F.col("y") - _dot(F.col("p"), F.col("q"), rank)
+    seen = {k: F.sum(F.when(F.col("side") == 0, F.col(k))) for k in ("n", "se")}
+    with scope(spark, ready.partitions, _IN_BLOCKS):
+        grid = ready.hoist()
+        first = grid.route.df.select("side", "id").distinct().select("side", "id", F.array(*[start_factor(F.col("id"), j) for j in range(rank)]).alias("f"))
+        if method == "gd":
+            state = cut(place(first, ready.partitions, "side", "id"))
+        else:
+            rows, cols = (cut(place(first.where(F.col("side") == s), ready.partitions, "side", "id")) for s in (0, 1))
         while not stop.met(driver.log):
             driver.begin()
-            rated = _with_both(by_row, rows, cols).withColumn("e", F.col("y") - _dot(F.col("p"), F.col("q"), rank))
             if method == "gd":
-                rated = cut(rated)
-                rmse = rated.agg(F.sqrt(F.avg(F.col("e") * F.col("e")))).first()[0]
-                new_rows = cut(_gradient(rated, "u", "p", "q", rank, lr, reg, rows))
-                new_cols = cut(_gradient(rated, "i", "q", "p", rank, lr, reg, cols))
-                release(rated)
+                rated = grid.meet(grid.send(state, 0, "p"), grid.send(state, 1, "q")).withColumn("e", error)
+                new, sums = cut_measured(_moved(rated, state, rank, lr, reg), **seen)
+                release(state)
+                state = new
             else:
-                rmse = rated.agg(F.sqrt(F.avg(F.col("e") * F.col("e")))).first()[0]
-                new_rows = cut(solve(by_row, "u", "i", cols, rank, reg))
-                new_cols = cut(solve(by_col, "i", "u", new_rows, rank, reg))
-            release(rows)
-            release(cols)
-            rows, cols = new_rows, new_cols
-            driver.end(rmse=float(rmse or 0.0))
+                rated = grid.meet(grid.send(rows, 0, "p"), grid.send(cols, 1, "q")).withColumn("e", error).withColumnRenamed("q", "g")
+                new, sums = cut_measured(place(_solved(rated, 0, rank, reg), ready.partitions, "side", "id"), **seen)
+                release(rows)
+                rows = new
+                rated = grid.meet(grid.send(rows, 0, "g")).withColumn("e", F.lit(0.0))
+                new = cut(place(_solved(rated, 1, rank, reg), ready.partitions, "side", "id"))
+                release(cols)
+                cols = new
+            driver.end(rmse=math.sqrt(sums["se"] / sums["n"]) if sums["n"] else 0.0)
         driver.finish()
-        release(by_row)
-        release(by_col)
-    return Factors(rows, cols, driver.log, str(stop))
+        grid.release()
+    if method == "gd":
+        rows, cols = (state.where(F.col("side") == s) for s in (0, 1))
+    return Factors(rows.select("id", "f"), cols.select("id", "f"), driver.log, str(stop))
 
 
-def factorize_workset(ratings: DataFrame, *, lr: float = 0.01, reg: float = 0.0, eps: float = 1e-4, max_rounds: int = 50, partitions: int = 4) -> Factors:
-    """Rank 1 by gradient, touching only ids whose factor or partners moved by more than ``eps``.
+def factorize_workset(ratings: DataFrame, rank: int = 1, *, lr: float = 0.01, reg: float = 0.0, eps: float = 1e-4, max_rounds: int = 50, partitions: int | None = None) -> Factors:
+    """Gradient steps that touch only ids whose factor or partners moved by more than ``eps`` in some component.
 
     An id whose partners all stand still has a gradient that only its own movement changes, so it
     stays in the working set while it moves.
     """
     spark = ratings.sparkSession
     driver = LoopDriver(spark)
+    cells = _rated(ratings)
+    if partitions is None:
+        cells, rows = sized(cells)
+        partitions = partitions_for(2 * rows, max(width(cells), 24 + 8 * rank))
+    ends = F.array(F.struct(F.lit(0).alias("side"), F.col("u").alias("id"), F.col("i").alias("other")), F.struct(F.lit(1).alias("side"), F.col("i").alias("id"), F.col("u").alias("other")))
     with scope(spark, partitions):
-        both = ratings.select(F.lit(0).alias("side"), F.col("u").alias("id"), F.col("i").alias("other"), "y").unionByName(
-            ratings.select(F.lit(1).alias("side"), F.col("i").alias("id"), F.col("u").alias("other"), "y")
-        )
-        cells = cut(both)
-        ids = cells.select("side", "id").distinct()
-        state = cut(ids.select("side", "id", start_factor(F.col("id"), 0).alias("f"), F.lit(True).alias("hot")))
-        size = state.count()
+        met = hoist(cells.select(F.inline(ends), "y"), partitions, "side", "other")
+        cells = met.df
+        first = cells.select("side", "id").distinct()
+        state, size = cut_measured(first.select("side", "id", F.array(*[start_factor(F.col("id"), j) for j in range(rank)]).alias("f"), F.lit(True).alias("hot")), hot=F.count_if("hot"))
+        size = size["hot"]
         while size and driver.number < max_rounds:
             driver.begin()
             partner = state.select((1 - F.col("side")).alias("side"), F.col("id").alias("other"), F.col("f").alias("g"), F.col("hot").alias("moved"))
             touched = cells.join(partner.where("moved"), ["side", "other"]).select("side", "id").union(state.where("hot").select("side", "id")).distinct()
-            work = cells.join(touched, ["side", "id"], "left_semi").join(partner, ["side", "other"])
+            work = cells.join(partner, ["side", "other"]).join(touched, ["side", "id"], "left_semi")
             own = state.select("side", "id", "f")
-            grads = work.join(own, ["side", "id"]).groupBy("side", "id").agg(F.avg((F.col("y") - F.col("f") * F.col("g")) * F.col("g")).alias("_g"))
-            moved = state.drop("hot").join(grads, ["side", "id"], "left").withColumn("_new", F.col("f") + lr * (F.col("_g") - reg * F.col("f")))
-            hot = F.coalesce(F.abs(F.col("_new") - F.col("f")) > eps, F.lit(False))
-            old, state = state, cut(moved.select("side", "id", F.coalesce("_new", "f").alias("f"), hot.alias("hot")))
-            size = state.where("hot").count()
+            error = F.col("y") - _dot(F.col("f"), F.col("g"), rank)
+            grads = work.join(own, ["side", "id"]).groupBy("side", "id").agg(*[F.avg(error * F.col("g")[j]).alias(f"_g{j}") for j in range(rank)])
+            stepped = F.array(*[F.col("f")[j] + lr * (F.col(f"_g{j}") - reg * F.col("f")[j]) for j in range(rank)])
+            moved = state.drop("hot").join(grads, ["side", "id"], "left").withColumn("_new", F.when(F.col("_g0").isNotNull(), stepped))
+            hot = F.coalesce(F.greatest(*[F.abs(F.col("_new")[j] - F.col("f")[j]) for j in range(rank)], F.lit(0.0)) > eps, F.lit(False))
+            old, (state, seen) = state, cut_measured(moved.select("side", "id", F.coalesce("_new", "f").alias("f"), hot.alias("hot")), hot=F.count_if("hot"))
+            size = seen["hot"]
             release(old)
             driver.end(frontier=size, changes=size)
         driver.finish()
-    rows, cols = (state.where(F.col("side") == s).select("id", F.array("f").alias("f")) for s in (0, 1))
+        met.release()
+    rows, cols = (state.where(F.col("side") == s).select("id", "f") for s in (0, 1))
     return Factors(rows, cols, driver.log, "Empty" if not size else "max_rounds")
 
 

@@ -25,9 +25,9 @@ _SCOPED = {"spark.sql.adaptive.enabled": "false"}
 
 
 @contextmanager
-def scope(spark: SparkSession, partitions: int) -> Iterator[None]:
-    """Settings of a loop's rounds, put back whatever happens."""
-    wanted = _SCOPED | {"spark.sql.shuffle.partitions": str(partitions)}
+def scope(spark: SparkSession, partitions: int, more: dict[str, str] | None = None) -> Iterator[None]:
+    """Settings of a loop's rounds (and ``more`` of its own), put back whatever happens."""
+    wanted = _SCOPED | {"spark.sql.shuffle.partitions": str(partitions)} | (more or {})
     before = {k: spark.conf.get(k, None) for k in wanted}
     try:
         for k, v in wanted.items():

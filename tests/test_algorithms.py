@@ -186,3 +186,37 @@ def test_recommendations_go_block_by_block(spark, monkeypatch):
     got = factorize.recommend(ratings, factorize.Factors(rows, cols, None), 1, 2, ratings.select("u")).collect()
     want = {(u, i, p) for u in range(5) for p, i in enumerate([i for i in (2, 1, 0) if i != u % 3], 1)}
     assert {(r.u, r.i, r.place) for r in got} == want and len(got) == len(want)
+
+
+def test_ratings_stay_where_they_are(spark):
+    from superstep.iterate.driver import cut, place, scope
+
+    ratings = spark.range(3000).select((F.col("id") % 1000).alias("u"), F.when(F.col("id") < 1000, 0).otherwise(F.col("id") % 97).alias("i"), F.lit(1.0).alias("y"))
+    ready = factorize._prepare(ratings, 2, None)
+    assert factorize._prepare(ratings, 200_000, None).partitions > ready.partitions  # what is sent is sized too
+    with scope(spark, ready.partitions, factorize._IN_BLOCKS):
+        grid = ready.hoist()
+        blocks = grid.cells.df.where("i = 0").groupBy("ub", "ib").count().collect()
+        assert len(blocks) > 2 and max(b["count"] for b in blocks) < 700  # a third of all ratings, over a line of blocks
+        state = cut(place(grid.route.df.select("side", "id").distinct().withColumn("f", F.array(F.lit(0.1), F.lit(0.2))), ready.partitions, "side", "id"))
+        rated = grid.meet(grid.send(state, 0, "p"), grid.send(state, 1, "q")).withColumn("e", F.col("y") - F.lit(0.05))
+        plan = factorize._moved(rated, state, 2, 0.1, 0.0)._jdf.queryExecution().executedPlan().toString()
+        exchanges = [line for line in plan.splitlines() if "Exchange" in line]
+        assert len(exchanges) == 3  # factors of either side to their blocks, partial sums back
+        assert sum("hashpartitioning(ub" in line for line in exchanges) == 2 and sum("hashpartitioning(side" in line for line in exchanges) == 1
+        grid.release()
+
+
+def test_factors_of_any_rank_by_workset(spark):
+    rows = [(u, i, 0.3 * u + 0.2 * i + 0.1) for u in range(4) for i in range(3) if u != i]
+    ratings = spark.createDataFrame([*rows, (None, 1, 1.0), (1, None, 1.0), (1, 2, None), (9, 9, None)], "u long, i long, y double")
+    for rank in (1, 2, 3):
+        whole = factorize.factorize(ratings, rank, lr=0.1, reg=0.01, until=Rounds(2))
+        part = factorize.factorize_workset(ratings, rank, lr=0.1, reg=0.01, eps=0.0, max_rounds=2)
+        for a, b in ((whole.rows, part.rows), (whole.cols, part.cols)):
+            left, right = {r.id: r.f for r in a.collect()}, {r.id: r.f for r in b.collect()}
+            assert left.keys() == right.keys() and all(left[k] == pytest.approx(right[k]) for k in left)
+        assert {r.id for r in whole.rows.collect()} == {0, 1, 2, 3}  # what has no rating that is whole has no factor
+    empty = factorize.factorize(ratings.limit(0), 2, until=Rounds(1))
+    assert empty.rows.count() == empty.cols.count() == 0 and empty.log.series("rmse") == [0.0]
+    assert factorize.factorize_workset(ratings.limit(0), 2).stopped_by == "Empty"
