@@ -384,3 +384,15 @@ def test_a_path_longer_than_the_loop_is_one_component(spark):
         assert {r.vid: r.cid for r in done.df.collect()} == {**dict.fromkeys(range(10), 0), 20: 20, 21: 20, 30: 30}
         assert done.rounds == 3 and done.stopped_by == "contracted"
     assert cc.workset(v, e, contract_after=None).rounds == 10
+
+
+def test_cuts_do_not_carry_growing_sizes(spark):
+    """A join's estimate is the product of its sides: carried from cut to cut it doubles its digits each round."""
+    from superstep.iterate.driver import UNKNOWN_BYTES, cut, place
+
+    now = cut(place(spark.range(20).withColumnRenamed("id", "vid"), 4, "vid"))
+    for _ in range(8):
+        other = now.withColumnRenamed("vid", "_v")
+        now = cut(now.join(other.hint("merge"), F.col("vid") == F.col("_v")).select("vid"))
+        assert now._jdf.queryExecution().analyzed().stats().sizeInBytes() <= UNKNOWN_BYTES
+    assert sorted(r.vid for r in now.collect()) == list(range(20))
