@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -14,12 +14,11 @@ from .. import scratch
 from ..catalog import SCHEMAS, table
 
 
-def split_days(spark: SparkSession, sf_dir: str, *, repeat_day: int | None = None, late_day: int | None = None, close: bool = False) -> str:
-    """Write `events` to a folder in order of time, each part under its number: the days before the tenth, then the others.
+def split_days(spark: SparkSession, sf_dir: str, *, repeat_day: int | None = None, late_day: int | None = None, close: bool = False) -> list[DataFrame]:
+    """`events` in order of time, in parts: the days before the tenth, then the others.
 
     ``repeat_day`` adds that day once more, ``late_day`` adds rows of that day last, ``close`` a row in the far future.
     """
-    path = scratch.fresh(spark, "stream")
     events = table(spark, sf_dir, "events").withColumn("day", F.dayofmonth("ts"))
     columns = [c for c in events.columns if c != "day"]
     parts = [events.where("day < 10"), events.where("day >= 10")]
@@ -29,20 +28,22 @@ def split_days(spark: SparkSession, sf_dir: str, *, repeat_day: int | None = Non
         parts.append(events.where(F.col("day") == late_day))
     if close:
         parts.append(events.limit(1).withColumn("ts", F.lit("2030-01-01").cast("timestamp_ntz")))
-    for k, part in enumerate(parts):
-        part.select(*columns).write.parquet(f"{path}/part={k}")
-    return path
+    return [part.select(*columns) for part in parts]
 
 
-def read_days(spark: SparkSession, path: str) -> DataFrame:
-    """The stream, one file in each micro-batch; time zone of the session."""
-    stream = spark.readStream.schema(SCHEMAS["events"] + ", part int").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "false").parquet(path)
-    return stream.withColumn("ts", F.col("ts").cast("timestamp")).drop("part")
+def read_days(spark: SparkSession, path: str, files: int | None = 1) -> DataFrame:
+    """The stream, so many files in each micro-batch (None: all that is new); time zone of the session."""
+    reader = spark.readStream.schema(SCHEMAS["events"] + ", part int").option("recursiveFileLookup", "false")
+    if files is not None:
+        reader = reader.option("maxFilesPerTrigger", files)
+    return reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp")).drop("part")
 
 
-def drain(spark: SparkSession, df: DataFrame, mode: str, *, tries: int = 1) -> DataFrame:
+def drain(spark: SparkSession, df: DataFrame, mode: str, feed: Iterable[None] = (None,)) -> DataFrame:
     """Run a query over all that is there; what it put out.
 
+    ``feed`` puts one part into the stream's folder each time it is asked, and the query runs on from its checkpoint
+    over just that part: however many files a part has, it is one micro-batch, and no file passes the watermark of another.
     Each micro-batch's output is written to the shared folder; a complete-mode result is the last batch's.
     """
     out, checkpoint = scratch.fresh(spark, "stream-out"), scratch.fresh(spark, "stream-checkpoint")
@@ -51,10 +52,11 @@ def drain(spark: SparkSession, df: DataFrame, mode: str, *, tries: int = 1) -> D
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     name = f"superstep_{uuid.uuid4().hex}"
-    query = df.writeStream.outputMode(mode).queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(keep).start()
-    query.awaitTermination()
-    if query.exception() is not None:
-        raise query.exception()
+    for _ in feed:
+        query = df.writeStream.outputMode(mode).queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(keep).start()
+        query.awaitTermination()
+        if query.exception() is not None:
+            raise query.exception()
     seen = spark.read.schema(T.StructType([*df.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(out)
     if mode == "complete":
         last = seen.agg(F.max("batch")).first()[0]
@@ -65,8 +67,16 @@ def drain(spark: SparkSession, df: DataFrame, mode: str, *, tries: int = 1) -> D
 def run(spark: SparkSession, sf_dir: str, build: Callable[[DataFrame], DataFrame], mode: str, **days) -> DataFrame:
     before = spark.conf.get("spark.sql.shuffle.partitions")
     spark.conf.set("spark.sql.shuffle.partitions", "4")
+    path, parts = scratch.fresh(spark, "stream"), split_days(spark, sf_dir, **days)
+    scratch.folder(spark, path)
+
+    def feed() -> Iterator[None]:
+        for k, part in enumerate(parts):
+            part.write.parquet(f"{path}/part={k}")
+            yield
+
     try:
-        return drain(spark, build(read_days(spark, split_days(spark, sf_dir, **days))), mode)
+        return drain(spark, build(read_days(spark, path, None)), mode, feed())
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
 
