@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -116,28 +118,36 @@ def k_truss(edges: DataFrame, k: int, **options) -> LoopResult:
     )
 
 
-def densest_subgraph(vertices: DataFrame, edges: DataFrame, eps: float = 0.1, max_rounds: int | None = None, **options) -> tuple[DataFrame, float, RoundLog]:
+def densest_subgraph(
+    vertices: DataFrame, edges: DataFrame | None, eps: float = 0.1, max_rounds: int | None = None, degrees_among: Callable[[DataFrame], DataFrame] | None = None, **options
+) -> tuple[DataFrame, float, RoundLog]:
     """(vid) of a subgraph at least 1 / (2 (1 + eps)) as dense as the densest, its density, and the rounds.
 
     Each round drops everyone whose degree is at most 2 (1 + eps) times the density (edges by vertices).
     The state keeps the round in which a vertex fell; the best round's survivors are the answer.
+    A vertex may stand for ``m`` alike; ``degrees_among`` then takes the place of the edges: from who is
+    left (vid, m) to degrees (_v, _d).
     """
-    start = vertices.select("vid", F.lit(0).alias("fell"))
+    start = vertices.select("vid", *(["m"] if "m" in vertices.columns else []), F.lit(0).alias("fell"))
+    m = F.col("m") if "m" in vertices.columns else F.lit(1)
     best = {"density": -1.0, "round": 0}
 
     def step(now: DataFrame, ctx: Context) -> DataFrame:
-        alive = now.where("fell = 0").select("vid")
-        arcs = ctx.static["edges"]
-        left = arcs.join(alive.select(F.col("vid").alias("src")), "src", "left_semi").join(alive.select(F.col("vid").alias("dst")), "dst", "left_semi")
-        deg = left.groupBy(F.col("src").alias("_v")).agg(F.count(F.lit(1)).alias("_d"))
-        with_deg = now.join(deg, F.col("vid") == F.col("_v"), "left").withColumn("_d", F.when(F.col("fell") == 0, F.coalesce("_d", F.lit(0))))
-        stats = with_deg.agg((F.sum("_d") / 2 / F.count("_d")).alias("_rho"))
+        alive = now.where("fell = 0")
+        if degrees_among is not None:
+            deg = degrees_among(alive)
+        else:
+            arcs, alive = ctx.static["edges"], alive.select("vid")
+            left = arcs.join(alive.select(F.col("vid").alias("src")), "src", "left_semi").join(alive.select(F.col("vid").alias("dst")), "dst", "left_semi")
+            deg = left.groupBy(F.col("src").alias("_v")).agg(F.count(F.lit(1)).alias("_d"))
+        with_deg = now.join(deg, F.col("vid") == F.col("_v"), "left").withColumn("_d", F.when(F.col("fell") == 0, F.coalesce("_d", F.lit(0)))).withColumn("_m", F.when(F.col("fell") == 0, m))
+        stats = with_deg.agg((F.sum(F.col("_m") * F.col("_d")) / 2 / F.sum("_m")).alias("_rho"))
         falls = (F.col("fell") == 0) & (F.col("_d") <= 2 * (1 + eps) * F.col("_rho"))
-        return with_deg.join(F.broadcast(stats)).select("vid", F.when(falls, F.lit(ctx.round)).otherwise(F.col("fell")).alias("fell"), F.col("_rho").alias("_rho"), F.col("_d").alias("_d"))
+        return with_deg.join(F.broadcast(stats)).select(*[c for c in start.columns if c != "fell"], F.when(falls, F.lit(ctx.round)).otherwise(F.col("fell")).alias("fell"), "_rho", "_d", "_m")
 
     result = bulk_iterate(
-        start, step, until=_AllFell(), max_rounds=max_rounds, key=("vid",), static={"edges": (edges.select("src", "dst"), ("src",))},
-        measures={"density": F.max("_rho"), "vertices": F.count("_d"), "frontier": F.sum((F.col("fell") == 0).cast("int"))}, **options,
+        start, step, until=_AllFell(), max_rounds=max_rounds, key=("vid",), static={} if edges is None else {"edges": (edges.select("src", "dst"), ("src",))},
+        measures={"density": F.max("_rho"), "vertices": F.sum("_m"), "frontier": F.sum(F.when(F.col("fell") == 0, m).otherwise(0))}, **options,
     )
     for r in result.log.rounds:
         if r.metrics["density"] > best["density"] + 1e-12:

@@ -4,6 +4,7 @@ import random
 
 from pyspark.sql import functions as F
 
+from superstep.algorithms import components as cc
 from superstep.algorithms import dense
 from superstep.graph import build, twins
 
@@ -31,3 +32,34 @@ def test_copies_are_not_listed(spark):
     """3,000 documents with one line: 4.5 billion triangles."""
     docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("a line that is long enough to be compared with others").alias("text"))
     assert twins.triangles(twins.lines_of(docs)).first().n == 3000 * 2999 * 2998 // 6
+
+
+def test_components_densest_and_links_of_classes(spark, sf_dir):
+    """The same answers as from all pairs, which nothing here makes."""
+    g, found = build.g6(spark, sf_dir), {}
+    shared = twins.lines_of(build.table(spark, sf_dir, "documents"))
+    pairs = {(r.src, r.dst) for r in g.edges.collect()}
+    want, _, log = dense.densest_subgraph(g.vertices, g.edges)
+    kept, weighted = twins.densest(g.vertices, shared)
+    assert sorted(r.vid for r in kept.collect()) == sorted(r.vid for r in want.collect())
+    for name in ("density", "vertices", "frontier"):
+        assert weighted.series(name) == log.series(name), name
+    cids = lambda edges: sorted(map(tuple, cc.workset(g.vertices, edges).df.select("vid", "cid").collect()))
+    assert cids(twins.stars(shared)) == cids(g.edges)
+    rows = twins.links(shared).collect()
+    for r in rows:
+        if r.kind == "member":
+            found.setdefault(r.dst, []).append(r.src)
+    expanded = {(a, b) for vs in found.values() for a in vs for b in vs if a != b}
+    for r in rows:
+        if r.kind == "link":
+            expanded |= {p for a in found[r.src] for b in found[r.dst] for p in ((a, b), (b, a))}
+    assert expanded == pairs
+
+
+def test_links_and_densest_of_copies_stay_small(spark):
+    docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("a line that is long enough to be compared with others").alias("text"))
+    shared = twins.lines_of(docs)
+    assert twins.links(shared).count() == 3000 and twins.stars(shared).count() == 2 * 2999
+    kept, log = twins.densest(docs.select(F.col("doc_id").alias("vid")), shared)
+    assert kept.count() == 3000 and log.series("density")[0] == 2999 / 2
