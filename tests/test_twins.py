@@ -63,3 +63,17 @@ def test_links_and_densest_of_copies_stay_small(spark):
     assert twins.links(shared).count() == 3000 and twins.stars(shared).count() == 2 * 2999
     kept, log = twins.densest(docs.select(F.col("doc_id").alias("vid")), shared)
     assert kept.count() == 3000 and log.series("density")[0] == 2999 / 2
+
+
+def test_labels_of_classes(spark, sf_dir):
+    g = build.g6(spark, sf_dir)
+    shared = twins.lines_of(build.table(spark, sf_dir, "documents"))
+    for rounds in (1, 4):
+        want = sorted(map(tuple, dense.label_propagation(g.vertices, g.edges, rounds).df.select("vid", "label").collect()))
+        assert sorted(map(tuple, twins.label_propagation(g.vertices, shared, rounds).collect())) == want
+
+
+def test_labels_of_copies(spark):
+    docs = spark.range(2000).select(F.col("id").alias("doc_id"), F.lit("a line that is long enough to be compared with others").alias("text"))
+    got = twins.label_propagation(docs.select(F.col("doc_id").alias("vid")), twins.lines_of(docs), 1).collect()
+    assert {r.vid: r.label for r in got} == {v: 0 if v else 1 for v in range(2000)}  # all hear the lowest but its owner
